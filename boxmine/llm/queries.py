@@ -35,3 +35,35 @@ def op7_hash_ring(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = read(spark, sf_dir, "documents").select("doc_id", (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text).alias("text_crc32"))
     out = shard_rows(rows, "doc_id", [F.col("doc_id"), F.col("text_crc32"), F.col("size")], shards=16)
     return out.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+
+
+def op5_orc_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from boxmine.llm.common import fresh_path
+    from boxmine.llm.token_files import digest, write_ids
+
+    path = fresh_path(spark, "tokens")
+    write_ids(read(spark, sf_dir, "documents"), "doc_id", "text", tokenizer_path(), path)
+    return digest(spark, path)
+
+
+def tokenizer_path() -> str:
+    from boxmine import _tokenizer_assets
+
+    return str(_tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op9_cross_parsing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from boxmine.llm.language import predict, reference_samples, train
+
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text", "lang", (F.coalesce(F.crc32(F.col("doc_id").cast("string")), F.lit(0)) % 3 == 1).alias("held_out"))
+    model = train(reference_samples(docs.where(~F.col("held_out")), "lang", "text", "doc_id"))
+    return predict(docs.drop("lang"), "text", model).select("doc_id", "held_out", "lang_pred", "score")
+
+
+def op10_decision_list(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from boxmine.llm.common import written
+    from boxmine.llm.quality import base_failed, learn_from, verdict, with_stats
+
+    stats = written(with_stats(read(spark, sf_dir, "documents"), "text", ["doc_id"]), "stats")
+    rules = learn_from(stats, read(spark, sf_dir, "labels"))
+    return stats.withColumn("base_failed", base_failed()).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & verdict(rules)).alias("kept"))

@@ -2,11 +2,23 @@
 
 from __future__ import annotations
 
+from functools import wraps
+
 from boxmine.llm import queries as q
+from boxmine.shipping import ship
+
+
+def shipped(f):
+    @wraps(f)
+    def run(spark, sf_dir):
+        ship(spark)
+        return f(spark, sf_dir)
+
+    return run
 
 
 def queries() -> dict:
-    return {name: f for name, f in vars(q).items() if name.startswith("op") and callable(f)} 
+    return {name: shipped(f) for name, f in vars(q).items() if name.startswith("op") and callable(f)}
 
 
 def oracle_sql() -> dict:
