@@ -67,3 +67,16 @@ def op10_decision_list(spark: SparkSession, sf_dir: str) -> DataFrame:
     stats = written(with_stats(read(spark, sf_dir, "documents"), "text", ["doc_id"]), "stats")
     rules = learn_from(stats, read(spark, sf_dir, "labels"))
     return stats.withColumn("base_failed", base_failed()).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & verdict(rules)).alias("kept"))
+
+
+def op6_pigeonhole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from boxmine.llm.decontaminate import find_items
+
+    return find_items(read(spark, sf_dir, "documents"), "doc_id", "text", read(spark, sf_dir, "benchmark"), "item_id", "text")
+
+
+def op8_deletion_variants(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from boxmine.llm.simhash import hex_digits, near_duplicates
+
+    out = near_duplicates(read(spark, sf_dir, "documents"), "doc_id", "text")
+    return out.select("doc_id", hex_digits("fingerprint").alias("fingerprint"), "component_id")
