@@ -80,3 +80,21 @@ def op8_deletion_variants(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     out = near_duplicates(read(spark, sf_dir, "documents"), "doc_id", "text")
     return out.select("doc_id", hex_digits("fingerprint").alias("fingerprint"), "component_id")
+
+
+def op1_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from boxmine.llm.common import written
+    from boxmine.llm.mixing import cycle, mix, word_count
+
+    rows = written(read(spark, sf_dir, "documents").select("doc_id", "source", word_count("text").alias("size")), "sizes")
+    out = mix(rows, "doc_id", "source", "size", cycle(3, 1, 2), share=1.5)
+    return out.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
+
+
+def op2_contexts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from boxmine.llm.pii import KINDS, find_pii, in_order, listed, tagged
+
+    out = find_pii(read(spark, sf_dir, "documents"), "doc_id", "text")
+    base = F.concat(*[tagged(k) for k in KINDS])
+    counts = [F.size(k).cast("long").alias(f"n_{k}") for k in KINDS]
+    return out.select("doc_id", *counts, F.sha2(listed(base), 256).alias("base_sha256"), listed(in_order(F.concat(base, F.col("more")))).alias("spans"), F.size("more").cast("long").alias("n_discovered"))
