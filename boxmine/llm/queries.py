@@ -98,3 +98,9 @@ def op2_contexts(spark: SparkSession, sf_dir: str) -> DataFrame:
     base = F.concat(*[tagged(k) for k in KINDS])
     counts = [F.size(k).cast("long").alias(f"n_{k}") for k in KINDS]
     return out.select("doc_id", *counts, F.sha2(listed(base), 256).alias("base_sha256"), listed(in_order(F.concat(base, F.col("more")))).alias("spans"), F.size("more").cast("long").alias("n_discovered"))
+
+
+def op3_run_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from boxmine.llm.repeats import removal
+
+    return removal(read(spark, sf_dir, "documents"), "doc_id", "text")
