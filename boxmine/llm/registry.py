@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import wraps
 
+import corpus_pipeline
 from boxmine.llm import queries as q
 from boxmine.shipping import ship
 
@@ -18,8 +19,8 @@ def shipped(f):
 
 
 def queries() -> dict:
-    return {name: shipped(f) for name, f in vars(q).items() if name.startswith("op") and callable(f)}
+    return {name: shipped(f) for name, f in vars(q).items() if name.startswith("op") and callable(f)} | {"pipeline": corpus_pipeline.run}
 
 
 def oracle_sql() -> dict:
-    return dict(q.SQL)
+    return q.SQL | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
