@@ -16,6 +16,7 @@ bytes to remove. No index of the whole corpus is built. Instead:
 from __future__ import annotations
 
 import hashlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -155,7 +156,7 @@ def _passing(t: pa.Table):
     yield from t.filter(pa.array(on)).select(["d", "tie", "pos"]).combine_chunks().to_batches()
 
 
-_FOUND = "bucket long, d long, tie int, start long, end long, piece binary"
+_FOUND = "bucket long, h long, d long, tie int, start long, end long, piece binary"
 
 
 def _stretches(n_buckets: int):
@@ -169,15 +170,15 @@ def _stretches(n_buckets: int):
                 h, p, first, last = anchors(np.frombuffer(body, np.uint8))
                 on = np.flatnonzero(np.isin(p, np.asarray(b.column(3)[i].values)))
                 done = []
-                for key, lo, hi in zip((h[on] % np.uint64(n_buckets)).tolist(), first[on].tolist(), (last[on] + LENGTH).tolist(), strict=True):
+                for key, anchor, lo, hi in zip((h[on] % np.uint64(n_buckets)).tolist(), h[on].view(np.int64).tolist(), first[on].tolist(), (last[on] + LENGTH).tolist(), strict=True):
                     piece = body[lo:hi]
                     if piece in met:
                         done.append((lo, hi))
                     else:
                         met.add(piece)
-                        rows.append((key, *ids[i], lo, hi, piece))
-                rows += [(-1, *ids[i], lo, hi, None) for lo, hi in merged(done)]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*rows, strict=True)) or [[]] * 6, (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["bucket", "d", "tie", "start", "end", "piece"])
+                        rows.append((key, anchor, *ids[i], lo, hi, piece))
+                rows += [(-1, 0, *ids[i], lo, hi, None) for lo, hi in merged(done)]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*rows, strict=True)) or [[]] * 7, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["bucket", "h", "d", "tie", "start", "end", "piece"])
 
     return run
 
@@ -187,16 +188,19 @@ def _indexed(batches):
 
     def solve(rows: list[tuple]):
         out: list[tuple] = []
-        met: dict[bytes, int] = {}
+        met: set[bytes] = set()
         fresh = []
         for r in rows:
-            if r[5] in met:
-                out.append(r[1:5])
+            if r[6] in met:
+                out.append(r[2:6])
             else:
-                met[r[5]] = len(fresh)
+                met.add(r[6])
                 fresh.append(r)
-        for r, mask in zip(fresh, repeats([r[5] for r in fresh]), strict=True):
-            out += [(r[1], r[2], r[3] + a, r[3] + e) for a, e in runs(mask, LENGTH)]
+        # equal strings have equal anchors, and those of one stretch differ: only anchors with several stretches have more to find
+        several = Counter(r[1] for r in fresh)
+        fresh = [r for r in fresh if several[r[1]] > 1]
+        for r, mask in zip(fresh, repeats([r[6] for r in fresh]), strict=True):
+            out += [(r[2], r[3], r[4] + a, r[4] + e) for a, e in runs(mask, LENGTH)]
         return batch(out)
 
     def batch(out: list[tuple]):
@@ -206,11 +210,11 @@ def _indexed(batches):
     for b in batches:
         for r in zip(*[c.to_pylist() for c in b.columns], strict=True):
             if held and held[-1][0] != r[0]:
-                yield batch([x[1:5] for x in held]) if held[0][0] < 0 else solve(held)
+                yield batch([x[2:6] for x in held]) if held[0][0] < 0 else solve(held)
                 held = []
             held.append(r)
         if held and held[0][0] < 0:
-            yield batch([x[1:5] for x in held])
+            yield batch([x[2:6] for x in held])
             held = []
     if held:
         yield solve(held)
