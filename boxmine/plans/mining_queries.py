@@ -148,10 +148,10 @@ add("fcb_w4y", on("w4y", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m //
 add("fcb_w4", on("w4", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m // 5)), parallel=8)))
 add("fcb_w5", on("w5", lambda c: slices.slice_boxes(c, (2, 2, max(1, c.m // 5)), base="r")))
 add("fcb_w11", on("w11", lambda c: splitting.split_boxes(c, (4, 6, max(4, c.m // 12)), parallel=8)))
-add("fcb_w13", on("w13", lambda c: splitting.split_boxes(c, (2, 3, max(2, c.m // 25)), parallel=8)))
+add("fcb_w13", on("w13", lambda c: splitting.split_boxes(c, (2, 2, max(2, c.m // 25)), parallel=8)))
 add("fcb_w16", on("w16", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m * 3 // 50)))))
-add("fcb_w17", on("w17", lambda c: _sets(c, slices.mine_by_slices(c, (3, 16, 40), base="h"))))
-add("fcb_w21", on("w21", lambda c: _sets(c, slices.mine_by_slices(c, (2, 10, 40), base="h"))))
+add("fcb_w17", on("w17", lambda c: _sets(c, slices.mine_by_slices(c, (2, 4, 20), base="h"))))
+add("fcb_w21", on("w21", lambda c: _sets(c, slices.mine_by_slices(c, (2, 2, 10), base="h"))))
 add("fcb_generated", lambda s, d: splitting.split_boxes(generator.generated(s, 8, 20, 1000), (3, 3, 30), parallel=8))
 
 # --- sweeps and measures
