@@ -5,9 +5,12 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from boxmine.functions.bits import members
 
+BOX = T.StructType([T.StructField("h_ids", T.ArrayType(T.IntegerType())), T.StructField("r_ids", T.ArrayType(T.IntegerType())), T.StructField("n_c", T.LongType())])
+
 
 def mask_label(names: list[str]):
     """A pandas UDF from masks to their labels, joined by commas."""
@@ -19,7 +22,7 @@ def mask_label(names: list[str]):
     return label
 
 
-@F.pandas_udf("bigint")
+@F.pandas_udf(T.LongType())
 def and_of(masks: pd.Series) -> int:
     """Aggregate: the AND of all masks of a group."""
     out = -1
@@ -28,7 +31,7 @@ def and_of(masks: pd.Series) -> int:
     return out
 
 
-@F.udtf(returnType="h_ids array<int>, r_ids array<int>, n_c bigint")
+@F.udtf(returnType=BOX)
 class SplitContext:
     """Boxes of a context given as text: rows of 0 and 1 split by blanks, slices by commas."""
 

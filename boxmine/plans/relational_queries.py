@@ -242,7 +242,8 @@ def agg_collect_set(spark, d):
 
 
 # --- windows
-_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
+def _user():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
 
 
 @query("SELECT c_custkey, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_custkey) AS i FROM customer")
@@ -263,12 +264,12 @@ def win_ntile(spark, d):
 
 @query("SELECT event_id, lag(event_type) OVER w AS before, lead(event_type) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def win_lag_lead(spark, d):
-    return read(spark, d, "events").select("event_id", F.lag("event_type").over(_USER).alias("before"), F.lead("event_type").over(_USER).alias("after"))
+    return read(spark, d, "events").select("event_id", F.lag("event_type").over(_user()).alias("before"), F.lead("event_type").over(_user()).alias("after"))
 
 
 @query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS so_far FROM events")
 def win_running(spark, d):
-    return read(spark, d, "events").select("event_id", F.count("*").over(_USER.rowsBetween(Window.unboundedPreceding, 0)).alias("so_far"))
+    return read(spark, d, "events").select("event_id", F.count("*").over(_user().rowsBetween(Window.unboundedPreceding, 0)).alias("so_far"))
 
 
 @query("SELECT o_orderkey, 10 * o_cents >= sum(o_cents) OVER (PARTITION BY o_custkey) AS large FROM (SELECT o_orderkey, o_custkey, cast(round(o_totalprice * 100) AS BIGINT) AS o_cents FROM orders)")
