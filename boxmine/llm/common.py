@@ -44,5 +44,35 @@ def small_frame(spark: SparkSession, rows: list[dict], schema: str) -> DataFrame
     return spark.range(1).select(F.inline(literal))
 
 
+def quoted(names: list[str]) -> list[str]:
+    """Names for select, whatever characters they have."""
+    return ["`" + n.replace("`", "``") + "`" for n in names]
+
+
+def free_prefix(df: DataFrame, prefix: str) -> str:
+    """prefix, lengthened until no column of df begins with it."""
+    while any(c.lower().startswith(prefix.lower()) for c in df.columns):
+        prefix = f"_{prefix}"
+    return prefix
+
+
 def ascii_lower(c: Column) -> Column:
     return F.translate(c, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+
+
+def trimmed(run):
+    """run, a function for mapInArrow, such that a Python worker gives unused memory back when a task ends: workers serve many tasks."""
+
+    def go(batches):
+        yield from run(batches)
+        import ctypes
+
+        import pyarrow
+
+        pyarrow.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):  # another C library
+            pass
+
+    return go

@@ -15,6 +15,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from boxmine.llm.common import trimmed
+
 #: Edits allowed as a share of an item's length, and the shortest piece that is worth looking up.
 ERROR_SHARE, PIECE = 0.08, 12
 #: Items go to the workers in blocks of so many characters, each a pass over the texts.
@@ -141,7 +143,7 @@ def find_items(df: DataFrame, key: str, text: str, items: DataFrame, item_key: s
                 cols = list(zip(*rows, strict=True)) or [[]] * 5
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc_id", "item_id", "distance", "start", "end"])
 
-        part = df.select(F.col(key).cast("long"), F.col(text)).mapInArrow(run, "doc_id long, item_id long, distance long, start long, end long")
+        part = df.select(F.col(key).cast("long"), F.col(text)).mapInArrow(trimmed(run), "doc_id long, item_id long, distance long, start long, end long")
         out = part if out is None else out.union(part)
     return out
 
@@ -158,5 +160,5 @@ def drop_contaminated(df: DataFrame, text: str, items: DataFrame, item_key: str,
                 clean = np.array([not matcher.find(normal(t.as_py())) for t in b.column(at)], bool)
                 yield b.filter(pa.array(clean))
 
-        df = df.mapInArrow(run, df.schema)
+        df = df.mapInArrow(trimmed(run), df.schema)
     return df

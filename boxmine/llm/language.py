@@ -17,6 +17,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
+from boxmine.llm.common import quoted, trimmed
+
 LANE = 256
 #: The reference text of a language: at most so many documents, so many characters of each and in all.
 REFERENCE_DOCS, REFERENCE_EACH, REFERENCE_CHARS = 96, 600, 24_000
@@ -154,7 +156,7 @@ def predict(df: DataFrame, text: str, model: LanguageModel, batch_chars: int = 2
     """
     keep = [c for c in df.columns if c not in ("lang_pred", "score")]
     at, shared = keep.index(text), df.sparkSession.sparkContext.broadcast(model)  # a few MB a language, whatever the input
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.select(*keep).schema.fields) + ", lang_pred string, score double"
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.select(*quoted(keep)).schema.fields) + ", lang_pred string, score double"
 
     def run(batches):
         m = shared.value
@@ -180,4 +182,4 @@ def predict(df: DataFrame, text: str, model: LanguageModel, batch_chars: int = 2
             flush()
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(names, pa.string()), pa.array(scores)], names=[*keep, "lang_pred", "score"])
 
-    return df.select(*keep).mapInArrow(run, schema)
+    return df.select(*quoted(keep)).mapInArrow(trimmed(run), schema)

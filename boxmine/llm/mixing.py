@@ -17,7 +17,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import WORD, small_frame, written
+from boxmine.llm.common import WORD, free_prefix, quoted, small_frame, written
 
 #: Units of a block: what one task holds at a time.
 BLOCK = 4096
@@ -134,9 +134,7 @@ def mix(df: DataFrame, key: str, source: str, size: str, weigh: Callable[[int, s
     Sources are gathered on the driver: a row for each, with its totals. Columns named source_size, target and copies are replaced, others pass; an empty df
     gives an empty result. Reruns agree: draws depend on keys, sizes and the seed only.
     """
-    if clash := [c for c in df.columns if c.startswith("_mix")]:
-        raise ValueError(f"reserved column names: {clash}")
-    spark = df.sparkSession
+    spark, x = df.sparkSession, free_prefix(df, "_mix")
     keep = [c for c in df.columns if c not in ("source_size", "target", "copies")]
     units = written(
         df.groupBy(F.col(source).alias("src"), F.xxhash64(key, F.lit(0)).alias("h"), F.col(key).cast("string").alias("key")).agg(F.count("*").alias("n"), F.coalesce(F.sum(size), F.lit(0)).cast("long").alias("size")), "units"
@@ -150,10 +148,10 @@ def mix(df: DataFrame, key: str, source: str, size: str, weigh: Callable[[int, s
     rate = {s: float(round(r)) if abs(r - round(r)) < 1e-12 else r for s, r in rate.items()}
     table = small_frame(spark, [{"src": s, "source_size": sizes[s], "target": goal[s], "whole": int(rate[s]), "part": rate[s] - int(rate[s])} for s in order], "src string, source_size bigint, target double, whole int, part double")
     fractions = units.join(F.broadcast(table.select("src", "part")), units["src"].eqNullSafe(table["src"])).select(units["src"], "key", "n", units["size"], F.col("part").alias("p"), "h")
-    drawn = draw(fractions, max((r["units"] for r in rows), default=0), seed).select(F.col("src").alias("_mix_src"), F.col("key").alias("_mix_key"), F.col("p").cast("int").alias("_mix_more"))
-    told = df.select(*keep).join(F.broadcast(table.select(F.col("src").alias("_mix_name"), F.col("source_size").alias("_mix_size"), F.col("target").alias("_mix_target"), F.col("whole").alias("_mix_whole"))), F.col(source).eqNullSafe(F.col("_mix_name")))
-    out = told.join(drawn, F.col(source).eqNullSafe(F.col("_mix_src")) & F.col(key).cast("string").eqNullSafe(F.col("_mix_key")))
-    return out.select(*keep, F.col("_mix_size").alias("source_size"), F.col("_mix_target").alias("target"), (F.col("_mix_whole") + F.col("_mix_more")).alias("copies"))
+    drawn = draw(fractions, max((r["units"] for r in rows), default=0), seed).select(F.col("src").alias(f"{x}_src"), F.col("key").alias(f"{x}_key"), F.col("p").cast("int").alias(f"{x}_more"))
+    told = df.select(*quoted(keep)).join(F.broadcast(table.select(F.col("src").alias(f"{x}_name"), F.col("source_size").alias(f"{x}_size"), F.col("target").alias(f"{x}_target"), F.col("whole").alias(f"{x}_whole"))), F.col(source).eqNullSafe(F.col(f"{x}_name")))
+    out = told.join(drawn, F.col(source).eqNullSafe(F.col(f"{x}_src")) & F.col(key).cast("string").eqNullSafe(F.col(f"{x}_key")))
+    return out.select(*quoted(keep), F.col(f"{x}_size").alias("source_size"), F.col(f"{x}_target").alias("target"), (F.col(f"{x}_whole") + F.col(f"{x}_more")).alias("copies"))
 
 
 def word_count(text: str):

@@ -88,8 +88,8 @@ def trimmed(spans: Column) -> Column:
 
 
 def shape(value: Column) -> Column:
-    """Coarse shape: runs of letters as a, of digits as 9, other characters as they are; an address part keeps one run."""
-    return F.regexp_replace(F.regexp_replace(F.regexp_replace(value, r"\p{L}+", "a"), r"\p{N}+", "9"), r"(?:[a9][._%+-]?){2,}+", "x")
+    """Coarse shape: around each @ something or nothing (x@x), letters and digits mixed (m), or no letters (9)."""
+    return F.when(value.contains("@"), F.regexp_replace(value, "[^@]++", "x")).when(value.rlike(r"\p{L}"), F.lit("m")).otherwise(F.lit("9"))
 
 
 def scan(df: DataFrame, key: str, text: str) -> DataFrame:

@@ -14,6 +14,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from boxmine.llm.common import quoted, trimmed
+
 SYMBOLS = b"#*$%&|<>"
 STATS = ["n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_upper", "n_letters", "n_marks"]
 #: Labelled rows that rules are learned from, those with the smallest hash of doc_id; the rest of the engine sees all rows.
@@ -67,10 +69,9 @@ def text_stats(text: str | None) -> tuple[int, ...]:
 
 
 def with_stats(df: DataFrame, text: str, keep: list[str]) -> DataFrame:
-    """The columns `keep` and the STATS of every whole text. Clashing names: a kept column may not be named like a statistic."""
-    if clash := set(keep) & set(STATS):
-        raise ValueError(f"these names are taken by statistics: {sorted(clash)}")
-    src = df.select(*keep, F.col(text).alias("_text"))
+    """The columns `keep` and the STATS of every whole text. A kept column with the name of a statistic is replaced by it."""
+    keep = [c for c in keep if c not in STATS]
+    src = df.select(*quoted(keep), F.col(text).alias("_text"))
 
     def run(batches):
         for b in batches:
@@ -79,7 +80,7 @@ def with_stats(df: DataFrame, text: str, keep: list[str]) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*[b.column(i) for i in range(len(keep))], *[pa.array(c) for c in cols]], names=[*keep, *STATS])
 
     kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in src.schema.fields[:-1])
-    return src.mapInArrow(run, f"{kept}{', ' if kept else ''}" + ", ".join(f"{s} bigint" for s in STATS))
+    return src.mapInArrow(trimmed(run), f"{kept}{', ' if kept else ''}" + ", ".join(f"{s} bigint" for s in STATS))
 
 
 def base_failed() -> Column:

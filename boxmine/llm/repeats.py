@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import written
+from boxmine.llm.common import trimmed, written
 from boxmine.llm.run_index import RunIndex, first_seen, lay
 
 LENGTH, K = 100, 32
@@ -254,9 +254,9 @@ def removal(df: DataFrame, key: str, text: str) -> DataFrame:
     dealt = docs.where(F.length("body") >= LENGTH).select("d", F.sha2("body", 256).alias("digest"), "body").repartition(n, "d")
     long_firsts = firsts.where(F.col("n_bytes") >= LENGTH).select(F.col("d").alias("fd"), F.col("digest").alias("fdigest"), "tie")
     texts = dealt.join(long_firsts.hint("shuffle_hash"), (F.col("d") == F.col("fd")) & (F.instr(F.col("digest"), F.col("fdigest")) == 1)).select("d", "tie", "body")
-    found = texts.mapInArrow(_anchor_rows, "h long, d long, tie int, pos long, counted boolean, known boolean")
+    found = texts.mapInArrow(trimmed(_anchor_rows), "h long, d long, tie int, pos long, counted boolean, known boolean")
     place = F.when(F.col("counted"), F.col("h")).otherwise(F.xxhash64("d", "pos"))
-    again = found.repartition(n, place).sortWithinPartitions("counted", "h").mapInArrow(_repeated_rows, "d long, tie int, pos long")
+    again = found.repartition(n, place).sortWithinPartitions("counted", "h").mapInArrow(trimmed(_repeated_rows), "d long, tie int, pos long")
 
     def by_doc(side: DataFrame, column: F.Column | str) -> DataFrame:
         """One row a document: bounded by the document."""
@@ -266,10 +266,10 @@ def removal(df: DataFrame, key: str, text: str) -> DataFrame:
     def meet(listed: DataFrame) -> DataFrame:
         return texts.join(listed.hint("shuffle_hash"), (F.col("d") == F.col("ld")) & (F.abs(F.col("tie") - F.col("ltie")) < 1)).select("d", "tie", "body", "listed")
 
-    stretches = meet(by_doc(again, "pos")).mapInArrow(_stretches(buckets), _FOUND)
+    stretches = meet(by_doc(again, "pos")).mapInArrow(trimmed(_stretches(buckets)), _FOUND)
     place = F.when(F.col("bucket") >= 0, F.xxhash64("bucket")).otherwise(F.xxhash64("d", "start"))
-    spans = stretches.repartition(n, place).sortWithinPartitions("bucket", "d", "tie", "start").mapInArrow(_indexed, "d long, tie int, start long, end long")
-    cut = meet(by_doc(spans, F.struct("start", "end"))).mapInArrow(_cut, "d long, tie int, n_removed long, n_spans long, kept_sha256 string")
+    spans = stretches.repartition(n, place).sortWithinPartitions("bucket", "d", "tie", "start").mapInArrow(trimmed(_indexed), "d long, tie int, start long, end long")
+    cut = meet(by_doc(spans, F.struct("start", "end"))).mapInArrow(trimmed(_cut), "d long, tie int, n_removed long, n_spans long, kept_sha256 string")
 
     own = firsts.select("digest", F.col("d").alias("first"), "tie")
     rows = slim.join(own, "digest").join(cut.select(F.col("d").alias("cd"), F.col("tie").alias("ctie"), "n_removed", "n_spans", "kept_sha256"), (F.col("d") == F.col("cd")) & (F.col("tie") == F.col("ctie")) & (F.col("d") == F.col("first")), "left")

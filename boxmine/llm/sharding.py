@@ -19,7 +19,7 @@ from bisect import bisect_left
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import small_frame
+from boxmine.llm.common import free_prefix, quoted, small_frame
 
 RING_BITS = 16
 
@@ -72,27 +72,25 @@ def shard_rows(df: DataFrame, key: str, order: list[Column], shards: int, vnodes
     """df with `shard` (0-based) and `slot` (gapless from 0 in each shard).
 
     Repeated rows and equal or null keys share a cell and are told apart by `order`; ties beyond that are rows alike.
-    An empty df gives an empty result. Columns of df named like the working ones (those that begin with `_ring`) are not
-    allowed; any other columns pass through, but `shard` and `slot` are replaced.
+    An empty df gives an empty result. Working columns are
+    taken from names that df doesn't have. All columns pass, but `shard` and `slot` are replaced.
     """
-    if clash := [c for c in df.columns if c.startswith("_ring")]:
-        raise ValueError(f"reserved column names: {clash}")
-    spark = df.sparkSession
+    spark, x = df.sparkSession, free_prefix(df, "_ring")
     ring = places(shards, vnodes)
-    per_cell = df.groupBy(cell_of(F.col(key)).alias("_ring_cell")).agg(F.count("*").alias("_ring_n"))
+    per_cell = df.groupBy(cell_of(F.col(key)).alias(f"{x}_cell")).agg(F.count("*").alias(f"{x}_n"))
     # the cells after the last place come first in arc 0
-    turned = F.when(F.col("_ring_cell") > ring[-1][0], F.col("_ring_cell") - 2**RING_BITS).otherwise(F.col("_ring_cell"))
-    cells = per_cell.withColumn("_ring_arc", arc_index(F.col("_ring_cell"), ring)).withColumn(
-        "_ring_before", F.sum("_ring_n").over(Window.partitionBy("_ring_arc").orderBy(turned).rowsBetween(Window.unboundedPreceding, -1))
-    ).select("_ring_cell", "_ring_arc", F.coalesce("_ring_before", F.lit(0)).alias("_ring_before"), "_ring_n")
-    counts = {r["_ring_arc"]: r["n"] for r in cells.groupBy("_ring_arc").agg(F.sum("_ring_n").alias("n")).collect()}  # at most shards * vnodes rows
+    turned = F.when(F.col(f"{x}_cell") > ring[-1][0], F.col(f"{x}_cell") - 2**RING_BITS).otherwise(F.col(f"{x}_cell"))
+    cells = per_cell.withColumn(f"{x}_arc", arc_index(F.col(f"{x}_cell"), ring)).withColumn(
+        f"{x}_before", F.sum(f"{x}_n").over(Window.partitionBy(f"{x}_arc").orderBy(turned).rowsBetween(Window.unboundedPreceding, -1))
+    ).select(f"{x}_cell", f"{x}_arc", F.coalesce(f"{x}_before", F.lit(0)).alias(f"{x}_before"), f"{x}_n")
+    counts = {r[f"{x}_arc"]: r["n"] for r in cells.groupBy(f"{x}_arc").agg(F.sum(f"{x}_n").alias("n")).collect()}  # at most shards * vnodes rows
     plan = fill(ring, counts, capacities(sum(counts.values()), shards, slack))
     pieces = small_frame(spark, plan, "arc int, lo bigint, hi bigint, shard int, slot0 bigint").select(
-        F.col("arc").alias("_ring_arc"), F.col("lo").alias("_ring_lo"), F.col("hi").alias("_ring_hi"), F.col("shard").alias("_ring_shard"), F.col("slot0").alias("_ring_slot0")
+        F.col("arc").alias(f"{x}_arc"), F.col("lo").alias(f"{x}_lo"), F.col("hi").alias(f"{x}_hi"), F.col("shard").alias(f"{x}_shard"), F.col("slot0").alias(f"{x}_slot0")
     )
-    ranked = df.withColumn("_ring_cell", cell_of(F.col(key))).withColumn("_ring_row", F.row_number().over(Window.partitionBy("_ring_cell").orderBy(*order)) - 1)
+    ranked = df.withColumn(f"{x}_cell", cell_of(F.col(key))).withColumn(f"{x}_row", F.row_number().over(Window.partitionBy(f"{x}_cell").orderBy(*order)) - 1)
     # both sides are of fixed size: 2**RING_BITS cells, and an arc is cut once for each shard that fills up
-    placed = ranked.join(F.broadcast(cells.drop("_ring_n")), "_ring_cell").withColumn("_ring_rank", F.col("_ring_before") + F.col("_ring_row"))
-    placed = placed.join(F.broadcast(pieces), (placed["_ring_arc"] == pieces["_ring_arc"]) & (F.col("_ring_rank") >= F.col("_ring_lo")) & (F.col("_ring_rank") < F.col("_ring_hi")))
-    out = placed.withColumns({"shard": F.col("_ring_shard"), "slot": F.col("_ring_slot0") + F.col("_ring_rank") - F.col("_ring_lo")})
-    return out.select(*[c for c in df.columns if c not in ("shard", "slot")], "shard", "slot")
+    placed = ranked.join(F.broadcast(cells.drop(f"{x}_n")), f"{x}_cell").withColumn(f"{x}_rank", F.col(f"{x}_before") + F.col(f"{x}_row"))
+    placed = placed.join(F.broadcast(pieces), (placed[f"{x}_arc"] == pieces[f"{x}_arc"]) & (F.col(f"{x}_rank") >= F.col(f"{x}_lo")) & (F.col(f"{x}_rank") < F.col(f"{x}_hi")))
+    out = placed.drop("shard", "slot").withColumns({"shard": F.col(f"{x}_shard"), "slot": F.col(f"{x}_slot0") + F.col(f"{x}_rank") - F.col(f"{x}_lo")})
+    return out.select(*quoted([c for c in df.columns if c not in ("shard", "slot")]), "shard", "slot")

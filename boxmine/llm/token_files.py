@@ -15,11 +15,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import written
+from boxmine.llm.common import trimmed, written
 
 END_ID = 1
 #: Words whose ids a worker remembers (some 30 bytes each); then it forgets all and begins anew.
-MEMORY = 3_000_000
+MEMORY = 1_000_000
 _LONGEST = 64
 
 
@@ -108,7 +108,7 @@ class WordEncoder:
         if not len(starts):
             return np.full(len(data), END_ID, np.uint32), np.ones(len(data), np.int64)
         lens = np.diff(np.append(starts, len(b)))
-        place = np.arange(len(b)) - np.repeat(starts, lens)
+        place = np.arange(len(b), dtype=np.int32) - np.repeat(starts.astype(np.int32), lens)
         h = np.add.reduceat(self.bits[(np.minimum(place, _LONGEST - 1) << 8) | b], starts)
         for i in np.flatnonzero(lens > _LONGEST):
             h[i] = int.from_bytes(hashlib.blake2b(b[starts[i] : starts[i] + lens[i]].tobytes(), digest_size=8).digest(), "little")
@@ -146,7 +146,7 @@ def encoder(path: str) -> WordEncoder:
     return _ENCODERS[path]
 
 
-def pieces(column, most: int = 1_000_000):
+def pieces(column, most: int = 500_000):
     """Slices of a text column of about `most` characters."""
     texts, total = [], 0
     for t in column:
@@ -185,7 +185,7 @@ def write_ids(df: DataFrame, key: str, text: str, tokenizer: str, path: str, str
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(texts), part, np.int32)), b.column(0).slice(done, len(texts)), pa.array(starts), lists], names=["part", "doc_id", "part_start", "ids"])
                 done += len(texts)
 
-    out = dealt.mapInArrow(run, "part int, doc_id long, part_start long, ids array<int>")
+    out = dealt.mapInArrow(trimmed(run), "part int, doc_id long, part_start long, ids array<int>")
     out.write.option("orc.bloom.filter.columns", "doc_id").option("orc.bloom.filter.fpp", 0.01).option("orc.row.index.stride", stride).option("orc.stripe.size", stripe_bytes).option("compression", "zstd").orc(path)
 
 
@@ -203,7 +203,7 @@ def digest(spark: SparkSession, path: str) -> DataFrame:
             sums = [zlib.crc32(flat[off[i] : off[i + 1]].tobytes()) for i in range(len(ids))]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(np.diff(off).astype(np.int64)), pa.array(sums, pa.int64())], names=["part", "doc_id", "part_start", "n_tokens", "ids_crc32"])
 
-    rows = written(read_ids(spark, path).mapInArrow(crc, "part int, doc_id long, part_start long, n_tokens long, ids_crc32 long"), "token-rows")
+    rows = written(read_ids(spark, path).mapInArrow(trimmed(crc), "part int, doc_id long, part_start long, n_tokens long, ids_crc32 long"), "token-rows")
     # a row for each written file at most
     parts = rows.groupBy("part").agg(F.sum("n_tokens").alias("n"))
     before = parts.select("part", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))

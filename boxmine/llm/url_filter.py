@@ -16,7 +16,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import ascii_lower, shared_dir, small_frame
+from boxmine.llm.common import ascii_lower, quoted, shared_dir, small_frame
 
 #: A level's bits travel as a literal; beyond so many the build refuses (8 million bits: 1 MB, over 800,000 keys).
 MAX_BITS = 1 << 23
@@ -119,7 +119,7 @@ def judge_urls(df: DataFrame, url: str, rules: list[tuple[str, str]], default: s
     spark: SparkSession = df.sparkSession
     host, path = split_url(F.col(url))
     keep = [c for c in df.columns if c not in ("host", "path", "rule", "verdict")]
-    own = df.select(*keep, host.alias("host"), path.alias("path"))
+    own = df.select(*quoted(keep), host.alias("host"), path.alias("path"))
     if not rules:
         return own.withColumns({"rule": F.lit(None).cast("string"), "verdict": F.lit(default)})
     shared_dir(spark)

@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import fresh_path, read, written
+from boxmine.llm.common import fresh_path, free_prefix, quoted, read, written
 from boxmine.llm.decontaminate import drop_contaminated
 from boxmine.llm.language import predict, reference_samples, train
 from boxmine.llm.mixing import cycle, mix, word_count
@@ -27,19 +27,20 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     """Documents without a letter of any language go."""
     ship(spark)
     model = train(reference_samples(docs, "lang", "text", "doc_id"))
-    return predict(docs, "text", model).where("lang_pred != 'und'").select(*docs.columns)
+    return predict(docs, "text", model).where("lang_pred != 'und'").select(*quoted(docs.columns))
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near-duplicates the document with the smallest doc_id stays."""
     ship(spark)
     groups = written(near_duplicates(docs, "doc_id", "text"), "groups")
-    stay = groups.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy(F.col("doc_id").alias("_stay")).agg(F.count("*").alias("_rows"))
-    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col("_stay")))
-    if stay.where("_rows > 1").isEmpty():
-        return kept.select(*docs.columns)
+    x = free_prefix(docs, "_stay")
+    stay = groups.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy(F.col("doc_id").alias(x)).agg(F.count("*").alias(f"{x}_rows"))
+    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col(x)))
+    if stay.where(F.col(f"{x}_rows") > 1).isEmpty():
+        return kept.select(*quoted(docs.columns))
     first = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"), "text")
-    return kept.withColumn("_nth", F.row_number().over(first)).where("_nth = 1").select(*docs.columns)
+    return kept.withColumn(f"{x}_nth", F.row_number().over(first)).where(F.col(f"{x}_nth") == 1).select(*quoted(docs.columns))
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -51,9 +52,9 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sources by weights 3, 1, 2, repeating, to 150% of all words; a document comes as often as the mix takes it."""
     ship(spark)
-    sized = docs.withColumn("_size", word_count("text"))
-    mixed = mix(sized, "doc_id", "source", "_size", cycle(3, 1, 2), share=1.5)
-    return mixed.where("copies > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*docs.columns)
+    x = free_prefix(docs, "_size")
+    mixed = mix(docs.withColumn(x, word_count("text")), "doc_id", "source", x, cycle(3, 1, 2), share=1.5)
+    return mixed.where("copies > 0").withColumn(f"{x}_copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*quoted(docs.columns))
 
 
 def write_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
