@@ -60,6 +60,21 @@ def ascii_lower(c: Column) -> Column:
     return F.translate(c, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
 
+def map_rows(df: DataFrame, run, added: str = "") -> DataFrame:
+    """df.mapInArrow(run) for any column names: run sees c0, c1, ... and yields all columns it gets and those `added` (a schema)."""
+    src = df.toDF(*[f"c{i}" for i in range(len(df.columns))])
+    own = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in src.schema.fields)
+    more = [x.split()[0] for x in added.split(",") if x.strip()]
+    return src.mapInArrow(trimmed(run), ", ".join(x for x in (own, added) if x)).toDF(*df.columns, *more)
+
+
+def extended(batch, **more):
+    """An Arrow batch with further columns."""
+    import pyarrow as pa
+
+    return pa.RecordBatch.from_arrays([*batch.columns, *more.values()], names=[*batch.schema.names, *more])
+
+
 def trimmed(run):
     """run, a function for mapInArrow, such that a Python worker gives unused memory back when a task ends: workers serve many tasks."""
 

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import trimmed
+from boxmine.llm.common import map_rows, trimmed
 
 #: Edits allowed as a share of an item's length, and the shortest piece that is worth looking up.
 ERROR_SHARE, PIECE = 0.08, 12
@@ -160,5 +160,5 @@ def drop_contaminated(df: DataFrame, text: str, items: DataFrame, item_key: str,
                 clean = np.array([not matcher.find(normal(t.as_py())) for t in b.column(at)], bool)
                 yield b.filter(pa.array(clean))
 
-        df = df.mapInArrow(trimmed(run), df.schema)
+        df = map_rows(df, run)
     return df

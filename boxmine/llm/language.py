@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
-from boxmine.llm.common import quoted, trimmed
+from boxmine.llm.common import extended, map_rows, quoted
 
 LANE = 256
 #: The reference text of a language: at most so many documents, so many characters of each and in all.
@@ -101,6 +101,7 @@ def train(samples: list[tuple[str, str]]) -> LanguageModel:
         text = np.concatenate([normal(t[:REFERENCE_EACH], codes) for t in found[name]])[:REFERENCE_CHARS]
         table = automaton(text, model.pad + 1)
         table[:, model.pad] = np.arange(len(table))
+        table[1, model.pad] = 0
         model.tables.append(table)
         model.sizes.append(max(2, len(text)))
     return model
@@ -110,14 +111,14 @@ def phrases(lanes: np.ndarray, table: np.ndarray) -> np.ndarray:
     """lanes: codes, a column for each lane. Phrases of each lane."""
     width = table.shape[1]
     flat, root = table.ravel(), table[1]
-    state = np.ones(lanes.shape[1], np.int64)
-    count = np.ones(lanes.shape[1], np.int32)
+    state = np.zeros(lanes.shape[1], np.int64)
+    count = np.zeros(lanes.shape[1], np.int32)
     for row in lanes:
         nxt = flat[state * width + row]
         dead = nxt == 0
-        count += dead
-        # a letter that no reference has is a phrase of its own and leads back to the root
-        state = np.where(dead, np.maximum(root[row], 1), nxt).astype(np.int64)
+        count += dead & (row != width - 1)
+        # a letter that the reference lacks is a phrase of its own: it leads to the dead state, from which any letter begins one
+        state = np.where(dead, root[row], nxt).astype(np.int64)
     return count
 
 
@@ -156,7 +157,6 @@ def predict(df: DataFrame, text: str, model: LanguageModel, batch_chars: int = 2
     """
     keep = [c for c in df.columns if c not in ("lang_pred", "score")]
     at, shared = keep.index(text), df.sparkSession.sparkContext.broadcast(model)  # a few MB a language, whatever the input
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.select(*quoted(keep)).schema.fields) + ", lang_pred string, score double"
 
     def run(batches):
         m = shared.value
@@ -180,6 +180,6 @@ def predict(df: DataFrame, text: str, model: LanguageModel, batch_chars: int = 2
                         flush()
                         total = 0
             flush()
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(names, pa.string()), pa.array(scores)], names=[*keep, "lang_pred", "score"])
+            yield extended(b, lang_pred=pa.array(names, pa.string()), score=pa.array(scores))
 
-    return df.select(*quoted(keep)).mapInArrow(trimmed(run), schema)
+    return map_rows(df.select(*quoted(keep)), run, "lang_pred string, score double")

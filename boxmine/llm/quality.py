@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import quoted, trimmed
+from boxmine.llm.common import extended, free_prefix, map_rows, quoted
 
 SYMBOLS = b"#*$%&|<>"
 STATS = ["n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_upper", "n_letters", "n_marks"]
@@ -71,16 +71,16 @@ def text_stats(text: str | None) -> tuple[int, ...]:
 def with_stats(df: DataFrame, text: str, keep: list[str]) -> DataFrame:
     """The columns `keep` and the STATS of every whole text. A kept column with the name of a statistic is replaced by it."""
     keep = [c for c in keep if c not in STATS]
-    src = df.select(*quoted(keep), F.col(text).alias("_text"))
+    src = df.select(*quoted(keep), F.col(text).alias(body := free_prefix(df, "_text")))
 
     def run(batches):
         for b in batches:
             rows = [text_stats(t.as_py()) for t in b.column(len(keep))]
             cols = np.array(rows, np.int64).reshape(-1, len(STATS)).T
-            yield pa.RecordBatch.from_arrays([*[b.column(i) for i in range(len(keep))], *[pa.array(c) for c in cols]], names=[*keep, *STATS])
+            short = b.set_column(len(keep), b.schema.field(len(keep)), pa.nulls(b.num_rows, pa.string()))  # texts stay behind
+            yield extended(short, **dict(zip(STATS, map(pa.array, cols), strict=True)))
 
-    kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in src.schema.fields[:-1])
-    return src.mapInArrow(trimmed(run), f"{kept}{', ' if kept else ''}" + ", ".join(f"{s} bigint" for s in STATS))
+    return map_rows(src, run, ", ".join(f"{s} bigint" for s in STATS)).drop(body)
 
 
 def base_failed() -> Column:

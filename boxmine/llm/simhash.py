@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import quoted, trimmed, written
+from boxmine.llm.common import extended, free_prefix, map_rows, quoted, trimmed, written
 from boxmine.llm.graph import components
 
 SEED, SHINGLE, DISTANCE = 42, 3, 3
@@ -44,14 +44,15 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
 
 def with_fingerprint(df: DataFrame, text: str, keep: list[str], shingle: int = SHINGLE) -> DataFrame:
     """The columns `keep` and `fingerprint`, a signed long, of every whole text."""
-    src = df.select(*quoted(keep), F.col(text).alias("_text"))
+    src = df.select(*quoted(keep), F.col(text).alias(body := free_prefix(df, "_text")))
 
     def run(batches):
         for b in batches:
             v = np.array([fingerprint(t.as_py(), shingle) for t in b.column(len(keep))], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([*[b.column(i) for i in range(len(keep))], pa.array(v)], names=[*keep, "fingerprint"])
+            short = b.set_column(len(keep), b.schema.field(len(keep)), pa.nulls(b.num_rows, pa.string()))  # texts stay behind
+            yield extended(short, fingerprint=pa.array(v))
 
-    return src.mapInArrow(trimmed(run), ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in src.schema.fields[:-1]] + ["fingerprint bigint"]))
+    return map_rows(src, run, "fingerprint bigint").drop(body)
 
 
 def variants(df: DataFrame, fp: str) -> DataFrame:
