@@ -8,50 +8,53 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
+
 from boxmine.functions.bits import members
 
 
 def rect_split(masks: list[int], weights: list[int], n: int, min_r: int, min_c: int) -> Iterator[tuple[int, int]]:
     """Splits on zeros: the first row that some column lacks is dropped, or else those columns are; settled rows stay."""
-    stack = [((1 << n) - 1, list(range(len(masks))), 0)]
-    if n < min_r or sum(weights) < min_c:
+    every = (1 << n) - 1
+    m, w = np.asarray(masks, np.int64), np.asarray(weights, np.int64)
+    if n < min_r or not len(m) or w.sum() < min_c:
         return
+    # a node: rows, its column groups' masks and weights, the rows that all of them have, settled rows
+    stack = [(every, m, w, int(np.bitwise_and.reduce(m)), 0)]
     while stack:
-        rows, cols, track = stack.pop()
-        both = -1
-        for i in cols:
-            both &= masks[i]
+        rows, m, w, both, track = stack.pop()
         zero = rows & ~both
         if not zero:
-            yield rows, sum(weights[i] for i in cols)
+            yield rows, int(w.sum())
             continue
         low = zero & -zero
         if not track & low and (rows ^ low).bit_count() >= min_r:
-            stack.append((rows ^ low, cols, track))
-        keep = [i for i in cols if masks[i] & low]
-        if keep and sum(weights[i] for i in keep) >= min_c:
-            shared = -1
-            for i in keep:
-                shared &= masks[i]
+            stack.append((rows ^ low, m, w, both, track))
+        keep = (m & low) != 0
+        if (kept := w[keep]).sum() >= min_c:
+            left = m[keep]
+            shared = int(np.bitwise_and.reduce(left))
             # a dropped row that all remaining columns have would extend whatever comes of this
-            if not (shared & ~rows & ((1 << n) - 1)):
-                stack.append((rows, keep, track | low))
+            if not shared & ~rows & every:
+                stack.append((rows, left, kept, shared, track | low))
 
 
 def rect_intersect(masks: list[int], weights: list[int], n: int, min_r: int, min_c: int) -> Iterator[tuple[int, int]]:
-    """Closed row sets are the intersections of column masks."""
-    closed: set[int] = set()
-    for mask in set(masks):
-        closed |= {mask} | {x & mask for x in closed}
-    for rows in closed:
-        if rows.bit_count() >= min_r and rows:
-            size = sum(w for m, w in zip(masks, weights, strict=True) if m & rows == rows)
-            if size >= min_c:
-                yield rows, size
+    """Closed row sets are the intersections of column masks; those too small have no larger ones below them."""
+    m, w = np.asarray(masks, np.int64), np.asarray(weights, np.int64)
+    closed = np.zeros(0, np.int64)
+    for mask in np.unique(m[np.bitwise_count(m) >= max(1, min_r)]):
+        met = np.append(closed & mask, mask)
+        closed = np.union1d(closed, met[np.bitwise_count(met) >= max(1, min_r)])
+    for rows in closed.tolist():
+        size = int(w[(m & rows) == rows].sum())
+        if size >= min_c:
+            yield rows, size
 
 
 def rect_column_growth(masks: list[int], weights: list[int], n: int, min_r: int, min_c: int) -> Iterator[tuple[int, int]]:
     """Grows sets of columns, each closed at once; a set that closes over an earlier column has been met already."""
+    masks, weights = [int(x) for x in masks], [int(x) for x in weights]
     every = (1 << n) - 1
     full = sum(w for m, w in zip(masks, weights, strict=True) if m == every)
     if full >= min_c and full and n >= min_r:

@@ -7,11 +7,13 @@ a candidate share, one aggregate for all candidates.
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from boxmine.context import BoxContext
+from boxmine.context import LOCAL_BITS, BoxContext
 from boxmine.functions import bits
 from boxmine.operators.rectangles import RECT_MINERS, rect_split
 from boxmine.results import RAW, decode, with_need
@@ -69,12 +71,38 @@ def rectangles(ctx: BoxContext, merged: DataFrame, t: tuple[int, int, int], rect
     return dealt.groupBy("hmask").applyInPandas(run, "hmask bigint, rmask bigint, n_c bigint")
 
 
-def candidates(ctx: BoxContext, t: tuple[int, int, int], rect: str = "split", parallel: int | None = None, prune_subsets: bool = False) -> DataFrame:
-    """(h_ids, r_ids, n_c): each rectangle with the slices that it came from."""
+def rectangles_local(ctx: BoxContext, t: tuple[int, int, int], rect: str = "split", parallel: int | None = None) -> DataFrame:
+    """As rectangles of all sets of slices, with the whole context at every worker: sets are dealt out, and a task merges, groups and mines its own. No shuffle of data."""
+    ship(ctx.spark)
+    local, n, mine = ctx.local(), ctx.n, RECT_MINERS[rect]
+    rows = np.zeros((local.l, local.m), np.int64)
+    for h in range(local.l):
+        for r in range(n):
+            on = np.unpackbits(np.frombuffer(local.ones[h][r].to_bytes(-(-local.m // 8), "little"), np.uint8), bitorder="little", count=local.m)
+            rows[h] |= on.astype(np.int64) << r
+    shared = ctx.spark.sparkContext.broadcast(rows)  # l x m words, by LOCAL_BITS bounded
+
+    def run(batches):
+        data = shared.value
+        for b in batches:
+            out = []
+            for hmask in b.column(0).to_pylist():
+                masks, weights = np.unique(np.bitwise_and.reduce(data[bits.members(hmask)]), return_counts=True)
+                out += [(hmask, r, c) for r, c in mine(masks, weights, n, t[1], t[2])]
+            cols = list(zip(*out, strict=True)) or [[], [], []]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["hmask", "rmask", "n_c"])
+
+    return base_subsets(ctx.spark, ctx.l, t[0]).repartition(parallel or 32).mapInArrow(run, "hmask bigint, rmask bigint, n_c bigint")
+
+
+def candidates(ctx: BoxContext, t: tuple[int, int, int], rect: str = "split", parallel: int | None = None, prune_subsets: bool = False, exec: str = "distributed") -> DataFrame:
+    """(h_ids, r_ids, n_c): each rectangle with the slices that it came from. exec: `local` (the context at every worker) or `distributed`."""
     if min(t) < 1:
         raise ValueError("thresholds are 1 at least")
     if prune_subsets:
         found = pruned(ctx, t, rect)
+    elif exec == "local" and rect in RECT_MINERS:
+        found = rectangles_local(ctx, t, rect, parallel)
     else:
         found = rectangles(ctx, merged_slices(ctx, base_subsets(ctx.spark, ctx.l, t[0])), t, rect, parallel)
     return found.select(bits.ids_of(F.col("hmask"), ctx.l).alias("h_ids"), bits.ids_of(F.col("rmask"), ctx.n).alias("r_ids"), "n_c")
@@ -171,9 +199,9 @@ def examined(ctx: BoxContext, cands: DataFrame) -> DataFrame:
 
 
 def mine_by_slices(
-    ctx: BoxContext, t: tuple[int, int, int], base: str = "auto", rect: str = "split", prune: str = "bit_and", prune_subsets: bool = False, parallel: int | None = None
+    ctx: BoxContext, t: tuple[int, int, int], base: str = "auto", rect: str = "split", prune: str = "auto", prune_subsets: bool = False, parallel: int | None = None, exec: str = "auto"
 ) -> DataFrame:
-    """All frequent closed boxes as (h_ids, r_ids, n_c). base: the axis whose slices are combined, the shortest by default."""
+    """All frequent closed boxes as (h_ids, r_ids, n_c). base: the axis whose slices are combined, the shortest by default. exec: `local` or `distributed`, by the size of the context; prune: how the post-filter works, by exec."""
     if base == "auto":
         base = min("hrc", key=lambda a: {"h": ctx.l, "r": ctx.n, "c": ctx.m}[a])
     axes = {"h": "hrc", "r": "rhc", "c": "crh"}[base]
@@ -181,7 +209,11 @@ def mine_by_slices(
     t2 = tuple({"h": t[0], "r": t[1], "c": t[2]}[a] for a in axes)
     if turned.l < t2[0] or turned.n < t2[1] or turned.m < t2[2]:
         return ctx.spark.createDataFrame([], RAW)
-    out = drop_height_open(turned, candidates(turned, t2, rect, parallel, prune_subsets), prune)
+    if exec == "auto":
+        exec = "local" if turned.bits * turned.m <= LOCAL_BITS and turned.n <= bits.WORD else "distributed"
+    if prune == "auto":
+        prune = "early_stop" if exec == "local" else "bit_and"
+    out = drop_height_open(turned, candidates(turned, t2, rect, parallel, prune_subsets, exec), prune)
     if base == "h":
         return out
     if base == "r":

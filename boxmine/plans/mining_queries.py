@@ -121,6 +121,7 @@ add("slices_base_h", on("w2", lambda c: slices.slice_boxes(c, T, base="h")), box
 add("slices_base_r", on("w2", lambda c: slices.slice_boxes(c, T, base="r")), boxes("w2"))
 add("slices_base_c", on("w1", lambda c: slices.slice_boxes(c, T, base="c")), boxes("w1"))
 add("slices_auto", on("w15", lambda c: slices.slice_boxes(c, T)), boxes("w15"))
+add("slices_distributed", on("w2", lambda c: slices.slice_boxes(c, T, exec="distributed")), boxes("w2"))
 add("slices_parallel", on("w15", lambda c: slices.slice_boxes(c, T, parallel=8)), boxes("w15"))
 add("slices_pruned_subsets", on("w2", lambda c: slices.slice_boxes(c, T, prune_subsets=True)), boxes("w2"))
 add("slices_trace_w1", on("w1", lambda c: slices.slices_trace(c, T).select("h_set", "r_set", "c_set", "kept")), """SELECT * FROM (VALUES ('h1,h2', 'r1,r2,r3', 'c2,c3', false), ('h1,h2', 'r1,r3', 'c1,c2,c3', false), ('h1,h2', 'r1,r4', 'c3,c5', true), ('h1,h2,h3', 'r1,r2,r3', 'c2,c3', true),
