@@ -186,7 +186,9 @@ def verdict(rules: list[Rule]) -> Column:
 def learn_from(stats: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) -> list[Rule]:
     """Rules from stats (doc_id and STATS) and labels (doc_id, quality). Null labels don't count; a document with several gets the lowest."""
     one = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
-    rows = stats.where(~base_failed()).join(one, "doc_id").select("doc_id", F.xxhash64("doc_id").alias("h"), (F.col("quality") == 0).alias("bad"), *[c.alias(k) for k, c in features().items()])
+    rows = stats.where(~base_failed()).join(one, "doc_id").select("doc_id", F.pmod(F.xxhash64("doc_id"), F.lit(1 << 32)).alias("h"), (F.col("quality") == 0).alias("bad"), *[c.alias(k) for k, c in features().items()])
+    # twice what is needed, by a bound on the hash, so that no task sends more to be ranked
+    rows = rows.where(F.col("h") < int((1 << 32) * min(1.0, 2 * max_labelled / max(1, one.count()))))
     data = rows.orderBy("h", "doc_id", *features()).limit(max_labelled).toPandas()
     x = {k: data[k].to_numpy(float) for k in features()}
     return learn(x, data["bad"].to_numpy(bool), (data["h"].to_numpy(np.int64) % 3 == 0) if len(data) else np.zeros(0, bool))
