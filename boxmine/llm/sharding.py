@@ -65,7 +65,8 @@ def cell_of(key: Column) -> Column:
 def arc_index(cell: Column, ring: list[tuple[int, int]]) -> Column:
     """Index of the first place at or after the cell: as many places as lie before it, counted in one literal array."""
     before = F.from_json(F.lit(str([c for c, _ in ring])), "array<int>")
-    return F.size(F.filter(before, lambda c: c < cell)) % len(ring)
+    # never null: else each row would be asked for its arc before rows are counted by cell
+    return F.coalesce(F.size(F.filter(before, lambda c: c < cell)), F.lit(0)) % len(ring)
 
 
 def shard_rows(df: DataFrame, key: str, order: list[Column], shards: int, vnodes: int = 64, slack: float = 0.0) -> DataFrame:
