@@ -100,13 +100,13 @@ def large(spark, d):
     """100 x 100 x 10000 with some 10% ones: splitting in 1 and in 8 tasks; slice combination refuses a base axis of 100."""
     ctx = generator.generated(spark, 100, 100, 10000, 95, generator.scaled_boxes(5, 5, 10))
     ctx.local()
-    for t in ((20, 25, 350), (24, 25, 350), (20, 30, 350), (20, 25, 500)):
+    for t in ((79, 39, 345), (75, 75, 200), (80, 80, 200), (85, 70, 200)):
         s = Splitter(ctx.local(), t)
         one, n = timed(lambda: mine_parallel(spark, s, "hrc", 1))  # noqa: B023
         eight, k = timed(lambda: mine_parallel(spark, s, "hrc", 8))  # noqa: B023
         yield {"thresholds": t, "p1": one, "p8": eight, "boxes": n, "same": n == k}
     try:
-        mine_by_slices(ctx, (20, 25, 350), base="h").count()
+        mine_by_slices(ctx, (79, 39, 345), base="h").count()
     except ValueError as e:
         yield {"slices": str(e)}
 
