@@ -211,3 +211,41 @@ add("result_rules", on("w2", _rules), "WITH " + oracle.closed(oracle.FACTS["w2"]
 add("set_union", lambda s, d: (c := tables.context(s, d, "w2")) and splitting.split_boxes(c, (3, 2, 2)).unionByName(splitting.split_boxes(c, (2, 3, 2))).distinct(), boxes("w2", T, "SELECT * FROM decoded WHERE n_h >= 3 OR n_r >= 3"))
 add("set_intersect", lambda s, d: (c := tables.context(s, d, "w2")) and splitting.split_boxes(c, (3, 2, 2)).intersect(splitting.split_boxes(c, (2, 3, 2))), boxes("w2", (3, 3, 2)))
 add("set_except", lambda s, d: (c := tables.context(s, d, "w2")) and splitting.split_boxes(c, T).exceptAll(splitting.split_boxes(c, (3, 2, 2))), boxes("w2", T, "SELECT * FROM decoded WHERE n_h < 3"))
+
+
+# --- experiments as queries
+def _ablation(c: BoxContext) -> DataFrame:
+    """Boxes that a search without some of its checks reports, and how many of those are repeats or not closed."""
+    whole = splitting.Splitter(c.local(), T, "given")
+    truth = {(x.heights, x.rows, x.columns) for x, _ in whole.search([(n, 0) for n in whole.root()])}
+    rows = []
+    for name, off in (("none", set()), ("tracks", {"h_track", "r_track"}), ("h_open", {"h_open"}), ("r_open", {"r_open"}), ("all", set(splitting.CHECKS))):
+        s = splitting.Splitter(c.local(), T, "given", splitting.CHECKS - off)
+        got = [(x.heights, x.rows, x.columns) for x, _ in s.search([(n, 0) for n in s.root()])]
+        rows.append((name, len(got), len(got) - len(set(got)), len(set(got) - truth), s.counters["nodes"]))
+    return c.spark.createDataFrame(rows, "without string, reported bigint, repeats bigint, not_closed bigint, nodes bigint")
+
+
+def _min_c(c: BoxContext) -> DataFrame:
+    """Both methods while the columns' threshold rises, in shares of all columns."""
+    rows = []
+    for part in (7, 6, 5, 4):
+        t = (2, 2, max(1, c.m // part))
+        rows.append((part, splitting.mine_by_splitting(c, t).count(), slices.mine_by_slices(c, t, base="h").count()))
+    return c.spark.createDataFrame(rows, "part bigint, by_splitting bigint, by_slices bigint")
+
+
+add("experiment_ablation", on("w1", _ablation))
+add(
+    "experiment_min_c", on("w4y", _min_c),
+    "WITH " + oracle.closed(oracle.FACTS["w4y"], "row_mean", (2, 2, 1)).replace("HAVING count(*) >= 1", "HAVING count(*) >= greatest(1, (SELECT count(*) FROM axc) // 7)")
+    + "\nSELECT cast(p AS BIGINT) AS part, (SELECT count(*) FROM boxes WHERE n_c >= (SELECT count(*) FROM axc) // p) AS by_splitting, (SELECT count(*) FROM boxes WHERE n_c >= (SELECT count(*) FROM axc) // p) AS by_slices FROM (VALUES (7), (6), (5), (4)) AS t(p)",
+)
+add("experiment_base_axis", on("w15", lambda c: c.spark.createDataFrame([(b, slices.mine_by_slices(c, T, base=b).count()) for b in ("h", "r")], "base string, n_boxes bigint")), boxes("w15", T, "SELECT b AS base, (SELECT count(*) FROM decoded) AS n_boxes FROM (VALUES ('h'), ('r')) AS t(b)"))
+add("experiment_heights", lambda s, d: s.createDataFrame([(l, splitting.mine_by_splitting(generator.generated(s, l, 20, 1000), (3, 3, 30), parallel=8).count(), slices.base_subsets(s, l, 3).count()) for l in (8, 12, 16)], "heights bigint, n_boxes bigint, sets_of_slices bigint"))
+add("maximal_filter", on("w1", lambda c: support.keep_maximal(splitting.split_boxes(c, (1, 1, 1)).select("h_set", "r_set", "c_set"))), boxes("w1", (1, 1, 1), "SELECT h_set, r_set, c_set FROM decoded"))
+add("planner_choice", on("w2", lambda c: c.spark.createDataFrame([(planner.pick_base(c), c.auto_axes(), planner.choose(c, T))], "base string, axes string, method string")))
+add("speedup_table", lambda s, d: measures.speedup_table(s, {1: 8.0, 2: 4.0, 4: 2.5, 8: 1.6}).select(F.col("p").cast("long").alias("p"), "seconds", "speedup", "efficiency"), "SELECT cast(p AS BIGINT) AS p, cast(s AS DOUBLE) AS seconds, 8.0::DOUBLE / s AS speedup, 8.0::DOUBLE / s / p AS efficiency FROM (VALUES (1, 8.0::DOUBLE), (2, 4.0), (4, 2.5), (8, 1.6)) AS t(p, s)")
+add("generated_cells", lambda s, d: generator.cells(s, 8, 20, 200, 280).groupBy("h").agg(F.count("*").alias("ones")), """WITH g AS (SELECT h, r, c, (48271 * ((73856093 * h + 19349663 * r + 83492791 * c) % 2147483647)) % 2147483647 AS x FROM range(8) AS a(h), range(20) AS b(r), range(200) AS d(c))
+SELECT h, count(*) AS ones FROM g WHERE (x // 7 + (x % 65536) * 16807) % 2147483647 % 1000 < 280 OR (h < 5 AND r < 6 AND c >= 100 AND c < 180) OR (h >= 2 AND h < 8 AND r >= 4 AND r < 10 AND c >= 300 AND c < 360) OR (h < 4 AND r >= 15 AND r < 20 AND c >= 150 AND c < 200) GROUP BY h""")
+add("fcb_large_generated", lambda s, d: decode(c := generator.generated(s, 30, 30, 1000, 95, generator.scaled_boxes(1.5, 1.5, 1)), splitting.mine_by_splitting(c, (12, 10, 30), parallel=8)))

@@ -6,7 +6,7 @@ import pytest
 from boxmine.plans import mining_queries, relational_queries, stream_queries
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-MINING = ["ctx_cells_region_year_brand", "ctx_blockers", "ctx_stats", "box_is_closed", "rectangles_sql", "post_filter_dropped", "slices_pruned_subsets", "split_default", "split_budget", "brute_force", "fcb_w4y", "fcb_w19", "sweep_minr", "result_rules", "method_diff"]
+MINING = ["ctx_cells_region_year_brand", "ctx_blockers", "ctx_stats", "box_is_closed", "rectangles_sql", "post_filter_dropped", "slices_pruned_subsets", "split_default", "split_budget", "brute_force", "fcb_w4y", "fcb_w19", "sweep_minr", "result_rules", "method_diff", "maximal_filter", "speedup_table", "generated_cells", "experiment_base_axis"]
 
 
 @pytest.fixture(scope="module")
