@@ -7,9 +7,10 @@ bytes to remove. No index of the whole corpus is built. Instead:
 2. Each string of LENGTH bytes is keyed by the smallest hash among its pieces of K bytes (its anchor; equal strings have equal
    anchors), and anchors that occur once are let go. Anchors repeated in one batch are known at once and only one of
    them is counted on, so a frequent anchor costs a row a batch, not a row a document.
-3. The stretches of text whose strings share a repeated anchor are dealt by anchor. Stretches met before in a batch
-   are repeats already. The others are indexed in chunks, in the corpus's order: within a chunk, ranks of suffixes tell which strings
-   are not the first of their kind; later chunks stream through the run-length indexes of the chunks before.
+3. The stretches of text whose strings share a repeated anchor are dealt by anchor, and stretches met before in a batch
+   are repeats already. Of each anchor's stretches the first in the corpus's order goes into a run-length index, through which the others stream;
+   what they do not match there is ranked by its suffixes to find strings that are not the first of their kind. Anchors of
+   very many documents, known from a sample, are dealt string by string instead, so that no task gathers them.
 4. The stretches found go back to their documents, which are cut.
 """
 
@@ -24,11 +25,14 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from boxmine.llm.common import trimmed, written
-from boxmine.llm.run_index import RunIndex, first_seen, lay
+from boxmine.llm.run_index import Ranks, RunIndex, first_seen, lay
 
 LENGTH, K = 100, 32
-#: Text of an index, and of a bucket on average if the whole corpus were repetitive.
-CHUNK_BYTES, BUCKET_BYTES = 2 << 20, 16 << 20
+#: Text that is indexed at a time.
+CHUNK_BYTES = 2 << 20
+#: An anchor is frequent if it is in so large a share of the sample (one document in SAMPLE), and in so many of its documents. There are HOT_SHARE's inverse
+#: times the anchors of a document at most. Which anchors are frequent only decides the way that their strings take.
+SAMPLE, HOT_SHARE, HOT_LEAST = 64, 1e-5, 64
 _SPAN = 1 << 23
 
 
@@ -71,6 +75,8 @@ def anchors(body: np.ndarray, length: int = LENGTH, k: int = K) -> tuple[np.ndar
 
 def runs(mask: np.ndarray, length: int) -> list[tuple[int, int]]:
     """Stretches (start, end) of bytes covered by the strings of `length` bytes that begin where mask is true."""
+    if mask.all() or not mask.any():
+        return [(0, len(mask) + length - 1)] if len(mask) and mask[0] else []
     edge = np.flatnonzero(np.diff(np.concatenate([[0], mask.astype(np.int8), [0]])))
     return list(zip(edge[::2].tolist(), (edge[1::2] + length - 1).tolist(), strict=True))
 
@@ -87,7 +93,8 @@ def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
 
 
 def repeats(strings: list[bytes], length: int = LENGTH, chunk: int = CHUNK_BYTES) -> list[np.ndarray]:
-    """For each place of each string: does its string of `length` bytes occur earlier (in a string before, or further left)?"""
+    """For each place of each string: does its string of `length` bytes occur earlier (in a string before, or further left)? In chunks: within one by ranks
+    of suffixes, in those before by their run-length indexes."""
     out: list[np.ndarray] = []
     held: list[RunIndex] = []
     lo = 0
@@ -109,6 +116,24 @@ def repeats(strings: list[bytes], length: int = LENGTH, chunk: int = CHUNK_BYTES
     return out
 
 
+def grouped_repeats(groups: list[list[bytes]], length: int = LENGTH) -> list[list[np.ndarray]]:
+    """As repeats, for groups that have no string of `length` bytes in common, nor any of their members within itself. The first of each group is indexed, the others stream."""
+    out = [[np.zeros(len(x) - length + 1, bool) for x in g] for g in groups]
+    rest = [(i, j) for i, g in enumerate(groups) for j in range(1, len(g))]
+    if not rest:
+        return out
+    text, _ = lay([g[0] for g in groups])
+    index = RunIndex(text, Ranks(text))
+    for (i, j), mask in zip(rest, index.has([groups[i][j] for i, j in rest], length), strict=True):
+        out[i][j] |= mask
+    left = [(i, j, a, e) for i, j in rest if not out[i][j].all() for a, e in runs(~out[i][j], length)]
+    many = Counter(i for i, j in {(i, j) for i, j, _, _ in left})
+    left = [x for x in left if many[x[0]] > 1]
+    for (i, j, a, e), mask in zip(left, repeats([groups[i][j][a:e] for i, j, a, e in left], length), strict=True):
+        out[i][j][a : a + len(mask)] |= mask
+    return out
+
+
 def _anchor_rows(batches):
     for b in batches:
         hs, ds, ts, ps = [], [], [], []
@@ -156,11 +181,20 @@ def _passing(t: pa.Table):
     yield from t.filter(pa.array(on)).select(["d", "tie", "pos"]).combine_chunks().to_batches()
 
 
-_FOUND = "bucket long, h long, d long, tie int, start long, end long, piece binary"
+#: way: 0 a stretch, 1 one string of a frequent anchor (h and piece are its digest), 2 found already.
+_FOUND = "way int, h long, d long, tie int, start long, end long, piece binary"
+_FOUND_TYPES = (pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
+_SPANS = (pa.int64(), pa.int32(), pa.int64(), pa.int64())
 
 
-def _stretches(n_buckets: int):
+def _batch(rows: list[tuple], types: tuple, names: str) -> pa.RecordBatch:
+    cols = list(zip(*rows, strict=True)) or [[]] * len(types)
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=names.split())
+
+
+def _stretches(shared):
     def run(batches):
+        hot = shared.value
         for b in batches:
             rows: list[tuple] = []
             met: set[bytes] = set()
@@ -169,55 +203,77 @@ def _stretches(n_buckets: int):
                 body = b.column(2)[i].as_py()
                 h, p, first, last = anchors(np.frombuffer(body, np.uint8))
                 on = np.flatnonzero(np.isin(p, np.asarray(b.column(3)[i].values)))
+                frequent = np.isin(h[on], hot)
                 done = []
-                for key, anchor, lo, hi in zip((h[on] % np.uint64(n_buckets)).tolist(), h[on].view(np.int64).tolist(), first[on].tolist(), (last[on] + LENGTH).tolist(), strict=True):
+                for anchor, often, lo, hi in zip(h[on].view(np.int64).tolist(), frequent.tolist(), first[on].tolist(), (last[on] + LENGTH).tolist(), strict=True):
                     piece = body[lo:hi]
                     if piece in met:
                         done.append((lo, hi))
-                    else:
-                        met.add(piece)
-                        rows.append((key, anchor, *ids[i], lo, hi, piece))
-                rows += [(-1, 0, *ids[i], lo, hi, None) for lo, hi in merged(done)]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*rows, strict=True)) or [[]] * 7, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["bucket", "h", "d", "tie", "start", "end", "piece"])
+                        continue
+                    met.add(piece)
+                    if not often:
+                        rows.append((0, anchor, *ids[i], lo, hi, piece))
+                        continue
+                    for at in range(lo, hi - LENGTH + 1):
+                        string = hashlib.blake2b(body[at : at + LENGTH], digest_size=16).digest()
+                        if string in met:
+                            done.append((at, at + LENGTH))
+                        else:
+                            met.add(string)
+                            rows.append((1, int.from_bytes(string[:8], "little", signed=True), *ids[i], at, at + LENGTH, string))
+                rows += [(2, 0, *ids[i], lo, hi, None) for lo, hi in merged(done)]
+            yield _batch(rows, _FOUND_TYPES, "way h d tie start end piece")
 
     return run
 
 
 def _indexed(batches):
-    """Rows come sorted by (bucket, d, tie, start); bucket -1 has what is found already."""
+    """Rows come sorted by (way, h, d, tie, start)."""
 
-    def solve(rows: list[tuple]):
+    def solve(rows: list[tuple]) -> list[tuple]:
+        """Whole anchors' stretches."""
         out: list[tuple] = []
-        met: set[bytes] = set()
-        fresh = []
+        groups: dict[int, dict[bytes, tuple]] = {}
         for r in rows:
-            if r[6] in met:
+            if groups.setdefault(r[1], {}).setdefault(r[6], r) is not r:
                 out.append(r[2:6])
-            else:
-                met.add(r[6])
-                fresh.append(r)
         # equal strings have equal anchors, and those of one stretch differ: only anchors with several stretches have more to find
-        several = Counter(r[1] for r in fresh)
-        fresh = [r for r in fresh if several[r[1]] > 1]
-        for r, mask in zip(fresh, repeats([r[6] for r in fresh]), strict=True):
-            out += [(r[2], r[3], r[4] + a, r[4] + e) for a, e in runs(mask, LENGTH)]
-        return batch(out)
+        several = [list(g.values()) for g in groups.values() if len(g) > 1]
+        packed: list[list[tuple]] = []
+        for g in several:
+            if sum(len(r[6]) for r in g) > CHUNK_BYTES:
+                out += found(g, repeats([r[6] for r in g]))
+            else:
+                packed.append(g)
+        for g, masks in zip(packed, grouped_repeats([[r[6] for r in g] for g in packed]), strict=True):
+            out += found(g, masks)
+        return out
 
-    def batch(out: list[tuple]):
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*out, strict=True)) or [[]] * 4, (pa.int64(), pa.int32(), pa.int64(), pa.int64()), strict=True)], names=["d", "tie", "start", "end"])
+    def found(rows: list[tuple], masks: list[np.ndarray]) -> list[tuple]:
+        return [(r[2], r[3], r[4] + a, r[4] + e) for r, mask in zip(rows, masks, strict=True) for a, e in runs(mask, LENGTH)]
 
     held: list[tuple] = []
+    size, met = 0, {}
     for b in batches:
+        out: list[tuple] = []
         for r in zip(*[c.to_pylist() for c in b.columns], strict=True):
-            if held and held[-1][0] != r[0]:
-                yield batch([x[2:6] for x in held]) if held[0][0] < 0 else solve(held)
-                held = []
-            held.append(r)
-        if held and held[0][0] < 0:
-            yield batch([x[2:6] for x in held])
-            held = []
+            if r[0] == 2:
+                out.append(r[2:6])
+            elif r[0] == 1:
+                if met.get("h") != r[1]:
+                    met = {"h": r[1]}
+                if r[6] in met:
+                    out.append(r[2:6])
+                met[r[6]] = True
+            else:
+                if size > CHUNK_BYTES and held[-1][1] != r[1]:
+                    out += solve(held)
+                    held, size = [], 0
+                held.append(r)
+                size += len(r[6])
+        yield _batch(out, _SPANS, "d tie start end")
     if held:
-        yield solve(held)
+        yield _batch(solve(held), _SPANS, "d tie start end")
 
 
 def _cut(batches):
@@ -234,6 +290,15 @@ def _cut(batches):
         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*rows, strict=True)) or [[]] * 5, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.string()), strict=True)], names=["d", "tie", "n_removed", "n_spans", "kept_sha256"])
 
 
+def frequent_anchors(docs: DataFrame, firsts: DataFrame) -> np.ndarray:
+    """Hashes of anchors that very many different texts have, by a sample of the documents."""
+    some = docs.where((F.pmod(F.xxhash64("d"), F.lit(SAMPLE)) == 0) & (F.length("body") >= LENGTH)).select("d", F.sha2("body", 256).alias("digest"), "body")
+    once = some.join(firsts, ["d", "digest"]).select("d", "tie", "body").mapInArrow(trimmed(_anchor_rows), "h long, d long, tie int, pos long, counted boolean, known boolean")
+    least = max(HOT_LEAST, int(HOT_SHARE * firsts.count() / SAMPLE))
+    rows = once.groupBy("h").agg(F.count("*").alias("n")).where(F.col("n") >= least).select("h").collect()
+    return np.array([r["h"] for r in rows], np.int64).view(np.uint64)
+
+
 def removal(df: DataFrame, key: str, text: str) -> DataFrame:
     """(key, n_bytes, n_removed, n_spans, kept_sha256) for every row of df.
 
@@ -247,8 +312,7 @@ def removal(df: DataFrame, key: str, text: str) -> DataFrame:
     slim = written(docs.select("d", "key", F.sha2("body", 256).alias("digest"), F.octet_length("body").cast("long").alias("n_bytes")), "digests")
     firsts = slim.groupBy("digest").agg(F.min("d").alias("d"), F.max("n_bytes").alias("n_bytes"))
     firsts = written(firsts.withColumn("tie", F.row_number().over(Window.partitionBy("d").orderBy("digest")) - 1), "firsts")
-    total = firsts.agg(F.sum("n_bytes")).first()[0] or 0
-    buckets = max(n, -(-total // BUCKET_BYTES))
+    hot = spark.sparkContext.broadcast(frequent_anchors(docs, firsts))
 
     # The texts are dealt by key once; the plan uses that exchange in all three places. The hint keeps texts from being sorted.
     dealt = docs.where(F.length("body") >= LENGTH).select("d", F.sha2("body", 256).alias("digest"), "body").repartition(n, "d")
@@ -266,9 +330,9 @@ def removal(df: DataFrame, key: str, text: str) -> DataFrame:
     def meet(listed: DataFrame) -> DataFrame:
         return texts.join(listed.hint("shuffle_hash"), (F.col("d") == F.col("ld")) & (F.abs(F.col("tie") - F.col("ltie")) < 1)).select("d", "tie", "body", "listed")
 
-    stretches = meet(by_doc(again, "pos")).mapInArrow(trimmed(_stretches(buckets)), _FOUND)
-    place = F.when(F.col("bucket") >= 0, F.xxhash64("bucket")).otherwise(F.xxhash64("d", "start"))
-    spans = stretches.repartition(n, place).sortWithinPartitions("bucket", "d", "tie", "start").mapInArrow(trimmed(_indexed), "d long, tie int, start long, end long")
+    stretches = meet(by_doc(again, "pos")).mapInArrow(trimmed(_stretches(hot)), _FOUND)
+    place = F.when(F.col("way") < 2, F.col("h")).otherwise(F.xxhash64("d", "start"))
+    spans = stretches.repartition(n, place).sortWithinPartitions("way", "h", "d", "tie", "start").mapInArrow(trimmed(_indexed), "d long, tie int, start long, end long")
     cut = meet(by_doc(spans, F.struct("start", "end"))).mapInArrow(trimmed(_cut), "d long, tie int, n_removed long, n_spans long, kept_sha256 string")
 
     own = firsts.select("digest", F.col("d").alias("first"), "tie")

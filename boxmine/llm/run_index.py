@@ -101,56 +101,43 @@ class RunIndex:
         differ = (self.text[idx] != patterns[which, col:]) | (self.text[idx] == 0)
         return np.where(differ.any(axis=1), differ.argmax(axis=1), width)
 
-    def positions(self, patterns: np.ndarray) -> np.ndarray:
-        """For each place of each pattern the text position of its longest match (-1: none). patterns: letters, flush right, padded with -1 at the left."""
+    def statistics(self, patterns: np.ndarray) -> np.ndarray:
+        """For each place of each pattern how many letters from there on occur in the text. patterns: letters, flush right, padded with -1 at the left."""
         m, width = patterns.shape
-        row, pos = np.zeros(m, np.int64), np.full(m, -1, np.int64)
-        fresh = np.ones(m, bool)  # nothing matched so far
-        out = np.full((m, width), -1, np.int64)
+        row, size = np.zeros(m, np.int64), np.zeros(m, np.int64)
+        out = np.zeros((m, width), np.int16)
         for col in range(width - 1, -1, -1):
-            c = patterns[:, col].astype(np.int64)
-            live = np.flatnonzero(c > 0)
+            live = np.flatnonzero(patterns[:, col] > 0)
             if not len(live):
                 break
-            ch, q = c[live], row[live]
+            ch, q = patterns[live, col].astype(np.int64), row[live]
             i = np.searchsorted(self.key, ch * (self.n + 1) + q, side="right") - 1
-            up = (i >= 0) & (self.head[np.maximum(i, 0)] == ch)
-            inside = up & (q < self.start[np.maximum(i, 0)] + self.size[np.maximum(i, 0)]) & ~fresh[live]
+            at = np.maximum(i, 0)
+            up = (i >= 0) & (self.head[at] == ch)
+            # a row stands for a match only if something matched so far
+            inside = up & (q < self.start[at] + self.size[at]) & (size[live] > 0)
             nxt = np.minimum(i + 1, len(self.head) - 1)
             down = (i + 1 < len(self.head)) & (self.head[nxt] == ch)
-            new_pos = np.where(inside, pos[live] - 1, -1)
-            new_row = np.where(inside, self.base[ch] + self.seen[np.maximum(i, 0)] + q - self.start[np.maximum(i, 0)], 0)
+            new_size = np.where(inside, size[live] + 1, 0)
+            new_row = np.where(inside, self.base[ch] + self.seen[at] + q - self.start[at], 0)
             jump = np.flatnonzero(~inside & (up | down))
             if len(jump):
-                a, b = np.maximum(i[jump], 0), nxt[jump]
-                pa, pb = self.last[a], self.first[b]
-                la = np.where(up[jump], self.extension(pa, patterns, col + 1, live[jump]), -1)
-                lb = np.where(down[jump], self.extension(pb, patterns, col + 1, live[jump]), -1)
+                a, b = at[jump], nxt[jump]
+                la = np.where(up[jump], self.extension(self.last[a], patterns, col + 1, live[jump]), -1)
+                lb = np.where(down[jump], self.extension(self.first[b], patterns, col + 1, live[jump]), -1)
                 take = la >= lb
                 run = np.where(take, a, b)
-                new_pos[jump] = np.where(take, pa, pb) - 1
+                new_size[jump] = np.maximum(la, lb) + 1
                 new_row[jump] = self.base[ch[jump]] + self.seen[run] + np.where(take, self.size[a] - 1, 0)
-            none = ~inside & ~(up | down)
-            fresh[live] = none
-            row[live], pos[live] = new_row, np.where(none, -1, new_pos)
-            out[live, col] = pos[live]
+            row[live], size[live] = new_row, new_size
+            out[live, col] = new_size
         return out
 
     def has(self, strings: list[bytes], length: int) -> list[np.ndarray]:
         """For each place of each string with room for it: does its string of `length` letters occur in the text?"""
-        width = max(map(len, strings))
+        lens = np.array([len(s) for s in strings])
+        width = int(lens.max())
         patterns = np.full((len(strings), width), -1, np.int16)
-        for k, s in enumerate(strings):
-            patterns[k, width - len(s) :] = np.frombuffer(s, np.uint8).astype(np.int16) + 1
-        pos = self.positions(patterns)
-        out = []
-        for k, s in enumerate(strings):
-            lead = width - len(s)
-            p = pos[k, lead : width - length + 1]
-            hit = np.flatnonzero((p >= 0) & (p + length <= self.n))
-            mask = np.zeros(len(p), bool)
-            if len(hit):
-                eq = self.text[p[hit][:, None] + np.arange(length)] == patterns[k][(lead + hit)[:, None] + np.arange(length)]
-                mask[hit] = eq.all(axis=1)
-            out.append(mask)
-        return out
+        patterns[np.arange(width) >= (width - lens)[:, None]] = np.frombuffer(b"".join(strings), np.uint8).astype(np.int16) + 1
+        enough = self.statistics(patterns) >= length
+        return [row[width - n : width - length + 1] for row, n in zip(enough, lens.tolist(), strict=True)]

@@ -137,6 +137,18 @@ def test_chunks_stream():
     assert all((a == b).all() for a, b in zip(one, many, strict=True)) and sum(x.sum() for x in one)
 
 
+def test_groups_stream():
+    """Members of a group share a middle part; what follows or leads differs, here and there alike."""
+    rng = random.Random(17)
+    make = lambda n: bytes(rng.randrange(97, 123) for _ in range(n))
+    groups = []
+    for _ in range(12):
+        core, left, right = make(60), [make(40) for _ in range(3)], [make(40) for _ in range(3)]
+        groups.append(list(dict.fromkeys(rng.choice(left) + core + rng.choice(right) for _ in range(6))))
+    for got, g in zip(repeats.grouped_repeats(groups), groups, strict=True):
+        assert all((a == b).all() for a, b in zip(got, repeats.repeats(g), strict=True))
+
+
 def test_anchors():
     rng = np.random.default_rng(6)
     for n in (99, 100, 101, 400, 5000):
@@ -145,7 +157,11 @@ def test_anchors():
         assert all((p >= first) & (p + 32 <= first + 100) & (p >= last) & (p < last + 69))
 
 
-def test_removal(spark):
+@pytest.mark.parametrize("least", [repeats.HOT_LEAST, 1])
+def test_removal(spark, monkeypatch, least):
+    """With and without frequent anchors."""
+    monkeypatch.setattr(repeats, "HOT_LEAST", least)
+    monkeypatch.setattr(repeats, "SAMPLE", 2)
     rng = random.Random(7)
     para = lambda n: " ".join(rng.choice(["lorem", "ipsum", "é", "dolor"]) + str(rng.randrange(50)) for _ in range(n))
     shared = [para(40) for _ in range(5)]

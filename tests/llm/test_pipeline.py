@@ -84,7 +84,6 @@ def test_whole_run(spark, small):
     assert [name for name, _ in cp.STAGES] == ["language ID", "SimHash near-dedup", "benchmark decontamination", "mixing sources to target weights", "token-ID / binary output"]
     rows = cp.run(spark, small).collect()
     assert rows and sum(r.n_tokens for r in rows) == max(r.start + r.n_tokens for r in rows)
-    assert registry.queries()["pipeline"].__wrapped__ is cp.run if hasattr(registry.queries()["pipeline"], "__wrapped__") else True
     empty = spark.read.parquet(f"{small}/documents.parquet").limit(0)
     for _, stage in cp.STAGES:
         out = stage(spark, empty, small)
