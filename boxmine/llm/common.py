@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
-import tempfile
+import json
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from boxmine.storage import shared_dir, written
+
+__all__ = ["WORD", "ascii_lower", "extended", "free_prefix", "fresh_path", "map_rows", "quoted", "read", "shared_dir", "small_frame", "trimmed", "written"]
+
 #: What counts as a word, as a Java and RE2 pattern: a run of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -16,30 +20,12 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a local one of our own where none is set."""
-    sc = spark.sparkContext
-    if (at := sc.getCheckpointDir()) is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="boxmine-"))
-        at = sc.getCheckpointDir()
-    return at
-
-
 def fresh_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """df as a table in the shared folder: its lineage ends here and lost executors cost nothing that is done."""
-    path = fresh_path(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def small_frame(spark: SparkSession, rows: list[dict], schema: str) -> DataFrame:
     """A frame of few driver-side rows as a JVM literal, so that no Python runs on the executors."""
-    import json
-
     literal = F.from_json(F.lit(json.dumps(rows)), f"array<struct<{schema}>>")
     return spark.range(1).select(F.inline(literal))
 
