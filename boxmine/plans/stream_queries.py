@@ -42,7 +42,9 @@ add("stream_session", windows.sessions, f"""WITH g AS (SELECT *, CASE WHEN ts -
 s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g)
 SELECT user_id, strftime(min(ts), {_F}) AS start, strftime(max(ts) + INTERVAL 6 HOUR, {_F}) AS "end", count(*) AS n FROM s GROUP BY user_id, k HAVING max(ts) + INTERVAL 6 HOUR <= {_PASSED}""")
 add("stream_dedupe", windows.deduplicated, f"SELECT DISTINCT user_id, event_type, strftime(date_trunc('hour', ts), {_F}) AS hour FROM events")
-add("stream_state_signature", windows.user_signatures, "SELECT user_id, bit_or(1::BIGINT << (list_position(['click', 'login', 'purchase', 'search', 'view'], event_type) - 1)) AS mask FROM events GROUP BY user_id")
+add("stream_memory", windows.type_counts, "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+add("stream_late", windows.late, _windows(2, 2).replace("FROM events, range", "FROM (SELECT * FROM events WHERE ts >= TIMESTAMP '2024-01-16') events, range"))
+add("stream_state_signature", windows.user_signatures, "SELECT user_id, bit_or(1::BIGINT << (list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type) - 1)) AS mask FROM events GROUP BY user_id")
 add("stream_mine_window", windows.mined_windows)
 
 _MASKS = oracle.signatures(oracle.FACTS["w2"], "row_mean")

@@ -6,6 +6,7 @@ trigger differs. A window is out once the watermark passes its end, so the last
 
 from __future__ import annotations
 
+import time
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -18,7 +19,7 @@ from boxmine.operators.splitting import split_boxes
 from boxmine.storage import shared_dir
 
 DELAY = "1 day"
-TYPES = ["click", "login", "purchase", "search", "view"]
+TYPES = ["click", "error", "purchase", "signup", "view"]
 
 
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -81,6 +82,27 @@ def deduplicated(spark, d):
     return drain(rows.select("user_id", "event_type", stamp("ts").alias("hour")), "deduplicated", "user_id bigint, event_type string, hour string")
 
 
+def type_counts(spark, d):
+    """Running counts of each type, kept whole in a memory table: a handful of rows."""
+    name = f"boxmine_{uuid.uuid4().hex}"
+    q = events(spark, d).groupBy("event_type").agg(F.count("*").alias("n")).writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(name)
+
+
+def late(spark, d, since: str = "2024-01-16", last: str = "2024-01-30"):
+    """Tumbling counts where the oldest events come last: what comes behind the watermark is dropped. A batch is held against the watermark that the batch before it
+    started with, so a batch of the newest events lies between."""
+    path = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    rows = spark.read.parquet(f"{d}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    for i, part in enumerate((f"ts >= '{since}' and ts < '{last}'", f"ts >= '{last}'", f"ts < '{since}'")):
+        if i:
+            time.sleep(1.1)  # files are taken in the order of their times, which may be whole seconds
+        rows.where(part).coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    return drain(counted(stream, F.window("ts", "2 days")), "late-counts", _COUNTED)
+
+
 def user_signatures(spark, d):
     """Which types of events each user has had, as bits, kept as state from batch to batch."""
 
