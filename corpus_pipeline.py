@@ -1,4 +1,4 @@
-"""A corpus from raw documents to token files, by five of the corpus operators.
+"""A corpus from raw documents to token files, by the jobs of five corpus operators.
 
 Each stage takes (spark, docs, sf_dir) and all that its predecessor kept; all but the last return the columns of
 documents. Stages take null texts, keys, languages and sources, empty tables and further columns; rows that repeat a doc_id
@@ -15,7 +15,7 @@ from boxmine.llm.decontaminate import drop_contaminated
 from boxmine.llm.language import predict, reference_samples, train
 from boxmine.llm.mixing import cycle, mix, word_count
 from boxmine.llm.queries import tokenizer_path
-from boxmine.llm.simhash import near_duplicates
+from boxmine.llm.similar import same_words, similar_groups
 from boxmine.llm.token_files import digest, write_ids
 from boxmine.shipping import ship
 
@@ -31,11 +31,14 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates the document with the smallest doc_id stays."""
+    """Of each group of documents that share 0.8 of their five-word shingles, in steps, the one with the smallest doc_id stays."""
     ship(spark)
-    groups = written(near_duplicates(docs, "doc_id", "text"), "groups")
     x = free_prefix(docs, "_stay")
-    stay = groups.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy(F.col("doc_id").alias(x)).agg(F.count("*").alias(f"{x}_rows"))
+    texts = docs.select(F.col("doc_id").alias("id"), same_words("text").alias("node"), "text")
+    named = texts.select("id", "node").join(similar_groups(texts.select("node", "text")), "node", "left")
+    groups = written(named.select("id", F.coalesce("root", "node").alias("root")), "groups")
+    first = groups.groupBy("root").agg(F.min("id").alias("component_id"))
+    stay = groups.join(first, "root").where(F.col("id").eqNullSafe(F.col("component_id"))).groupBy(F.col("id").alias(x)).agg(F.count("*").alias(f"{x}_rows"))
     kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col(x)))
     if stay.where(F.col(f"{x}_rows") > 1).isEmpty():
         return kept.select(*quoted(docs.columns))

@@ -51,6 +51,32 @@ def test_near_duplicate_stage(spark, small):
     assert sorted(got) == sorted(want)
 
 
+def test_near_duplicate_stage_against_brute_force(spark, small):
+    """Copies with some words replaced, from nearly equal to far apart, in chains and in a large group; 0.8 of five-word shingles decides."""
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randint(3, 7)))
+    line, rows = " ".join(word() for _ in range(30)), []
+    for _ in range(40):
+        words = [word() for _ in range(rng.randint(5, 150))]
+        for _ in range(rng.choice([1, 2, 3, 25])):
+            words = list(words)
+            for _ in range(rng.randint(0, 5)):
+                words[rng.randrange(len(words))] = word()
+            rows.append((len(rows), " ".join(words) + rng.choice(["", "", f"\n{line}"]), "en", "a"))
+    rng.shuffle(rows)
+    rows = [(i, t, lang, source) for i, (_, t, lang, source) in enumerate(rows)]
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (t.split() for _, t, *_ in rows)]
+    pairs = [(i, j) for j in range(len(sets)) for i in range(j) if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j])]
+    root = list(range(len(rows)))
+    for _ in rows:
+        for i, j in pairs:
+            root[i] = root[j] = min(root[i], root[j])
+    want = [i for i, r in enumerate(root) if i == r]
+    assert 50 < len(want) < len(rows) - 50
+    assert sum((simhash.fingerprint(rows[i][1]) ^ simhash.fingerprint(rows[j][1])).bit_count() > 3 for i, j in pairs) > 20
+    assert sorted(r.doc_id for r in cp.drop_near_duplicates(spark, frame(spark, rows), small).collect()) == want
+
+
 def test_decontamination_stage(spark, small):
     item = spark.read.parquet(f"{small}/benchmark.parquet").orderBy("item_id").first().text
     rows = [*made(), (900, f"before {item} after", "en", "a")]
