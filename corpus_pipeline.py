@@ -2,12 +2,12 @@
 
 Each stage takes (spark, docs, sf_dir) and all that its predecessor kept; all but the last return the columns of
 documents. Stages take null texts, keys, languages and sources, empty tables and further columns; rows that repeat a doc_id
-count as one document when near-duplicates go (the row whose text has the smallest hash stays), else each for itself.
+count each for itself.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from boxmine.llm.common import fresh_path, free_prefix, quoted, read, written
@@ -31,19 +31,21 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of documents that share 0.8 of their five-word shingles, in steps, the one with the smallest doc_id stays."""
+    """Of each group of documents that share 0.8 of their five-word shingles, in steps, one row stays: of the smallest doc_id, nulls last."""
     ship(spark)
     x = free_prefix(docs, "_stay")
-    texts = docs.select(F.col("doc_id").alias("id"), same_words("text").alias("node"), "text")
-    named = texts.select("id", "node").join(similar_groups(texts.select("node", "text")), "node", "left")
-    groups = written(named.select("id", F.coalesce("root", "node").alias("root")), "groups")
-    first = groups.groupBy("root").agg(F.min("id").alias("component_id"))
-    stay = groups.join(first, "root").where(F.col("id").eqNullSafe(F.col("component_id"))).groupBy(F.col("id").alias(x)).agg(F.count("*").alias(f"{x}_rows"))
-    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col(x)))
+    texts = docs.select(F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"), same_words("text").alias("node"), "text")
+    named = texts.drop("text").join(similar_groups(texts.select("node", "text")), "node", "left")
+    groups = written(named.select("id", "hash", F.coalesce("root", "node").alias("root")), "groups")
+    first = groups.groupBy("root", "id", "hash").agg(F.count("*").alias("rows")).groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "hash", "rows")).alias("s"))
+    stay = written(first.select(F.col("s.id").alias(x), F.col("s.hash").alias(f"{x}_hash"), F.col("s.rows").alias(f"{x}_rows")), "stay")
+    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col(x)) & (F.xxhash64("text") == F.col(f"{x}_hash")))
     if stay.where(F.col(f"{x}_rows") > 1).isEmpty():
         return kept.select(*quoted(docs.columns))
-    first = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"), "text")
-    return kept.withColumn(f"{x}_nth", F.row_number().over(first)).where(F.col(f"{x}_nth") == 1).select(*quoted(docs.columns))
+    # rows of equal doc_id and text: the one whose other columns have the smallest hash
+    own = [c for c, kind in zip(quoted(docs.columns), docs.dtypes, strict=True) if "map<" not in kind[1]]
+    one = kept.where(F.col(f"{x}_rows") > 1).groupBy(x, f"{x}_hash").agg(F.min_by(F.struct(*quoted(docs.columns)), F.xxhash64(*own)).alias(f"{x}_row"))
+    return kept.where(F.col(f"{x}_rows") == 1).select(*quoted(docs.columns)).union(one.select(f"{x}_row.*"))
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -77,6 +77,15 @@ def test_near_duplicate_stage_against_brute_force(spark, small):
     assert sorted(r.doc_id for r in cp.drop_near_duplicates(spark, frame(spark, rows), small).collect()) == want
 
 
+def test_near_duplicate_stage_goes_by_rows(spark, small):
+    """Rows of one doc_id, or of none, are judged by their own texts."""
+    rng = random.Random(4)
+    a, b, c, d, e, f, g = [" ".join("".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(60)) for _ in range(7)]
+    rows = [(1, a, "en", "a"), (1, b, "en", "a"), (None, c, "en", "a"), (None, d, "en", "a"), (None, d, "en", "a"), (5, e, "en", "a"), (7, f"{e} more", "en", "a"), (7, f, "en", "a"), (None, f"{f} more", "en", "a"), (8, g, "en", "b"), (8, g, "en", "a"), (9, g, "en", "a")]
+    got = [(r.doc_id, r.text) for r in cp.drop_near_duplicates(spark, frame(spark, rows), small).collect()]
+    assert Counter(got) == Counter([(1, a), (1, b), (None, c), (None, d), (5, e), (7, f), (8, g)])
+
+
 def test_decontamination_stage(spark, small):
     item = spark.read.parquet(f"{small}/benchmark.parquet").orderBy("item_id").first().text
     rows = [*made(), (900, f"before {item} after", "en", "a")]
