@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from boxmine.context import BoxContext
+from boxmine.context import BoxContext, ContextSpec
 from boxmine.functions import bits, support
 from boxmine.operators import baselines, slices, splitting
 from boxmine.plans import measures, oracle, planner
@@ -149,6 +149,7 @@ add("fcb_w4y", on("w4y", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m //
 add("fcb_w4", on("w4", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m // 5)), parallel=8)))
 add("fcb_w5", on("w5", lambda c: slices.slice_boxes(c, (2, 2, max(1, c.m // 5)), base="r")))
 add("fcb_w11", on("w11", lambda c: splitting.split_boxes(c, (4, 6, max(4, c.m // 12)), parallel=8)))
+add("fcb_w10_all", lambda s, d: splitting.split_boxes(BoxContext.from_facts(tables.days_events_users(s, d, 366), ContextSpec("h", "r", "c", "v", binarizer="presence")), (2, 2, 6), parallel=8))
 add("fcb_w13", on("w13", lambda c: splitting.split_boxes(c, (2, 2, max(2, c.m // 25)), parallel=8)))
 add("fcb_w16", on("w16", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m * 3 // 50)))))
 add("fcb_w17", on("w17", lambda c: _sets(c, slices.mine_by_slices(c, (2, 4, 20), base="h"))))
