@@ -185,7 +185,7 @@ add("topk_per_group", lambda s, d: _w2(s, d).withColumn("k", F.expr("row_number(
 
 
 def _overlap(s: SparkSession, d: str) -> DataFrame:
-    """Boxes of the largest volumes that share cells, with how many. A fixed number of boxes, so pairs stay few."""
+    """A top-k report: of the 20 boxes of the largest volumes those that share cells, with how many. result_overlap_all has all boxes."""
     top = _w2(s, d).orderBy(F.desc(F.col("n_h") * F.col("n_r") * F.col("n_c")), "h_set", "r_set", "c_set").limit(20)
     top = written(top.withColumn("id", F.expr("row_number() over (order by n_h * n_r * n_c desc, h_set, r_set, c_set)").cast("long")), "top")
     b = top.select(*[F.col(x).alias(f"{x}2") for x in ("id", "h_set", "r_set", "c_set")])
@@ -196,6 +196,19 @@ def _overlap(s: SparkSession, d: str) -> DataFrame:
 add("result_overlap", _overlap, boxes("w2", T, "SELECT a.id, b.id AS id2, cast(len(list_intersect(string_split(a.h_set, ','), string_split(b.h_set, ','))) * len(list_intersect(string_split(a.r_set, ','), string_split(b.r_set, ','))) * len(list_intersect(string_split(a.c_set, ','), string_split(b.c_set, ','))) AS BIGINT) AS shared_cells FROM top a JOIN top b ON a.id < b.id WHERE shared_cells > 0").replace("\nSELECT a.id", ",\ntop AS (SELECT *, row_number() OVER (ORDER BY n_h * n_r * n_c DESC, h_set, r_set, c_set) AS id FROM decoded ORDER BY id LIMIT 20)\nSELECT a.id"))
 
 
+def _overlap_all(s: SparkSession, d: str) -> DataFrame:
+    """All pairs of boxes that share cells, with how many. Boxes meet by a height and a row that both have, the first of those they share."""
+    numbered = _w2(s, d).withColumn("id", F.expr("row_number() over (order by n_h * n_r * n_c desc, h_set, r_set, c_set)").cast("long"))
+    a = written(numbered.select("id", *[F.split(f"{x}_set", ",").alias(x) for x in "hrc"]), "boxes").withColumn("h1", F.explode("h")).withColumn("r1", F.explode("r"))
+    b = a.select(F.col("id").alias("id2"), *[F.col(x).alias(f"{x}2") for x in "hrc"], "h1", "r1")
+    met = {x: F.array_intersect(x, f"{x}2") for x in "hrc"}
+    once = a.join(b, ["h1", "r1"]).where((F.col("id") < F.col("id2")) & (F.array_min(met["h"]) == F.col("h1")) & (F.array_min(met["r"]) == F.col("r1")))
+    return once.select("id", "id2", (F.size(met["h"]) * F.size(met["r"]) * F.size(met["c"])).cast("long").alias("shared_cells")).where("shared_cells > 0")
+
+
+add("result_overlap_all", _overlap_all)
+
+
 def _rules(c: BoxContext) -> DataFrame:
     """For each box and column outside it: how much of the box's heights x rows the column has, at half or more."""
     raw = written(splitting.mine_by_splitting(c, (3, 3, 3)), "boxes")

@@ -25,3 +25,11 @@ def test_w10_takes_every_day(spark, small):
                 closed.add((",".join(hs), ",".join(rows), ",".join(sorted(cs))))
         want |= closed
     assert len(got) == len(set(got)) and set(got) == want
+
+
+def test_all_overlaps(spark, small):
+    boxes = sorted(mining_queries._w2(spark, small).collect(), key=lambda r: (-r.n_h * r.n_r * r.n_c, r.h_set, r.r_set, r.c_set))
+    sets = [[set(x.split(",")) for x in r[:3]] for r in boxes]
+    want = {(i + 1, j + 1, n) for j in range(len(sets)) for i in range(j) if (n := len(sets[i][0] & sets[j][0]) * len(sets[i][1] & sets[j][1]) * len(sets[i][2] & sets[j][2]))}
+    got = [tuple(r) for r in mining_queries.QUERIES["result_overlap_all"](spark, small).collect()]
+    assert len(got) == len(want) and set(got) == want and max(i for i, *_ in got) > 20
