@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from boxmine.plans.oracle import STAR
 from boxmine.sources import formats
 from boxmine.sources.tables import read, star
+from boxmine.storage import written
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -290,6 +291,16 @@ def sort_total(spark, d):
     return read(spark, d, "orders").orderBy("o_orderdate", "o_orderkey").limit(50).select("o_orderkey", F.date_format("o_orderdate", "yyyy-MM-dd").alias("day"))
 
 
+@query("SELECT o_orderkey, strftime(o_orderdate, '%Y-%m-%d') AS day, row_number() OVER (ORDER BY o_orderdate, o_orderkey) AS position FROM orders")
+def sort_total_all(spark, d):
+    """All orders in order, with their positions: places within sorted partitions, after the sizes of those before."""
+    rows = read(spark, d, "orders").orderBy("o_orderdate", "o_orderkey").withColumn("at", F.monotonically_increasing_id())
+    rows = written(rows.select("o_orderkey", F.date_format("o_orderdate", "yyyy-MM-dd").alias("day"), F.shiftright("at", 33).alias("part"), F.col("at").bitwiseAND(F.lit((1 << 33) - 1)).alias("nth")), "sorted")
+    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    starts = rows.groupBy("part").agg(F.count("*").alias("n")).select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))
+    return rows.join(starts, "part").select("o_orderkey", "day", (F.col("start") + F.col("nth") + 1).alias("position")).orderBy("position")
+
+
 @query("SELECT c_custkey FROM customer ORDER BY c_custkey LIMIT 20 OFFSET 40")
 def limit_offset(spark, d):
     return read(spark, d, "customer").select("c_custkey").orderBy("c_custkey").offset(40).limit(20)

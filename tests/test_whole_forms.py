@@ -1,6 +1,6 @@
 """Queries over whole tables or answers, beside those whose SQL twins take a part."""
 
-from boxmine.plans import mining_queries
+from boxmine.plans import mining_queries, relational_queries
 
 
 def test_w10_takes_every_day(spark, small):
@@ -33,3 +33,13 @@ def test_all_overlaps(spark, small):
     want = {(i + 1, j + 1, n) for j in range(len(sets)) for i in range(j) if (n := len(sets[i][0] & sets[j][0]) * len(sets[i][1] & sets[j][1]) * len(sets[i][2] & sets[j][2]))}
     got = [tuple(r) for r in mining_queries.QUERIES["result_overlap_all"](spark, small).collect()]
     assert len(got) == len(want) and set(got) == want and max(i for i, *_ in got) > 20
+
+
+def test_total_order_is_whole(spark, small):
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # several sorted partitions
+    try:
+        got = [tuple(r) for r in relational_queries.QUERIES["sort_total_all"](spark, small).select("position", "o_orderkey").collect()]
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    orders = sorted((r.o_orderdate, r.o_orderkey) for r in spark.read.parquet(f"{small}/orders.parquet").select("o_orderdate", "o_orderkey").collect())
+    assert got == [(i + 1, k) for i, (_, k) in enumerate(orders)] and len(got) > 50
