@@ -379,28 +379,53 @@ def test_components(spark):
 
 
 # --- languages
-def test_cross_parsing():
+def needed(text, known):
+    """Phrases of a greedy parse of bytes; one that doesn't occur is a phrase of its own."""
+    i, n = 0, 0
+    while i < len(text):
+        k = 1
+        while i + k <= len(text) and text[i : i + k] in known:
+            k += 1
+        i, n = i + max(1, k - 1), n + 1
+    return n
+
+
+@pytest.mark.parametrize("lane, few", [(3, 64), (3, 0), (7, 5), (256, 64), (256, 0)])
+def test_cross_parsing(monkeypatch, lane, few):
+    """Phrases go on from lane to lane, in texts that repeat themselves too."""
+    monkeypatch.setattr(language, "LANE", lane)
+    monkeypatch.setattr(language, "FEW", few)
     rng = random.Random(14)
-    ref = "".join(rng.choice("abc ") for _ in range(300))
-    model = language.train([("x", ref), ("y", "".join(rng.choice("abd") for _ in range(300)))])
-    codes = model.codes()
-    for _ in range(40):
-        text = language.normal("".join(rng.choice("abcd é") for _ in range(rng.randint(1, 600))), codes)
-        if not len(text):
-            continue
-        for table, source in zip(model.tables, (ref,), strict=False):
-            known = language.normal(source, codes).tolist()
-            want = 0
-            for lo in range(0, len(text), language.LANE):
-                lane, i = text[lo : lo + language.LANE].tolist(), 0
-                while i < len(lane):
-                    k = 0
-                    while i + k < len(lane) and any(known[j : j + k + 1] == lane[i : i + k + 1] for j in range(len(known) - k)):
-                        k += 1
-                    i, want = i + max(1, k), want + 1
-            lanes = np.full((-(-len(text) // language.LANE), language.LANE), model.pad, np.uint8)
-            lanes.reshape(-1)[: len(text)] = text
-            assert int(language.phrases(np.ascontiguousarray(lanes.T), table).sum()) == want
+    refs = {"x": "".join(rng.choice("abc ") for _ in range(300)), "y": "".join(rng.choice("abdé") for _ in range(300))}
+    model = language.train(list(refs.items()))
+    texts = [language.normal("".join(rng.choice("Abcd éж7") for _ in range(rng.randint(1, 700)))) for _ in range(40)]
+    texts = [t for t in [*texts, language.normal("abc" * 300), language.normal("ab" * 400 + "c")] if len(t)]
+    best, score = language.parse(texts, model)
+    for t, k, s in zip(texts, best, score, strict=True):
+        cost = [needed(t.tobytes(), language.normal(refs[name]).tobytes()) * np.log2(size) for name, size in zip(model.names, model.sizes, strict=True)]
+        assert k == int(np.argmin(cost)) and abs(s - (1 - min(cost) / max(cost))) < 1e-9
+
+
+def test_large_scripts():
+    """Languages of thousands of letters each, beside a small one."""
+    rng = random.Random(21)
+    sets = {"ja": [chr(0x4E00 + 2 * i) for i in range(3000)], "zh": [chr(0x4E01 + 2 * i) for i in range(3000)], "en": list("abcdefgh")}
+    make = lambda lang, n: " ".join("".join(rng.choices(sets[lang], [1 / (k + 1) for k in range(len(sets[lang]))], k=4)) for _ in range(n))
+    model = language.train([(lang, make(lang, 300)) for lang in sets for _ in range(4)])
+    texts = [(lang, make(lang, 60)) for lang in sets for _ in range(10)]
+    best, score = language.parse([language.normal(t) for _, t in texts], model)
+    assert [model.names[k] for k in best] == [lang for lang, _ in texts] and score.min() > 0.1
+
+
+def test_references_are_whole_texts(spark):
+    """Texts too long for the sample are passed over, unless a language has no others."""
+    rows = [(1, "b" * 9000, "a", "x"), (2, "short one", "a", "x"), (3, "c" * 9000, "a", "y"), (4, None, "a", "z"), (5, "12", "a", "z"), (6, "other", "a", None)]
+    got = language.reference_samples(docs(spark, rows), "lang", "text", "doc_id")
+    assert got == [("x", "short one"), ("y", "c" * language.REFERENCE_EACH), ("z", "12")]
+    model = language.train(got)
+    assert model.names == ["x", "y"]
+    best, score = language.parse([language.normal("zzz")], language.train([("q", "abcd"), ("p", "efgh")]))
+    assert best[0] == 0 and score[0] == 0
 
 
 def test_language_on_held_out(spark, small):
