@@ -9,6 +9,7 @@ so that work on a key grows in proportion to its size.
 
 from __future__ import annotations
 
+from collections.abc import Iterable
 from itertools import combinations
 
 import numpy as np
@@ -35,10 +36,15 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     starts = np.concatenate([[0], ends[:-1] + 1])
     n = max(1, len(words) - shingle + 1)
     s, e = starts[:n].tolist(), ends[min(shingle, len(words)) - 1 :].tolist()
-    total = np.zeros(64, np.int64)
-    for i in range(0, n, 100_000):
-        h = np.array([xxh64_intdigest(whole[a:b], SEED) for a, b in zip(s[i : i + 100_000], e[i : i + 100_000], strict=False)], "<u8")
-        total += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return majority((np.array([xxh64_intdigest(whole[a:b], SEED) for a, b in zip(s[i : i + 100_000], e[i : i + 100_000], strict=False)], "<u8") for i in range(0, n, 100_000)))
+
+
+def majority(parts: Iterable[np.ndarray]) -> int:
+    """The bits that are set in over half of all hashes of all parts; 0 for none."""
+    total, n = np.zeros(64, np.int64), 0
+    for h in parts:
+        total += np.unpackbits(np.ascontiguousarray(h, "<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        n += len(h)
     return int(np.packbits(2 * total > n, bitorder="little").view("<u8")[0])
 
 

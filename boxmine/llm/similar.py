@@ -1,6 +1,7 @@
-"""Texts whose sets of word shingles are alike: exact Jaccard similarity, without comparing all with all.
+"""Texts whose sets of word shingles are alike: SimHash candidates first, then exact Jaccard similarity without comparing all with all.
 
-Fingerprints of 64 bits can't promise a similarity: texts at 0.8 differ in some ten bits, and in more by chance. So candidates
+Fingerprints of 64 bits can't promise a similarity: texts at 0.8 differ in some ten bits, and in more by chance. So the links that
+deletion variants find are verified, and further candidates
 come from the shingles themselves. Each text sorts its shingles in an order that all texts share, rare ones first; texts that
 are alike enough share one of the first fifth. Texts under such a shingle are first compared with one of them, which ties
 copies to each other in as many steps as there are copies; then only what is not tied yet is compared in pairs. Sizes and
@@ -14,30 +15,32 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from boxmine.llm.common import ascii_lower, trimmed, written
+from boxmine.llm.common import trimmed, written
 from boxmine.llm.graph import components
+from boxmine.llm.shingles import sequence_hash, shingle_hashes, shingle_set, texts_of_words
+from boxmine.llm.simhash import links, majority
 
-SEED, SHINGLE = 42, 5
+SHINGLE = 5
 #: Texts are alike if they share ALIKE[0] of ALIKE[1] of their shingles together.
 ALIKE = (4, 5)
 #: For the order only: rows sampled, and how many of the most frequent shingles among them come last.
-SAMPLE, FREQUENT = 20_000, 200_000
+SAMPLE, FREQUENT = 4_000, 200_000
 CHUNK = 256
 
 
-def same_words(text: str) -> Column:
-    """Equal for texts of the same words, without regard to ASCII case and white space; null has no words."""
-    return F.xxhash64(F.trim(F.regexp_replace(F.coalesce(ascii_lower(F.col(text)), F.lit("")), r"[\x20\x09-\x0D]+", " ")))
+def prepared(df: DataFrame) -> DataFrame:
+    """df (id, hash, text) with `node` (equal for the same words, without regard to ASCII case and white space; null has no words) and `fingerprint` of the shingles; written."""
 
+    def run(batches):
+        for b in batches:
+            for i in range(0, b.num_rows, CHUNK):
+                part = b.slice(i, CHUNK)
+                found = [(sequence_hash(words), majority([shingle_hashes(words, SHINGLE)])) for _, words in texts_of_words(part.column(2))]
+                more = [pa.array(np.array(x, np.uint64).view(np.int64)) for x in zip(*found, strict=True)]
+                yield pa.RecordBatch.from_arrays([*part.columns, *more], names=["id", "hash", "text", "node", "fingerprint"])
 
-def shingles(text: str | None) -> np.ndarray:
-    """The set as ascending hashes; fewer words than a shingle count as one, no words as none."""
-    from xxhash import xxh64_intdigest
-
-    words = (text or "").encode("utf-8").lower().split()
-    if not words:
-        return np.zeros(0, np.uint64)
-    return np.unique(np.array([xxh64_intdigest(b" ".join(words[i : i + SHINGLE]), SEED) for i in range(max(1, len(words) - SHINGLE + 1))], np.uint64))
+    kind = df.schema["id"].dataType.simpleString()
+    return written(df.select("id", "hash", "text").mapInArrow(trimmed(run), f"id {kind}, hash bigint, text string, node bigint, fingerprint bigint"), "prepared")
 
 
 def with_sets(df: DataFrame) -> DataFrame:
@@ -47,7 +50,7 @@ def with_sets(df: DataFrame) -> DataFrame:
         for b in batches:
             for i in range(0, b.num_rows, CHUNK):
                 part = b.slice(i, CHUNK)
-                sets = [shingles(t.as_py()).view(np.int64) for t in part.column(1)]
+                sets = [shingle_set(words, SHINGLE).view(np.int64) for _, words in texts_of_words(part.column(1))]
                 ends = np.cumsum([0, *map(len, sets)], dtype=np.int32)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(sets)))], names=["node", "set"])
 
@@ -74,8 +77,9 @@ def first_shingles(df: DataFrame) -> DataFrame:
         for b in batches:
             for i in range(0, b.num_rows, CHUNK):
                 keys, nodes, places, sizes = [np.zeros(0, np.uint64)], [], [], []
-                for node, text in zip(b.column(0).slice(i, CHUNK).to_pylist(), b.column(1).slice(i, CHUNK), strict=True):
-                    s = shingles(text.as_py())
+                ids = b.column(0).slice(i, CHUNK).to_pylist()
+                for row, words in texts_of_words(b.column(1).slice(i, CHUNK)):
+                    node, s = ids[row], shingle_set(words, SHINGLE)
                     if len(known):
                         at = np.minimum(np.searchsorted(known, s), len(known) - 1)
                         s = s[np.argsort(np.where(known[at] == s, count[at], 0), kind="stable")]
@@ -88,33 +92,33 @@ def first_shingles(df: DataFrame) -> DataFrame:
 
 
 def shared_keys(entries: DataFrame) -> DataFrame:
-    """Entries whose key several nodes have, each node once, with the key's smallest node (lead, lead_place, lead_size)."""
+    """Entries whose key several nodes have, each node once, with the key's smallest node (lead, lead_place, lead_size). Keys stream by: of one only its lead is held."""
     n = max(1, int(entries.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     dealt = entries.repartition(n, "key").sortWithinPartitions("key", "node")
     names = ["key", "node", "place", "size"]
 
-    def solve(key, node, place, size):
-        on = np.concatenate([[True], (key[1:] != key[:-1]) | (node[1:] != node[:-1])])
-        key, node, place, size = (x[on] for x in (key, node, place, size))
-        starts = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        many = np.diff(np.append(starts, len(key)))
-        lead, on = np.repeat(starts, many), np.repeat(many, many) > 1
-        cols = [x[on] for x in (key, node, place, size)] + [x[lead][on] for x in (node, place, size)]
-        return pa.RecordBatch.from_arrays([pa.array(x) for x in cols], names=[*names, "lead", "lead_place", "lead_size"])
-
     def run(batches):
-        rest = None
+        lead, told, last = None, False, None  # of the last key: its first row, whether that has been passed on, its last node
         for b in batches:
             if not b.num_rows:
                 continue
             cols = [c.to_numpy() for c in b.columns]
-            cols = cols if rest is None else [np.concatenate(x) for x in zip(rest, cols, strict=True)]
-            cut = int(np.searchsorted(cols[0], cols[0][-1]))
-            rest = [x[cut:] for x in cols]
-            if cut:
-                yield solve(*[x[:cut] for x in cols])
-        if rest is not None:
-            yield solve(*rest)
+            on = np.concatenate([[last != (cols[0][0], cols[1][0])], (cols[0][1:] != cols[0][:-1]) | (cols[1][1:] != cols[1][:-1])])
+            last = (cols[0][-1], cols[1][-1])
+            cols = [x[on] for x in cols]
+            held = lead is not None
+            if held:
+                cols = [np.concatenate([x, y]) for x, y in zip(lead, cols, strict=True)]
+            key = cols[0]
+            starts = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+            many = np.diff(np.append(starts, len(key)))
+            at, on = np.repeat(starts, many), np.repeat(many, many) > 1
+            before = told
+            told = bool(many[-1] > 1) or (before and len(starts) == 1)
+            lead = [x[starts[-1] : starts[-1] + 1] for x in cols]
+            if held and before:
+                on[0] = False
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in [c[on] for c in cols] + [c[at][on] for c in cols[1:]]], names=[*names, "lead", "lead_place", "lead_size"])
 
     return dealt.mapInArrow(trimmed(run), "key bigint, node bigint, place int, size int, lead bigint, lead_place int, lead_size int")
 
@@ -135,14 +139,24 @@ def alike(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return both.where((of + among) * shared >= of * (F.size("set_a") + F.size("set_b"))).select("a", "b")
 
 
+def simhash_pairs(texts: DataFrame) -> DataFrame:
+    """(a, b): nodes that a fingerprint, or a link of its deletion variants, has in common. Each fingerprint stands in by its smallest node."""
+    nodes = written(texts.groupBy("fingerprint", "node").agg(F.lit(1).alias("one")).select("fingerprint", "node"), "fingerprints")
+    firsts = nodes.groupBy("fingerprint").agg(F.min("node").alias("first"))
+    same = nodes.join(firsts, "fingerprint").where("node != first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    near = links(firsts.select("fingerprint"), "fingerprint").distinct().toDF("x", "y")
+    near = near.join(firsts.toDF("x", "a"), "x").join(firsts.toDF("y", "b"), "y").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    return same.union(near)
+
+
 def similar_groups(texts: DataFrame) -> DataFrame:
     """(node, root) for nodes that are alike to another, directly or in steps; root is the smallest node of the group.
 
-    texts: (node, text) with equal nodes for equal words; rows may repeat. Texts without words are like each other only.
+    texts: what prepared gives; rows may repeat. Texts without words are like each other only.
     """
     index = written(shared_keys(first_shingles(texts)), "index")
-    star = index.where("node != lead").where(may_be_alike("lead_place", "lead_size", "place", "size"))
-    tied = written(alike(written(star.select(F.col("lead").alias("a"), F.col("node").alias("b")).distinct(), "pairs"), texts), "tied")
+    star = index.where("node != lead").where(may_be_alike("lead_place", "lead_size", "place", "size")).select(F.col("lead").alias("a"), F.col("node").alias("b"))
+    tied = written(alike(written(star.union(simhash_pairs(texts)).distinct(), "pairs"), texts), "tied")
     group = components(tied, "a", "b")
     # pairs with the lead are settled; of the others those in different groups may still join them
     left = index.join(group, "node", "left").withColumn("group", F.coalesce("root", "node")).where("node != lead").select("key", "node", "place", "size", "group")

@@ -26,10 +26,18 @@ def made():
 
 
 def test_language_stage(spark, small):
-    rows = made()
+    """Each language has letters of its own, so what the missing labels must become is known."""
+    rng = random.Random(2)
+    letters = {"en": "abcde", "fr": "fghij", "de": "klmno"}
+    word = lambda lang: "".join(rng.choice(letters[lang]) for _ in range(rng.randint(2, 7)))
+    rows, truth = [], {}
+    for i in range(90):
+        truth[i] = rng.choice(list(letters))
+        rows.append((i, " ".join(word(truth[i]) for _ in range(rng.randint(3, 90))), truth[i] if rng.random() < 0.6 else None, "a"))
+    rows += [(200, None, "en", None), (201, "", "en", "a"), (202, "12 34 !!", None, "b"), (3, rows[3][1], None, "a")]
     got = cp.identify_language(spark, frame(spark, rows), small)
     assert got.columns == frame(spark, rows).columns
-    assert Counter(r.doc_id for r in got.collect()) == Counter(r[0] for r in rows if any(ch.isalpha() for ch in r[1] or ""))
+    assert Counter((r.doc_id, r.lang) for r in got.collect()) == Counter((r[0], truth[r[0]]) for r in rows if r[0] in truth)
 
 
 def test_near_duplicate_stage(spark, small):
