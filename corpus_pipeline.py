@@ -15,7 +15,7 @@ from boxmine.llm.decontaminate import drop_contaminated
 from boxmine.llm.language import predict, reference_samples, train
 from boxmine.llm.mixing import cycle, mix, word_count
 from boxmine.llm.queries import tokenizer_path
-from boxmine.llm.similar import same_words, similar_groups
+from boxmine.llm.similar import prepared, similar_groups
 from boxmine.llm.token_files import digest, write_ids
 from boxmine.shipping import ship
 
@@ -24,18 +24,23 @@ ORACLE_SQL = None
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a letter of any language go."""
+    """Documents of no language (null, empty, without a letter) go, and those without a `lang` get the predicted one. Nothing stays if no row is labelled."""
     ship(spark)
     model = train(reference_samples(docs, "lang", "text", "doc_id"))
-    return predict(docs, "text", model).where("lang_pred != 'und'").select(*quoted(docs.columns))
+    told = predict(docs, "text", model).where("lang_pred != 'und'")
+    return told.withColumn("lang", F.coalesce("lang", "lang_pred")).select(*quoted(docs.columns))
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of documents that share 0.8 of their five-word shingles, in steps, one row stays: of the smallest doc_id, nulls last."""
+    """Of each group of documents that share 0.8 of their five-word shingles, in steps, one row stays: of the smallest doc_id, nulls last.
+
+    Links of SimHash deletion variants are verified by the shingles, which also bring the pairs that fingerprints miss. Null texts count as empty; those
+    without a word are one group. Of rows alike in doc_id and text the one whose other columns have the smallest hash stays.
+    """
     ship(spark)
     x = free_prefix(docs, "_stay")
-    texts = docs.select(F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"), same_words("text").alias("node"), "text")
-    named = texts.drop("text").join(similar_groups(texts.select("node", "text")), "node", "left")
+    texts = prepared(docs.select(F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"), "text"))
+    named = texts.select("id", "hash", "node").join(similar_groups(texts), "node", "left")
     groups = written(named.select("id", "hash", F.coalesce("root", "node").alias("root")), "groups")
     first = groups.groupBy("root", "id", "hash").agg(F.count("*").alias("rows")).groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "hash", "rows")).alias("s"))
     stay = written(first.select(F.col("s.id").alias(x), F.col("s.hash").alias(f"{x}_hash"), F.col("s.rows").alias(f"{x}_rows")), "stay")
