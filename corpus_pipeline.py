@@ -39,8 +39,9 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     """
     ship(spark)
     x = free_prefix(docs, "_stay")
-    texts = prepared(docs.select(F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"), "text"))
-    named = texts.select("id", "hash", "node").join(similar_groups(texts), "node", "left")
+    texts = docs.select(F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"), "text")
+    rows = prepared(texts)
+    named = rows.select("id", "hash", "node").join(similar_groups(rows, texts), "node", "left")
     groups = written(named.select("id", "hash", F.coalesce("root", "node").alias("root")), "groups")
     first = groups.groupBy("root", "id", "hash").agg(F.count("*").alias("rows")).groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "hash", "rows")).alias("s"))
     stay = written(first.select(F.col("s.id").alias(x), F.col("s.hash").alias(f"{x}_hash"), F.col("s.rows").alias(f"{x}_rows")), "stay")
