@@ -3,12 +3,11 @@
 from __future__ import annotations
 
 import json
-import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from boxmine.storage import shared_dir, written
+from boxmine.storage import fresh_path, shared_dir, written
 
 __all__ = ["WORD", "ascii_lower", "extended", "free_prefix", "fresh_path", "map_rows", "quoted", "read", "shared_dir", "small_frame", "trimmed", "written"]
 
@@ -20,10 +19,6 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
-def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-
-
 def small_frame(spark: SparkSession, rows: list[dict], schema: str) -> DataFrame:
     """A frame of few driver-side rows as a JVM literal, so that no Python runs on the executors."""
     literal = F.from_json(F.lit(json.dumps(rows)), f"array<struct<{schema}>>")

@@ -18,9 +18,11 @@ from pyspark.sql import functions as F
 
 from boxmine.llm.common import ascii_lower, quoted, shared_dir, small_frame
 
-#: A level's bits travel as a literal; beyond so many the build refuses (8 million bits: 1 MB, over 800,000 keys).
-MAX_BITS = 1 << 23
-MAX_LEVELS = 64
+#: A level's bits travel as literals of so many words (1 MB); a longer list of keys takes more of them. Rules come from the driver, where a rule takes
+#: more room than its 10 bits, so the plan doesn't outgrow what is there already.
+PART_WORDS = 1 << 17
+#: Levels after which each has twice the bits a key: keys that share their places in one level hardly do so in a larger one.
+PATIENCE = 16
 
 
 @dataclass
@@ -32,12 +34,10 @@ class Level:
     seed: int
 
     def has(self, key: Column) -> Column:
-        table = F.from_json(F.lit(json.dumps(self.words)), "array<bigint>")
-        tests = [F.getbit(F.element_at(table, (word + 1).cast("int")), bit) == 1 for word, bit in slots(key, len(self.words), self.hashes, self.seed)]
-        out = tests[0]
-        for t in tests[1:]:
-            out = out & t
-        return out
+        parts = F.array(*[F.from_json(F.lit(json.dumps(self.words[i : i + PART_WORDS])), "array<bigint>") for i in range(0, len(self.words), PART_WORDS)])
+        at = F.array(*[F.struct(word.cast("int").alias("word"), bit.alias("bit")) for word, bit in slots(key, len(self.words), self.hashes, self.seed)])
+        word = lambda w: F.get(F.get(parts, F.floor(w / PART_WORDS).cast("int")), (w % PART_WORDS).cast("int"))
+        return F.forall(at, lambda x: F.getbit(word(x["word"]), x["bit"]) == 1)
 
 
 def slots(key: Column, n_words: int, hashes: int, seed: int) -> list[tuple[Column, Column]]:
@@ -48,8 +48,6 @@ def slots(key: Column, n_words: int, hashes: int, seed: int) -> list[tuple[Colum
 def build_level(keys: DataFrame, n: int, seed: int, bits_per_key: int = 10, hashes: int = 5) -> Level:
     """keys: one column `key`, n rows."""
     n_words = max(1, math.ceil(n * bits_per_key / 63))
-    if n_words * 63 > MAX_BITS:
-        raise ValueError(f"a level of {n} keys takes more than {MAX_BITS} bits; split the list by a hash of the key and build a cascade for each part")
     pairs = F.array(*[F.struct(w.alias("word"), b.alias("bit")) for w, b in slots(F.col("key"), n_words, hashes, seed)])
     rows = keys.select(F.inline(pairs)).groupBy("word").agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), F.col("bit"))).alias("bits")).collect()  # at most n_words rows
     words = [0] * n_words
@@ -73,19 +71,17 @@ class Cascade:
 
 
 def build_cascade(listed: DataFrame, universe: DataFrame, bits_per_key: int = 10) -> Cascade:
-    """Both with one column `key`; nulls and repeats don't count. The universe is read once for each pass of level 0."""
+    """Both with one column `key`; nulls and repeats don't count. The universe is read once, for level 0: later levels have only what the one before takes in wrongly."""
     ins = listed.where("key is not null").distinct()
     out, seed = Cascade(), 0
     current, other = ins, universe.where("key is not null").join(ins, "key", "left_anti")
-    while (n := current.count()) and seed < MAX_LEVELS:
-        level = build_level(current, n, seed, bits_per_key)
+    while n := current.count():
+        level = build_level(current, n, seed, bits_per_key << seed // PATIENCE)
         out.levels.append(level)
         out.sizes.append(n)
         # only what this level takes in wrongly is of interest further down
         wrong = other.where(level.has(F.col("key"))).distinct().checkpoint()
         current, other, seed = wrong, current, seed + 1
-    if n and seed == MAX_LEVELS:
-        raise RuntimeError("the cascade doesn't end; raise bits_per_key")
     return out
 
 
