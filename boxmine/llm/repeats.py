@@ -9,8 +9,9 @@ bytes to remove. No index of the whole corpus is built. Instead:
    them is counted on, so a frequent anchor costs a row a batch, not a row a document.
 3. The stretches of text whose strings share a repeated anchor are dealt by anchor, and stretches met before in a batch
    are repeats already. Of each anchor's stretches the first in the corpus's order goes into a run-length index, through which the others stream;
-   what they do not match there is ranked by its suffixes to find strings that are not the first of their kind. Anchors of
-   very many documents, known from a sample, are dealt string by string instead, so that no task gathers them.
+   what they do not match there is ranked by its suffixes to find strings that are not the first of their kind.
+   Stretches of anchors of very many documents, known from a sample, are cut by a second anchor, of pieces of K2 bytes, and where that is
+   frequent too into single strings. A task does the same to an anchor whose different stretches outgrow one index.
 4. The stretches found go back to their documents, which are cut.
 """
 
@@ -18,6 +19,7 @@ from __future__ import annotations
 
 import hashlib
 from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -27,12 +29,12 @@ from pyspark.sql import functions as F
 from boxmine.llm.common import trimmed, written
 from boxmine.llm.run_index import Ranks, RunIndex, first_seen, lay
 
-LENGTH, K = 100, 32
+LENGTH, K, K2 = 100, 32, 64
 #: Text that is indexed at a time.
 CHUNK_BYTES = 2 << 20
-#: An anchor is frequent if it is in so large a share of the sample (one document in SAMPLE), and in so many of its documents. There are HOT_SHARE's inverse
-#: times the anchors of a document at most. Which anchors are frequent only decides the way that their strings take.
-SAMPLE, HOT_SHARE, HOT_LEAST = 64, 1e-5, 64
+#: An anchor is frequent if it is in so large a share of the sample (one document in SAMPLE), and in so many of its documents. Which anchors are frequent only
+#: decides how their strings are dealt; of more than MOST_HOT (8 bytes each at every worker) those in most documents count as such.
+SAMPLE, HOT_SHARE, HOT_LEAST, MOST_HOT = 64, 1e-5, 64, 2_000_000
 _SPAN = 1 << 23
 
 
@@ -134,22 +136,44 @@ def grouped_repeats(groups: list[list[bytes]], length: int = LENGTH) -> list[lis
     return out
 
 
+def _second(anchor: int, body: bytes) -> list[tuple[int, int, int]]:
+    """(key, start, end): the parts of an anchor's stretch by their second anchors. Equal strings have equal keys."""
+    h, _, first, last = anchors(np.frombuffer(body, np.uint8), LENGTH, K2)
+    keys = (h ^ np.uint64(anchor % 2**64)) * np.uint64(0x9E3779B97F4A7C15)
+    return list(zip(keys.view(np.int64).tolist(), first.tolist(), (last + LENGTH).tolist(), strict=True))
+
+
 def _anchor_rows(batches):
     for b in batches:
-        hs, ds, ts, ps = [], [], [], []
-        for i, body in enumerate(b.column(2)):
+        hs, ds, ps = [], [], []
+        for doc, body in zip(b.column("doc").to_pylist(), b.column("body"), strict=True):
             h, p, _, _ = anchors(np.frombuffer(body.as_buffer() or b"", np.uint8))
-            hs.append(h), ps.append(p), ds.append(np.full(len(h), b.column(0)[i].as_py())), ts.append(np.full(len(h), b.column(1)[i].as_py(), np.int32))
+            hs.append(h), ps.append(p), ds.append(np.full(len(h), doc))
         if not hs:
             continue
-        h, d, t, p = np.concatenate(hs), np.concatenate(ds), np.concatenate(ts), np.concatenate(ps)
+        h, d, p = np.concatenate(hs), np.concatenate(ds), np.concatenate(ps)
         order = np.argsort(h)
         s = h[order]
         begins = np.concatenate([[True], s[1:] != s[:-1]]) if len(s) else np.zeros(0, bool)
         follows = np.concatenate([s[1:] == s[:-1], [False]]) if len(s) else begins
         counted, known = np.zeros(len(h), bool), np.zeros(len(h), bool)
         counted[order], known[order] = begins, ~begins | follows
-        yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(d), pa.array(t), pa.array(p), pa.array(counted), pa.array(known)], names=["h", "d", "tie", "pos", "counted", "known"])
+        yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(d, pa.int64()), pa.array(p), pa.array(counted), pa.array(known)], names=["h", "doc", "pos", "counted", "known"])
+
+
+def _second_rows(shared):
+    """Second anchors of the stretches of frequent anchors."""
+
+    def run(batches):
+        for b in batches:
+            out = []
+            for body in b.column("body").to_pylist():
+                h, _, first, last = anchors(np.frombuffer(body, np.uint8))
+                for i in np.flatnonzero(np.isin(h, shared.value)):
+                    out += [key for key, _, _ in _second(int(h[i]), body[first[i] : last[i] + LENGTH])]
+            yield pa.RecordBatch.from_arrays([pa.array(out, pa.int64())], names=["h"])
+
+    return run
 
 
 def _repeated_rows(batches):
@@ -178,13 +202,13 @@ def _passing(t: pa.Table):
     on = known.copy()
     on[1:] |= same
     on[:-1] |= same
-    yield from t.filter(pa.array(on)).select(["d", "tie", "pos"]).combine_chunks().to_batches()
+    yield from t.filter(pa.array(on)).select(["doc", "pos"]).combine_chunks().to_batches()
 
 
-#: way: 0 a stretch, 1 one string of a frequent anchor (h and piece are its digest), 2 found already.
-_FOUND = "way int, h long, d long, tie int, start long, end long, piece binary"
-_FOUND_TYPES = (pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
-_SPANS = (pa.int64(), pa.int32(), pa.int64(), pa.int64())
+#: found: a repeat already; else a stretch (piece) to look into, and the key by which it is dealt.
+_FOUND = "found boolean, h long, d long, tie int, doc long, start long, end long, piece binary"
+_FOUND_TYPES = (pa.bool_(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
+_SPANS = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
 
 
 def _batch(rows: list[tuple], types: tuple, names: str) -> pa.RecordBatch:
@@ -192,95 +216,115 @@ def _batch(rows: list[tuple], types: tuple, names: str) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], names=names.split())
 
 
+def _strings(body: bytes) -> list[tuple[int, int, int]]:
+    """(key, start, end) of every single string."""
+    key = lambda x: int.from_bytes(hashlib.blake2b(x, digest_size=8).digest(), "little", signed=True)
+    return [(key(body[at : at + LENGTH]), at, at + LENGTH) for at in range(len(body) - LENGTH + 1)]
+
+
 def _stretches(shared):
     def run(batches):
-        hot = shared.value
+        hot, hot2 = shared.value
         for b in batches:
             rows: list[tuple] = []
             met: set[bytes] = set()
-            ids = list(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True))
+            ids = list(zip(b.column("d").to_pylist(), b.column("tie").to_pylist(), b.column("doc").to_pylist(), strict=True))
             for i in sorted(range(len(ids)), key=ids.__getitem__):
-                body = b.column(2)[i].as_py()
+                body = b.column("body")[i].as_py()
                 h, p, first, last = anchors(np.frombuffer(body, np.uint8))
-                on = np.flatnonzero(np.isin(p, np.asarray(b.column(3)[i].values)))
+                on = np.flatnonzero(np.isin(p, np.asarray(b.column("listed")[i].values)))
                 frequent = np.isin(h[on], hot)
                 done = []
+
+                def new(lo: int, hi: int) -> bool:
+                    """Is this stretch not in the batch before? It is from now on."""
+                    if (piece := body[lo:hi]) in met:  # noqa: B023
+                        done.append((lo, hi))  # noqa: B023
+                        return False
+                    met.add(piece)  # noqa: B023
+                    return True
+
+                def give(key: int, lo: int, hi: int) -> None:
+                    rows.append((False, key, *ids[i], lo, hi, body[lo:hi]))  # noqa: B023
+
                 for anchor, often, lo, hi in zip(h[on].view(np.int64).tolist(), frequent.tolist(), first[on].tolist(), (last[on] + LENGTH).tolist(), strict=True):
-                    piece = body[lo:hi]
-                    if piece in met:
-                        done.append((lo, hi))
+                    if not new(lo, hi):
                         continue
-                    met.add(piece)
                     if not often:
-                        rows.append((0, anchor, *ids[i], lo, hi, piece))
+                        give(anchor, lo, hi)
                         continue
-                    for at in range(lo, hi - LENGTH + 1):
-                        string = hashlib.blake2b(body[at : at + LENGTH], digest_size=16).digest()
-                        if string in met:
-                            done.append((at, at + LENGTH))
-                        else:
-                            met.add(string)
-                            rows.append((1, int.from_bytes(string[:8], "little", signed=True), *ids[i], at, at + LENGTH, string))
-                rows += [(2, 0, *ids[i], lo, hi, None) for lo, hi in merged(done)]
-            yield _batch(rows, _FOUND_TYPES, "way h d tie start end piece")
+                    parts = _second(anchor, body[lo:hi])
+                    again = np.isin(np.array([k for k, _, _ in parts], np.int64).view(np.uint64), hot2).tolist()
+                    for (key, x, y), often2 in zip(parts, again, strict=True):
+                        # a stretch of a single part has just been met
+                        if len(parts) > 1 and not new(lo + x, lo + y):
+                            continue
+                        if not often2:
+                            give(key, lo + x, lo + y)
+                            continue
+                        for one, u, v in _strings(body[lo + x : lo + y]):
+                            if y - x == LENGTH or new(lo + x + u, lo + x + v):
+                                give(one, lo + x + u, lo + x + v)
+                rows += [(True, 0, *ids[i], lo, hi, None) for lo, hi in merged(done)]
+            yield _batch(rows, _FOUND_TYPES, "found h d tie doc start end piece")
 
     return run
 
 
-def _indexed(batches):
-    """Rows come sorted by (way, h, d, tie, start)."""
-
-    def solve(rows: list[tuple]) -> list[tuple]:
-        """Whole anchors' stretches."""
-        out: list[tuple] = []
-        groups: dict[int, dict[bytes, tuple]] = {}
-        for r in rows:
-            if groups.setdefault(r[1], {}).setdefault(r[6], r) is not r:
-                out.append(r[2:6])
-        # equal strings have equal anchors, and those of one stretch differ: only anchors with several stretches have more to find
-        several = [list(g.values()) for g in groups.values() if len(g) > 1]
-        packed: list[list[tuple]] = []
-        for g in several:
-            if sum(len(r[6]) for r in g) > CHUNK_BYTES:
-                out += found(g, repeats([r[6] for r in g]))
-            else:
-                packed.append(g)
-        for g, masks in zip(packed, grouped_repeats([[r[6] for r in g] for g in packed]), strict=True):
-            out += found(g, masks)
-        return out
+def _solved(groups: dict[int, dict[bytes, tuple]], cut=_second) -> Iterator[tuple]:
+    """Spans (d, tie, doc, start, end) of strings that came before: groups of rows by key, with a row for each different stretch, in order."""
+    # equal strings have equal keys, and those of one stretch differ: only keys with several stretches have more to find
+    packed: list[list[tuple]] = []
+    for key, g in groups.items():
+        if len(g) < 2:
+            continue
+        if sum(map(len, g)) <= CHUNK_BYTES:
+            packed.append(list(g.values()))
+            continue
+        # too much for one index: by second anchors, and then by strings
+        inner: dict[int, dict[bytes, tuple]] = {}
+        for piece, (*head, start, _, _) in g.items():
+            for k, x, y in _second(key, piece) if cut is _second else _strings(piece):
+                row = (*head, start + x, start + y, piece[x:y])
+                if inner.setdefault(k, {}).setdefault(row[-1], row) is not row:
+                    yield (*row[2:5], row[5], row[6])
+        g.clear()
+        yield from _solved(inner, _strings)
+    for g, masks in zip(packed, grouped_repeats([[r[-1] for r in g] for g in packed]), strict=True):
+        for r, mask in zip(g, masks, strict=True):
+            yield from ((*r[2:5], r[5] + a, r[5] + e) for a, e in runs(mask, LENGTH))
 
-    def found(rows: list[tuple], masks: list[np.ndarray]) -> list[tuple]:
-        return [(r[2], r[3], r[4] + a, r[4] + e) for r, mask in zip(rows, masks, strict=True) for a, e in runs(mask, LENGTH)]
 
-    held: list[tuple] = []
-    size, met = 0, {}
+def _indexed(batches):
+    """Rows come sorted by (found, h, d, tie, start). Of a key only its different stretches are held."""
+    groups: dict[int, dict[bytes, tuple]] = {}
+    size, last = 0, None
     for b in batches:
         out: list[tuple] = []
         for r in zip(*[c.to_pylist() for c in b.columns], strict=True):
-            if r[0] == 2:
-                out.append(r[2:6])
-            elif r[0] == 1:
-                if met.get("h") != r[1]:
-                    met = {"h": r[1]}
-                if r[6] in met:
-                    out.append(r[2:6])
-                met[r[6]] = True
+            if r[0]:
+                out.append(r[2:7])
+                continue
+            if size > CHUNK_BYTES and last != r[1]:
+                out += _solved(groups)
+                groups, size = {}, 0
+            last = r[1]
+            held = groups.setdefault(r[1], {})
+            if r[-1] in held:
+                out.append(r[2:7])
             else:
-                if size > CHUNK_BYTES and held[-1][1] != r[1]:
-                    out += solve(held)
-                    held, size = [], 0
-                held.append(r)
-                size += len(r[6])
-        yield _batch(out, _SPANS, "d tie start end")
-    if held:
-        yield _batch(solve(held), _SPANS, "d tie start end")
+                held[r[-1]] = r
+                size += len(r[-1])
+        yield _batch(out, _SPANS, "d tie doc start end")
+    if groups:
+        yield _batch(list(_solved(groups)), _SPANS, "d tie doc start end")
 
 
 def _cut(batches):
     for b in batches:
         rows = []
-        for d, tie, body, spans in zip(*[c.to_pylist() for c in b.columns], strict=True):
-            spans = merged([(s["start"], s["end"]) for s in spans])
+        for d, tie, body, spans in zip(*[b.column(c).to_pylist() for c in ("d", "tie", "body", "listed")], strict=True):
+            spans = merged([(s["start"], s["end"]) for s in spans if (s["d"], s["tie"]) == (d, tie)])
             digest, at = hashlib.sha256(), 0
             for a, e in spans:
                 digest.update(body[at:a])
@@ -290,20 +334,31 @@ def _cut(batches):
         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(list(zip(*rows, strict=True)) or [[]] * 5, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.string()), strict=True)], names=["d", "tie", "n_removed", "n_spans", "kept_sha256"])
 
 
-def frequent_anchors(docs: DataFrame, firsts: DataFrame) -> np.ndarray:
-    """Hashes of anchors that very many different texts have, by a sample of the documents."""
-    some = docs.where((F.pmod(F.xxhash64("d"), F.lit(SAMPLE)) == 0) & (F.length("body") >= LENGTH)).select("d", F.sha2("body", 256).alias("digest"), "body")
-    once = some.join(firsts, ["d", "digest"]).select("d", "tie", "body").mapInArrow(trimmed(_anchor_rows), "h long, d long, tie int, pos long, counted boolean, known boolean")
+_ANCHORS = "h long, doc long, pos long, counted boolean, known boolean"
+
+
+def frequent_anchors(docs: DataFrame, firsts: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Anchors that very many different texts have, and their second anchors of which that is true, by a sample of the documents."""
+    some = docs.where((F.pmod(F.xxhash64("d", "body"), F.lit(SAMPLE)) == 0) & (F.length("body") >= LENGTH)).select("d", F.sha2("body", 256).alias("digest"), "body")
+    once = written(some.join(firsts, ["d", "digest"]).select(F.col("d").alias("doc"), "body"), "sample")
     least = max(HOT_LEAST, int(HOT_SHARE * firsts.count() / SAMPLE))
-    rows = once.groupBy("h").agg(F.count("*").alias("n")).where(F.col("n") >= least).select("h").collect()
-    return np.array([r["h"] for r in rows], np.int64).view(np.uint64)
+
+    def hot(rows: DataFrame) -> np.ndarray:
+        many = rows.groupBy("h").agg(F.count("*").alias("n")).where(F.col("n") >= least)
+        return np.array([r["h"] for r in many.orderBy(F.desc("n"), "h").limit(MOST_HOT).select("h").collect()], np.int64).view(np.uint64)
+
+    first = hot(once.mapInArrow(trimmed(_anchor_rows), _ANCHORS).select("h"))
+    if not len(first):
+        return first, first
+    shared = docs.sparkSession.sparkContext.broadcast(first)
+    return first, hot(once.mapInArrow(trimmed(_second_rows(shared)), "h long"))
 
 
 def removal(df: DataFrame, key: str, text: str) -> DataFrame:
     """(key, n_bytes, n_removed, n_spans, kept_sha256) for every row of df.
 
-    Null texts are empty. Null keys come first. Rows with equal key and text are one document, each with the same result; rows with equal keys
-    and different texts count in the order of their digests. Other columns don't matter.
+    Null texts are empty. Null keys come first, as if they were the smallest long. Rows with equal key and text are one document, each with the same
+    result; rows with equal keys and different texts count in the order of their digests. Other columns don't matter.
     """
     spark = df.sparkSession
     n = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
@@ -314,26 +369,30 @@ def removal(df: DataFrame, key: str, text: str) -> DataFrame:
     firsts = written(firsts.withColumn("tie", F.row_number().over(Window.partitionBy("d").orderBy("digest")) - 1), "firsts")
     hot = spark.sparkContext.broadcast(frequent_anchors(docs, firsts))
 
-    # The texts are dealt by key once; the plan uses that exchange in all three places. The hint keeps texts from being sorted.
-    dealt = docs.where(F.length("body") >= LENGTH).select("d", F.sha2("body", 256).alias("digest"), "body").repartition(n, "d")
-    long_firsts = firsts.where(F.col("n_bytes") >= LENGTH).select(F.col("d").alias("fd"), F.col("digest").alias("fdigest"), "tie")
-    texts = dealt.join(long_firsts.hint("shuffle_hash"), (F.col("d") == F.col("fd")) & (F.instr(F.col("digest"), F.col("fdigest")) == 1)).select("d", "tie", "body")
-    found = texts.mapInArrow(trimmed(_anchor_rows), "h long, d long, tie int, pos long, counted boolean, known boolean")
-    place = F.when(F.col("counted"), F.col("h")).otherwise(F.xxhash64("d", "pos"))
-    again = found.repartition(n, place).sortWithinPartitions("counted", "h").mapInArrow(trimmed(_repeated_rows), "d long, tie int, pos long")
+    # The texts are dealt once, by key and digest; the plan uses that exchange in all three places. The hint keeps texts from being sorted.
+    doc = F.xxhash64("d", "digest").alias("doc")
+    dealt = docs.where(F.length("body") >= LENGTH).select("d", F.sha2("body", 256).alias("digest"), "body").select("*", doc).repartition(n, "doc")
+    if not slim.where(F.col("n_bytes") >= LENGTH).groupBy("d", "digest").agg(F.count("*").alias("rows")).where("rows > 1").isEmpty():
+        dealt = dealt.dropDuplicates(["doc", "d", "digest"])  # rows of one key and text are one document
+    long_firsts = firsts.where(F.col("n_bytes") >= LENGTH).select(doc.alias("fdoc"), F.col("digest").alias("fdigest"), "tie")
+    texts = dealt.join(long_firsts.hint("shuffle_hash"), (F.col("doc") == F.col("fdoc")) & (F.instr(F.col("digest"), F.col("fdigest")) == 1)).select("d", "tie", "doc", "body")
+    found = texts.mapInArrow(trimmed(_anchor_rows), _ANCHORS)
+    place = F.when(F.col("counted"), F.col("h")).otherwise(F.xxhash64("doc", "pos"))
+    again = found.repartition(n, place).sortWithinPartitions("counted", "h").mapInArrow(trimmed(_repeated_rows), "doc long, pos long")
 
     def by_doc(side: DataFrame, column: F.Column | str) -> DataFrame:
         """One row a document: bounded by the document."""
-        listed = side.groupBy("d", "tie").agg(F.collect_list(column).alias("listed"))
-        return listed.select(F.col("d").alias("ld"), F.col("tie").alias("ltie"), "listed")
+        listed = side.groupBy("doc").agg(F.collect_list(column).alias("listed"))
+        return listed.select(F.col("doc").alias("ldoc"), "listed")
 
     def meet(listed: DataFrame) -> DataFrame:
-        return texts.join(listed.hint("shuffle_hash"), (F.col("d") == F.col("ld")) & (F.abs(F.col("tie") - F.col("ltie")) < 1)).select("d", "tie", "body", "listed")
+        return texts.join(listed.hint("shuffle_hash"), F.col("doc") == F.col("ldoc")).select("d", "tie", "doc", "body", "listed")
 
+    # documents whose keys fall on one hash only have more places looked at; spans say whose they are
     stretches = meet(by_doc(again, "pos")).mapInArrow(trimmed(_stretches(hot)), _FOUND)
-    place = F.when(F.col("way") < 2, F.col("h")).otherwise(F.xxhash64("d", "start"))
-    spans = stretches.repartition(n, place).sortWithinPartitions("way", "h", "d", "tie", "start").mapInArrow(trimmed(_indexed), "d long, tie int, start long, end long")
-    cut = meet(by_doc(spans, F.struct("start", "end"))).mapInArrow(trimmed(_cut), "d long, tie int, n_removed long, n_spans long, kept_sha256 string")
+    place = F.when(~F.col("found"), F.col("h")).otherwise(F.xxhash64("doc", "start"))
+    spans = stretches.repartition(n, place).sortWithinPartitions("found", "h", "d", "tie", "start").mapInArrow(trimmed(_indexed), "d long, tie int, doc long, start long, end long")
+    cut = meet(by_doc(spans, F.struct("d", "tie", "start", "end"))).mapInArrow(trimmed(_cut), "d long, tie int, n_removed long, n_spans long, kept_sha256 string")
 
     own = firsts.select("digest", F.col("d").alias("first"), "tie")
     rows = slim.join(own, "digest").join(cut.select(F.col("d").alias("cd"), F.col("tie").alias("ctie"), "n_removed", "n_spans", "kept_sha256"), (F.col("d") == F.col("cd")) & (F.col("tie") == F.col("ctie")) & (F.col("d") == F.col("first")), "left")
