@@ -5,7 +5,7 @@ clockwise; when that place's shard is full, the row goes on to the next place wh
 ring order, so what happens depends only on how many rows each arc (the cells between two places) holds: the
 driver fills shards from these counts, `shards * vnodes` numbers whatever the input, and the rows
 follow by their rank in their arc. Ranks come from counts per cell and a row number inside the cell,
-so that no window holds more than a cell.
+so that no window holds more than a cell; cells of more than MOST rows, such as that of a key that very many rows share, are cut by a hash of the rows' order.
 
 Capacities default to the tightest that hold all rows: counts of the shards are then at most one apart. A `slack` above 0
 loosens them, for less overflow and less movement when shards come or go.
@@ -22,6 +22,8 @@ from pyspark.sql import functions as F
 from boxmine.llm.common import free_prefix, quoted, small_frame
 
 RING_BITS = 16
+#: Rows that a window should hold; cells with more are cut.
+MOST = 1_000_000
 
 
 def places(shards: int, vnodes: int) -> list[tuple[int, int]]:
@@ -69,10 +71,25 @@ def arc_index(cell: Column, ring: list[tuple[int, int]]) -> Column:
     return F.coalesce(F.size(F.filter(before, lambda c: c < cell)), F.lit(0)) % len(ring)
 
 
+def ranked_in_cells(df: DataFrame, cells: DataFrame, x: str, order: list[Column]) -> DataFrame:
+    """df with the number of each row in its cell, from 0."""
+    row = lambda *parts: F.row_number().over(Window.partitionBy(*parts).orderBy(*order)) - 1
+    large = cells.where(F.col(f"{x}_n") > MOST).select(F.col(f"{x}_cell").alias("cell"), F.ceil(F.col(f"{x}_n") / MOST * 2).alias("parts")).collect()  # cells at most
+    if not large:
+        return df.withColumn(f"{x}_row", row(f"{x}_cell"))
+    table = small_frame(df.sparkSession, [r.asDict() for r in large], "cell bigint, parts bigint").toDF(f"{x}_large", f"{x}_parts")
+    cut = df.join(F.broadcast(table), F.col(f"{x}_cell") == F.col(f"{x}_large"), "left").withColumn(f"{x}_part", F.pmod(F.xxhash64(*order), F.coalesce(f"{x}_parts", F.lit(1))))
+    counts = cut.where(F.col(f"{x}_parts").isNotNull()).groupBy(F.col(f"{x}_cell").alias(f"{x}_c"), F.col(f"{x}_part").alias(f"{x}_p")).agg(F.count("*").alias(f"{x}_k"))
+    ahead = counts.select(f"{x}_c", f"{x}_p", F.coalesce(F.sum(f"{x}_k").over(Window.partitionBy(f"{x}_c").orderBy(f"{x}_p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias(f"{x}_ahead"))
+    # a row for each part of a large cell: two for MOST rows
+    told = cut.join(F.broadcast(ahead), (F.col(f"{x}_cell") == F.col(f"{x}_c")) & (F.col(f"{x}_part") == F.col(f"{x}_p")), "left")
+    return told.withColumn(f"{x}_row", F.coalesce(f"{x}_ahead", F.lit(0)) + row(f"{x}_cell", f"{x}_part"))
+
+
 def shard_rows(df: DataFrame, key: str, order: list[Column], shards: int, vnodes: int = 64, slack: float = 0.0) -> DataFrame:
     """df with `shard` (0-based) and `slot` (gapless from 0 in each shard).
 
-    Repeated rows and equal or null keys share a cell and are told apart by `order`; ties beyond that are rows alike.
+    Repeated rows and equal or null keys share a cell and are told apart by `order`, in large cells by a hash of it first; ties beyond that are rows alike.
     An empty df gives an empty result. Working columns are
     taken from names that df doesn't have. All columns pass, but `shard` and `slot` are replaced.
     """
@@ -89,7 +106,7 @@ def shard_rows(df: DataFrame, key: str, order: list[Column], shards: int, vnodes
     pieces = small_frame(spark, plan, "arc int, lo bigint, hi bigint, shard int, slot0 bigint").select(
         F.col("arc").alias(f"{x}_arc"), F.col("lo").alias(f"{x}_lo"), F.col("hi").alias(f"{x}_hi"), F.col("shard").alias(f"{x}_shard"), F.col("slot0").alias(f"{x}_slot0")
     )
-    ranked = df.withColumn(f"{x}_cell", cell_of(F.col(key))).withColumn(f"{x}_row", F.row_number().over(Window.partitionBy(f"{x}_cell").orderBy(*order)) - 1)
+    ranked = ranked_in_cells(df.withColumn(f"{x}_cell", cell_of(F.col(key))), cells, x, order)
     # both sides are of fixed size: 2**RING_BITS cells, and an arc is cut once for each shard that fills up
     placed = ranked.join(F.broadcast(cells.drop(f"{x}_n")), f"{x}_cell").withColumn(f"{x}_rank", F.col(f"{x}_before") + F.col(f"{x}_row"))
     placed = placed.join(F.broadcast(pieces), (placed[f"{x}_arc"] == pieces[f"{x}_arc"]) & (F.col(f"{x}_rank") >= F.col(f"{x}_lo")) & (F.col(f"{x}_rank") < F.col(f"{x}_hi")))
