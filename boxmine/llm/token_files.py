@@ -29,7 +29,8 @@ class WordEncoder:
     No rule of a `word` tokenizer looks past ASCII white space, past the step from an ASCII letter to a point or comma (or back), or at the
     case of ASCII letters, so a text's ids are those of its words in turn. Words are found and hashed in numpy, 64 random bits for
     each byte and place, and only words not met before go to the library; plain words go many at a time, as the last token of each
-    is marked in the vocabulary. Texts with the start of a special token's name go to the library whole.
+    is marked in the vocabulary. Texts with the start of a special token's name go to the library whole. Words remembered are told apart by their 64 bits
+    alone: among MEMORY of them two are alike with a chance of 3 in 100 million.
     """
 
     def __init__(self, path: str):
@@ -160,15 +161,15 @@ def pieces(column, most: int = 500_000):
 
 
 def write_ids(df: DataFrame, key: str, text: str, tokenizer: str, path: str, stripe_bytes: int = 16 << 20, stride: int = 2000) -> None:
-    """Writes ids of all whole texts, each closed by END_ID, in ascending key order (null first; ties by text).
+    """Writes ids of all whole texts, each closed by END_ID, in ascending key order (null first; ties by a hash of the text, then by the text), so that rows of one key, or of none, may be dealt to many tasks.
 
     Null and empty texts hold the end id only. Files have the columns part, doc_id, part_start and ids. An empty df gives
     a folder with an empty file. Other columns are ignored.
     """
     rows = df.select(F.col(key).cast("long").alias("doc_id"), F.coalesce(text, F.lit("")).alias("text"))
     n = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    # ranges come from the keys alone: texts aren't read for the sample
-    dealt = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.col("text"))
+    hashed = rows.select("*", F.xxhash64("text").alias("tie"))
+    dealt = hashed.repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "tie").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "tie", "text").drop("tie")
 
     def run(batches):
         from pyspark import TaskContext
