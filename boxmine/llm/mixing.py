@@ -4,7 +4,8 @@ A source's rate is its target over its size: every document is taken floor(rate)
 probability frac(rate). The last copies are drawn so that words and documents of the sample stay at their expected totals: a flight
 moves the probabilities of three units along the null space of the two balancing constraints until one of them is decided, over and
 over. Blocks of units fly side by side and leave two units at most; these fly again in fewer blocks, until a source has one block
-left. What the last flight leaves, with a few units of graded sizes, lands on the outcome whose totals are nearest to the expected ones.
+left. What the last flight leaves, with LANDING units of graded sizes, lands on the outcome whose totals are nearest to the expected ones: these
+few units of a source are decided by fit and not by chance, so their own probabilities aren't met, and sources of no more units are decided by fit alone.
 """
 
 from __future__ import annotations

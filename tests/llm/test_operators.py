@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -44,7 +45,7 @@ def test_flight_keeps_totals():
 
 def test_mix(spark):
     rng = random.Random(2)
-    rows = [(i, " ".join("w" * rng.randint(1, 120)), rng.choice(["a", "b", "c", None]), None) for i in range(3000)] + EDGE
+    rows = [(i, " ".join("w" * rng.randint(1, 120)), rng.choice(["a", "b", "c", None]), None) for i in range(3000)] + EDGE[:-1]
     df = docs(spark, rows).withColumn("size", mixing.word_count("text"))
     out = mixing.mix(df, "doc_id", "source", "size", mixing.cycle(3, 1, 2), 1.5)
     got = out.collect()
@@ -52,7 +53,7 @@ def test_mix(spark):
     for s in ("a", "b", "c", None):
         mine = [r for r in got if r.source == s]
         assert mine[0].source_size == sum(r.size for r in mine)
-        assert abs(sum(r.size * r.copies for r in mine) - mine[0].target) <= 20000 * 2 * (s == "a") + 5
+        assert abs(sum(r.size * r.copies for r in mine) - mine[0].target) <= 5
         assert all(0 <= r.copies <= 2 for r in mine)
     assert sorted(map(str, got)) == sorted(map(str, mixing.mix(df.repartition(7), "doc_id", "source", "size", mixing.cycle(3, 1, 2), 1.5).collect()))
     assert mixing.mix(df.limit(0), "doc_id", "source", "size", mixing.cycle(1), 1.5).count() == 0
@@ -87,13 +88,72 @@ def test_base_patterns(spark):
         assert spans_of(r) == base_spans(texts[r.doc_id]), texts[r.doc_id]
 
 
-def test_contexts_find_more(spark):
-    """A word that mail addresses follow again and again also brings one that no pattern knows; other words bring nothing."""
-    rows = [(i, f"text before mailto user{i}@site{i}.com and more {i}") for i in range(40)] + [(100, "please mailto someone@localhost and so on"), (101, "version 2.0 of 7 things"), (102, None)]
-    got = {r.doc_id: r for r in pii.find_pii(spark.createDataFrame(rows, "doc_id long, text string"), "doc_id", "text").collect()}
-    text = rows[40][1]
-    assert [(m.kind, text[m.start : m.end]) for m in got[100].more] == [("email", "someone@localhost")]
-    assert not got[101].more and not got[102].more and len(got) == 43
+def more_of(spark, rows, schema="doc_id long, text string"):
+    got = pii.find_pii(spark.createDataFrame(rows, schema), "doc_id", "text").collect()
+    assert len(got) == len(rows)
+    text = {r[0]: r[1] for r in rows}
+    return {r.doc_id: [(m.kind, text[r.doc_id][m.start : m.end]) for m in r.more] for r in got}
+
+
+@pytest.mark.parametrize("seeds, unseen", [(18, 1), (40, 10), (30, 12)])
+def test_contexts_find_more(spark, seeds, unseen):
+    """A word that mail addresses follow again and again also brings those that no pattern knows, be they a third of its instances; other words bring nothing."""
+    rows = [(i, f"text before mailto user{i}@site{i}.com and more {i}\nnumber {i} of {i + 7} things") for i in range(seeds)]
+    rows += [(1000 + i, f"please mailto someone{i}@localhost and so on") for i in range(unseen)]
+    rows += [(2000, "version 2.0 of 7 things, 4 mailto 17"), (2001, None), (2002, "x mailto\nname@host"), (2003, "")]
+    got = more_of(spark, rows)
+    assert [got[1000 + i] for i in range(unseen)] == [[("email", f"someone{i}@localhost")] for i in range(unseen)]
+    assert not any(v for k, v in got.items() if not 1000 <= k < 2000)
+
+
+def test_planted_contexts(spark):
+    """Kinds have contexts of their own, beside shared ones that tell nothing; found spans are held against what was planted."""
+    rng = random.Random(31)
+    word = lambda: rng.choice("ere tha wel ond ist ahn quo ber lim sat".split())
+    ip = lambda bad: ".".join(str(rng.randint(300, 999) if bad else rng.randint(0, 255)) for _ in range(4))
+    mail = lambda bad: f"u{rng.randrange(10**6)}@" + ("intern" if bad else f"h{rng.randrange(99)}.org")
+    rows, want, planted = [], set(), set()
+    for i in range(400):
+        parts = [word() for _ in range(rng.randint(3, 9))]
+        kind, make, lead = rng.choice([("ip", ip, "login from host"), ("email", mail, "write to"), (None, lambda _: str(rng.randrange(10**5)), "page")])
+        bad = rng.random() < 0.2
+        x = make(bad)
+        parts.insert(rng.randrange(len(parts)), f"{rng.choice([lead, lead, 'the'])} {x} {word()}")
+        rows.append((i, " ".join(parts)))
+        planted.add((i, kind, x))
+        if kind and bad and f"{lead} {x}" in rows[-1][1]:
+            want.add((i, kind, x))
+    got = {(k, *x) for k, xs in more_of(spark, rows).items() for x in xs}
+    assert len(want) > 30 and len(got & want) >= 0.9 * len(want)
+    assert got <= planted and all(kind for _, kind, _ in got)
+
+
+def test_secrets(spark):
+    rows = [(i, f'some words token = "{hashlib.sha1(str(i).encode()).hexdigest()}" and on') for i in range(20)]
+    rows += [(100, 'here token = "abc123xyz" too'), (101, "a key: 0123456789abcdef0123"), (102, "0123456789abcdef0123456789abcdef"), (103, "the tokens = onlylettersaresofewhere"), (104, "token = 12")]
+    got = more_of(spark, rows)
+    assert all(len(got[i]) == 1 and got[i][0][0] == "secret" and len(got[i][0][1]) == 40 for i in range(20))
+    assert got[101] == [("secret", "0123456789abcdef0123")] and not got[102] and not got[103] and not got[104]
+
+
+def test_personal_data_edges(spark):
+    """Nulls, repeated and clashing rows, an empty table, and texts of very many tokens, in time that grows with them."""
+    rows = [(1, None, "a"), (1, "x@y.zz", "b"), (1, "x@y.zz", "b"), (None, "1.2.3.4", None), (2, "", "a")]
+    df = spark.createDataFrame([(*r, "t", 0) for r in rows], "doc_id long, text string, kind string, tokens string, `a b.c` int")
+    got = pii.find_pii(df, "doc_id", "text")
+    assert Counter((r.doc_id, len(r.email), len(r.ip)) for r in got.collect()) == Counter({(1, 0, 0): 1, (1, 1, 0): 2, (None, 0, 1): 1, (2, 0, 0): 1})
+    assert pii.find_pii(df.limit(0), "doc_id", "text").count() == 0
+    long = " ".join(f"{i} 1.2.3.{i % 300}" for i in range(100_000))
+    began = time.perf_counter()
+    row = pii.find_pii(spark.createDataFrame([(1, long)], "doc_id long, text string"), "doc_id", "text").first()
+    assert time.perf_counter() - began < 60
+    assert [(s["start"], s["end"]) for s in row.ip] == [(a, e) for k, a, e in base_spans(long) if k == "ip"]
+
+
+def test_sums_along_an_array(spark):
+    df = spark.createDataFrame([([i % 7 for i in range(n)],) for n in (0, 1, 63, 64, 65, 4096, 4097, 300_000)], "xs array<int>")
+    for r in df.select("xs", pii.sums_before(F.col("xs")).alias("s")).collect():
+        assert r.s == [0, *np.cumsum(r.xs).tolist()][: len(r.xs)]
 
 
 # --- repeated strings
@@ -157,10 +217,11 @@ def test_anchors():
         assert all((p >= first) & (p + 32 <= first + 100) & (p >= last) & (p < last + 69))
 
 
-@pytest.mark.parametrize("least", [repeats.HOT_LEAST, 1])
-def test_removal(spark, monkeypatch, least):
-    """With and without frequent anchors."""
+@pytest.mark.parametrize("least, chunk", [(repeats.HOT_LEAST, repeats.CHUNK_BYTES), (1, repeats.CHUNK_BYTES), (3, 300)])
+def test_removal(spark, monkeypatch, least, chunk):
+    """With and without frequent anchors, and with anchors too large for an index."""
     monkeypatch.setattr(repeats, "HOT_LEAST", least)
+    monkeypatch.setattr(repeats, "CHUNK_BYTES", chunk)
     monkeypatch.setattr(repeats, "SAMPLE", 2)
     rng = random.Random(7)
     para = lambda n: " ".join(rng.choice(["lorem", "ipsum", "é", "dolor"]) + str(rng.randrange(50)) for _ in range(n))
@@ -173,11 +234,29 @@ def test_removal(spark, monkeypatch, least):
     want = cut(rows)
     df = docs(spark, [(*r, None, None) for r in rows]).repartition(5)
     assert {r.doc_id: tuple(r)[1:] for r in repeats.removal(df, "doc_id", "text").collect()} == want
+    if least == 3:
+        _, second = repeats.frequent_anchors(df.select(F.col("doc_id").alias("d"), F.coalesce("text", F.lit("")).cast("binary").alias("body")).where("text is not null").dropDuplicates(["body"]), df.select(F.col("doc_id").alias("d"), F.sha2(F.col("text").cast("binary"), 256).alias("digest"), F.lit(0).alias("tie")))
+        assert len(second)  # both cuts have been at work
     edge = repeats.removal(docs(spark, EDGE), "doc_id", "text").collect()
     assert len(edge) == len(EDGE) and {r.n_removed for r in edge if r.doc_id == 3} == {0} and {r.n_removed for r in edge if r.doc_id == 6} == {29999}
     assert repeats.removal(docs(spark, []), "doc_id", "text").count() == 0
 
 
+def test_removal_of_equal_keys_and_long_texts(spark, monkeypatch):
+    """Different texts under one key, or under none, count in the order of their digests; a text may be longer than what is hashed at a time."""
+    monkeypatch.setattr(repeats, "_SPAN", 1024)
+    rng = random.Random(23)
+    make = lambda n: "".join(rng.choice("abcdefgh ") for _ in range(n))
+    core, long = make(150), make(5000)
+    rows = [(5, make(40) + core + make(30)) for _ in range(6)] + [(None, make(30) + core) for _ in range(4)] + [(9, long), (7, long[2000:4000] + make(9)), (9, long), (2, "short"), (5, "short"), (11, long + core + long)]
+    texts = {(-1 if k is None else k, hashlib.sha256(t.encode()).hexdigest()): t for k, t in rows}
+    order = sorted(texts)
+    want = cut([(i, texts[k]) for i, k in enumerate(order)])
+    want = Counter((k, *want[order.index((-1 if k is None else k, hashlib.sha256(t.encode()).hexdigest()))]) for k, t in rows)
+    got = repeats.removal(docs(spark, [(*r, None, None) for r in rows]).repartition(4), "doc_id", "text").collect()
+    assert Counter(map(tuple, got)) == want
+
+
 # --- URLs
 def test_urls(spark):
     rng = random.Random(8)
@@ -197,11 +276,14 @@ def test_urls(spark):
     assert {r.verdict for r in url_filter.judge_urls(df, "url", []).collect()} == {"allow"}
 
 
-def test_cascade_is_exact(spark):
-    """Few bits a key make many levels, and membership stays exact."""
+@pytest.mark.parametrize("part", [1, 3, 1 << 17])
+def test_cascade_is_exact(spark, monkeypatch, part):
+    """Few bits a key make many levels, and a level may take many literals; membership stays exact."""
     from boxmine.llm.common import shared_dir
 
     shared_dir(spark)
+    monkeypatch.setattr(url_filter, "PART_WORDS", part)
+    monkeypatch.setattr(url_filter, "PATIENCE", 4)
     every = spark.range(3000).select(F.concat(F.lit("k"), "id").alias("key"))
     c = url_filter.build_cascade(every.where("cast(substr(key, 2) as int) % 7 = 0"), every.union(spark.createDataFrame([(None,)], "key string")), bits_per_key=2)
     assert len(c.levels) > 2
@@ -227,6 +309,15 @@ def test_token_files(spark, tmp_path):
     assert got == want
     one = token_files.read_ids(spark, path).where("doc_id = 50").collect()
     assert len(one) == 1
+    many = docs(spark, [(i, f"text {i}", None, None) for i in range(4000)] + [(None, f"no key {i}", None, None) for i in range(4000)])
+    token_files.write_ids(many, "doc_id", "text", tokenizer_path(), str(tmp_path / "many"), stride=1000)
+    looked = token_files.read_ids(spark, str(tmp_path / "many")).where("doc_id = 1234")
+    assert looked.count() == 1 and looked.collect()[0].part_start >= 0
+    read = looked._jdf.queryExecution().executedPlan().collectLeaves().head().metrics().get("numOutputRows").get().value()
+    assert 0 < read <= 2000  # row groups that can't hold the key aren't read
+    rows = token_files.digest(spark, str(tmp_path / "many")).orderBy("start").collect()
+    assert [r.doc_id for r in rows[4000:]] == list(range(4000)) and all(a.start + a.n_tokens == b.start for a, b in zip(rows, rows[1:], strict=False))
+    assert token_files.read_ids(spark, str(tmp_path / "many")).where("doc_id is null").select("part").distinct().count() > 1
     token_files.write_ids(docs(spark, []), "doc_id", "text", tokenizer_path(), str(tmp_path / "none"))
     assert token_files.digest(spark, str(tmp_path / "none")).count() == 0
 
@@ -278,8 +369,11 @@ def test_find_items(spark):
 
 
 # --- shards
-def test_shards(spark):
-    rows = [(i, None, None, None) for i in range(1003)] + EDGE
+@pytest.mark.parametrize("most", [sharding.MOST, 20])
+def test_shards(spark, monkeypatch, most):
+    """Also with a cell that many rows share."""
+    monkeypatch.setattr(sharding, "MOST", most)
+    rows = [(i, None, None, None) for i in range(1003)] + [(77, f"t{i}", None, None) for i in range(300)] + [(None, "same", None, None)] * 40 + EDGE
     df = docs(spark, rows)
     out = sharding.shard_rows(df, "doc_id", [F.col("doc_id"), F.col("text")], 16)
     got = out.collect()
@@ -297,8 +391,27 @@ def test_ring_fills_clockwise():
     ring = [(10, 0), (20, 1), (30, 0), (40, 2)]
     plan = sharding.fill(ring, {0: 5, 1: 1, 3: 2}, [3, 3, 3])
     assert [(p["arc"], p["lo"], p["hi"], p["shard"], p["slot0"]) for p in plan] == [(0, 0, 3, 0, 0), (0, 3, 5, 1, 0), (1, 0, 1, 1, 2), (3, 0, 2, 2, 0)]
-    loose = sharding.places(16, 64), sharding.places(17, 64)
-    assert {c: s for c, s in loose[1] if s < 16}.items() <= dict(loose[0]).items() | {(c, s) for c, s in loose[1]}
+
+
+def test_few_rows_move():
+    """Without overflow, another shard takes cells only into itself; with bounded loads few others move besides."""
+    def owner(ring):
+        at, out = 0, []
+        for c in range(1 << sharding.RING_BITS):
+            while at < len(ring) and ring[at][0] < c:
+                at += 1
+            out.append(ring[at % len(ring)][1])
+        return out
+
+    old, new = owner(sharding.places(16, 64)), owner(sharding.places(17, 64))
+    moved = [b for a, b in zip(old, new, strict=True) if a != b]
+    assert set(moved) == {16} and 0.03 < len(moved) / len(old) < 0.1
+
+
+@pytest.mark.parametrize("slack, most", [(0.0, 0.6), (0.5, 0.15)])
+def test_rows_that_move(spark, slack, most):
+    at = [{r.doc_id: r.shard for r in sharding.shard_rows(spark.range(20_000).select(F.col("id").alias("doc_id")), "doc_id", [F.col("doc_id")], n, slack=slack).collect()} for n in (16, 17)]
+    assert sum(at[0][k] != at[1][k] for k in at[0]) / 20_000 < most
 
 
 # --- near-duplicates
