@@ -45,7 +45,7 @@ def test_op1(spark, small, texts):
 
 def test_op2(spark, small, texts):
     rows = run(spark, small, "op2_contexts")
-    assert Counter(r.doc_id for r in rows) == Counter(texts)
+    assert Counter(r.doc_id for r in rows) == Counter(list(texts))
     for r in rows:
         base = base_spans(texts[r.doc_id].text)
         listed = [f"{k}:{a}:{b}" for k, a, b in base]
@@ -108,7 +108,7 @@ def test_op8(spark, small, texts):
 def test_op9(spark, small, texts):
     rows = run(spark, small, "op9_cross_parsing")
     known = {t.lang for t in texts.values()}
-    assert Counter(r.doc_id for r in rows) == Counter(texts) and all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) and 0 <= r.score <= 1 for r in rows)
+    assert Counter(r.doc_id for r in rows) == Counter(list(texts)) and all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1) and 0 <= r.score <= 1 for r in rows)
     assert all(r.lang_pred in known if any(map(str.isalpha, texts[r.doc_id].text or "")) else r.lang_pred == "und" for r in rows)
     out = [r for r in rows if r.held_out]
     assert sum(r.lang_pred == texts[r.doc_id].lang for r in out) >= 0.97 * len(out)
@@ -116,7 +116,7 @@ def test_op9(spark, small, texts):
 
 def test_op10(spark, small, texts):
     rows = run(spark, small, "op10_decision_list")
-    assert Counter(r.doc_id for r in rows) == Counter(texts)
+    assert Counter(r.doc_id for r in rows) == Counter(list(texts))
     for r in rows:
         n, chars, symbols, dup, repeat = plain_stats(texts[r.doc_id].text or "")
         assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (n, chars, symbols, dup, repeat)
