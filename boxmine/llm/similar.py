@@ -109,9 +109,11 @@ def first_shingles(df: DataFrame) -> DataFrame:
 
 
 def shared_keys(entries: DataFrame) -> DataFrame:
-    """Entries whose key several nodes have, each node once, with the key's smallest node (lead, lead_place, lead_size). Keys stream by: of one only its lead is held."""
+    """Entries whose key several nodes have, each node once, with the key's lead (lead, lead_place, lead_size): the node with the fewest rarer shingles, of equals the
+    smallest. What many texts are copies of has none of their own changes, so it leads, and is alike to more of them than they are among themselves. Keys stream
+    by: of one only its lead is held."""
     n = max(1, int(entries.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    dealt = entries.repartition(n, "key").sortWithinPartitions("key", "node")
+    dealt = entries.repartition(n, "key").sortWithinPartitions("key", "place", "node")
     names = ["key", "node", "place", "size"]
 
     def run(batches):
