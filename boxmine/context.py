@@ -9,14 +9,18 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+import numpy as np
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from boxmine.functions import binarize, bits
 from boxmine.storage import written
 
-#: Bits of all signatures up to which the whole context may be sent to every worker.
-LOCAL_BITS = 1 << 31
+#: Bytes up to which a context may be on the driver and at every worker: a column takes 8 for each word of its signature, or for each height if those are more (rows
+#: of merged slices are words of their own).
+LOCAL_BYTES = 1 << 28
+#: Bits of signatures up to which heights and rows are swapped by an expression; beyond it cells are encoded anew.
+SWAP_BITS = 512
 #: A short axis is kept on the driver: so many labels at most.
 SHORT_AXIS = 4096
 
@@ -32,6 +36,7 @@ class ContextSpec:
     binarizer: str = "row_mean"
     empty_row: str = "zeros"
     least: int = 1
+    quantile: float = 0.5
 
 
 @dataclass
@@ -124,7 +129,7 @@ class BoxContext:
         axes = tuple(seen.select(x).distinct() for x in "hrc")
         cells = {
             "row_mean": lambda: binarize.binarize_row_mean(seen, axes, spec.empty_row), "presence": lambda: binarize.binarize_presence(seen), "threshold": lambda: binarize.binarize_threshold(seen, spec.least),
-            "global_mean": lambda: binarize.binarize_global_mean(seen), "column_mean": lambda: binarize.binarize_column_mean(seen),
+            "global_mean": lambda: binarize.binarize_global_mean(seen), "column_mean": lambda: binarize.binarize_column_mean(seen), "quantile": lambda: binarize.binarize_quantile(seen, spec.quantile),
         }[spec.binarizer]()
         return cls.from_cells(cells, *axes)
 
@@ -138,25 +143,45 @@ class BoxContext:
         return cls.from_cells(spark.createDataFrame(cells, "h string, r string, c string"), frame(slices, "h"), frame(rows, "r"), frame(columns, "c"))
 
     def transpose(self, axes: str) -> BoxContext:
-        """The same data with other axes as heights, rows and columns: 'rhc' swaps heights and rows."""
-        labels = {"h": self.spark.createDataFrame([(x,) for x in self.h_labels], "h string"), "r": self.spark.createDataFrame([(x,) for x in self.r_labels], "r string"), "c": self.signatures.select("c")}
+        """The same data with other axes as heights, rows and columns: 'rhc' swaps heights and rows, which only moves the bits of signatures."""
         to = dict(zip(axes, "hrc", strict=True))
         cells = self.cells.select(*[F.col(a).cast("string").alias(to[a]) for a in "hrc"])
+        if axes == "hrc":
+            return self
+        if axes == "rhc" and self.bits <= SWAP_BITS:
+            local = None if self._local is None else self._local.transposed(axes)
+            return BoxContext(self.spark, self.r_labels, self.h_labels, self.signatures.select("c", *self._swapped()), cells, self._m, local)
+        labels = {"h": self.spark.createDataFrame([(x,) for x in self.h_labels], "h string"), "r": self.spark.createDataFrame([(x,) for x in self.r_labels], "r string"), "c": self.signatures.select("c")}
         return BoxContext.from_cells(cells, *[labels[a].toDF(x) for a, x in zip(axes, "hrc", strict=True)])
 
+    def _swapped(self) -> list[Column]:
+        """Words of signatures with rows as heights: bit h * n + r goes to r * l + h."""
+        moved: list[list[Column]] = [[] for _ in self.words]
+        for h in range(self.l):
+            for r in range(self.n):
+                (w, b), (v, d) = divmod(h * self.n + r, bits.WORD), divmod(r * self.l + h, bits.WORD)
+                moved[v].append(F.call_function("shiftleft", F.getbit(F.col(f"s{w}"), F.lit(b)).cast("bigint"), F.lit(d)))
+        return [sum(terms, F.lit(0).cast("bigint")).alias(f"s{v}") for v, terms in enumerate(moved)]
+
     def auto_axes(self) -> str:
         """The shortest axis as heights, the longest as columns; of equals the given order."""
         return "".join(sorted("hrc", key=lambda a: ({"h": self.l, "r": self.n, "c": self.m}[a], "hrc".index(a))))
 
+    @property
+    def local_bytes(self) -> int:
+        return 8 * self.m * max(len(self.words), self.l)
+
     def local(self) -> LocalContext:
-        """On the driver, if all its bits fit LOCAL_BITS."""
+        """On the driver, if it fits LOCAL_BYTES. Columns are numbered in the order of their labels."""
         if self._local is None:
-            if self.bits * self.m > LOCAL_BITS:
-                raise ValueError(f"{self.bits} x {self.m} bits are over LOCAL_BITS; use the distributed form")
+            if self.local_bytes > LOCAL_BYTES:
+                raise ValueError(f"{self.m} columns of {self.bits} bits are over LOCAL_BYTES; use the distributed form")
+            table = self.signatures.orderBy("c").select(*self.words).toArrow()
+            words = [table.column(w).to_numpy() for w in self.words]
             ones = [[0] * self.n for _ in range(self.l)]
-            for ci, row in enumerate(sorted(self.signatures.select("c", *self.words).collect(), key=lambda r: r["c"])):
-                for b in bits.members(bits.from_words(row[1:])):
-                    ones[b // self.n][b % self.n] |= 1 << ci
+            for b in range(self.bits):
+                w, at = divmod(b, bits.WORD)
+                ones[b // self.n][b % self.n] = int.from_bytes(np.packbits((words[w] >> at) & 1 != 0, bitorder="little").tobytes(), "little")
             self._local = LocalContext(self.l, self.n, self.m, ones)
         return self._local
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from boxmine.context import BoxContext
@@ -68,6 +68,11 @@ def is_frequent(n_h: int, n_r: int, n_c: int, t: tuple[int, int, int]) -> bool:
     return n_h >= t[0] and n_r >= t[1] and n_c >= t[2]
 
 
+def frequent(n_h: Column, n_r: Column, n_c: Column, t: tuple[int, int, int]) -> Column:
+    """is_frequent of rows."""
+    return (n_h >= t[0]) & (n_r >= t[1]) & (n_c >= t[2])
+
+
 def close(ctx: BoxContext, hs: list[str], rs: list[str], cs: list[str], order: str = "chr") -> tuple[list[str], list[str], list[str]]:
     """Extends an all-ones box axis by axis, in this order, until nothing changes. Other orders may end in other boxes."""
     box = {"h": sorted(hs), "r": sorted(rs), "c": sorted(cs)}

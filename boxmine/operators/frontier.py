@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import pickle
 from collections import Counter
+from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -17,8 +18,10 @@ from boxmine.results import RAW, raw_frame
 from boxmine.shipping import ship
 from boxmine.storage import written
 
-#: Nodes of one pass over the signatures; they are sent to all workers, some 100 bytes each.
-FRONT = 20_000
+#: Bytes of what one pass over the signatures asks for; they are sent to all workers.
+PROBE_BYTES = 32 << 20
+#: Steps of a task below one node before it hands on what is left.
+STEPS = 2_000
 _TASK = "node binary, at int"
 
 
@@ -77,66 +80,103 @@ def mine_parallel(spark: SparkSession, splitter: Splitter, axes: str, p: int, bu
     return out
 
 
-def probe(ctx: BoxContext, base: DataFrame, needs: list[int]) -> dict[int, tuple[int, int]]:
-    """For each need (bits that columns must have): how many columns have them, and which bits all of those share. One pass over the signatures for all."""
-    k = len(ctx.words)
-    out: dict[int, tuple[int, int]] = {}
-    for lo in range(0, len(needs), FRONT):
-        part = needs[lo : lo + FRONT]
-        table = ctx.spark.createDataFrame([(i, *bits.to_words(x, ctx.bits)) for i, x in enumerate(part)], ", ".join(["i int", *[f"k{w} bigint" for w in range(k)]]))
-        met = base.join(F.broadcast(table), bits.contains(ctx.words, [f"k{w}" for w in range(k)]))
-        for r in met.groupBy("i").agg(F.sum("weight").alias("n"), *[F.bit_and(w).alias(w) for w in ctx.words]).collect():
-            out[part[r["i"]]] = (r["n"], bits.from_words([r[w] for w in ctx.words]))
-    return {x: out.get(x, (0, 0)) for x in needs}
+def probe(ctx: BoxContext, base: DataFrame, needs: DataFrame) -> DataFrame:
+    """needs (k0, k1, ...: bits that columns must have) with n, how many columns have them, and a0, a1, ..., the bits that all of those share; without those that
+    no column has. A pass over the signatures serves as many needs as fit PROBE_BYTES, which go to all workers."""
+    ks = [f"k{w}" for w in range(len(ctx.words))]
+    parts = max(1, -(-needs.count() * (8 * len(ks) + 16) // PROBE_BYTES))
+    out = None
+    for i in range(parts):
+        part = needs.where(F.pmod(F.xxhash64(*ks), F.lit(parts)) == i)
+        met = base.join(F.broadcast(part), bits.contains(ctx.words, ks))
+        told = met.groupBy(*ks).agg(F.sum("weight").alias("n"), *[F.bit_and(w).alias(f"a{i}") for i, w in enumerate(ctx.words)])
+        out = told if out is None else out.union(told)
+    return out
 
 
 def mine_distributed(ctx: BoxContext, t: tuple[int, int, int], order: str = "zero_desc", checks: frozenset[str] | None = None) -> DataFrame:
-    """Level by level. A node is heights, rows and the bits its columns must have; only sons that drop columns need data, and one pass serves a level's."""
+    """Level by level, with nodes, answers and columns at the workers; the driver sees counts only.
+
+    A node is heights, rows and the bits its columns must have. Sons that keep their columns are searched in a task, STEPS at a time; those that drop columns
+    wait until a pass over the signatures has told what is left, for all of a level at once. Each level is written.
+    """
     from boxmine.operators.splitting import CHECKS
 
-    checks = CHECKS if checks is None else checks
+    checks, spark = CHECKS if checks is None else checks, ctx.spark
     l, n = ctx.l, ctx.n
     if l < t[0] or n < t[1] or ctx.m < t[2]:
-        return raw_frame(ctx.spark, [])
+        return raw_frame(spark, [])
+    ship(spark)
     base = written(ctx.compacted(), "signatures")
     heights = list(range(l))
     if order != "given":
-        zeros = {r["h"]: r["zeros"] for r in ctx.stats().collect()}
+        zeros = {r["h"]: r["zeros"] for r in ctx.stats().collect()}  # a row a height
         heights.sort(key=lambda h: (-zeros[ctx.h_labels[h]] if order == "zero_desc" else zeros[ctx.h_labels[h]], h))
-    row_bits = [[1 << (h * n + r) for r in range(n)] for h in range(l)]
-    known: dict[int, tuple[int, int]] = probe(ctx, base, [0])
-    found: list[tuple[list[int], list[int], int]] = []
-
-    def open_height(hs: int, rs: int, both: int) -> bool:
-        rows = members(rs)
-        return any(not hs >> h & 1 and all(both & row_bits[h][r] for r in rows) for h in range(l))
-
-    def open_row(hs: int, rs: int, both: int) -> bool:
+    k = len(ctx.words)
+    ks, width = [f"k{w}" for w in range(k)], l * n
+    masks = ["hs", "rs", "ht", "rt"]
+    schema = ", ".join([RAW, *[f"{x} binary" for x in masks], "settled boolean", *[f"{x} bigint" for x in ks]])
+    arrow = pa.schema([("h_ids", pa.list_(pa.int32())), ("r_ids", pa.list_(pa.int32())), ("n_c", pa.int64()), *[(x, pa.binary()) for x in masks], ("settled", pa.bool_()), *[(x, pa.int64()) for x in ks]])
+
+    def run(batches):
+        search = _Dataless(l, n, t, heights, checks)
+        for b in batches:
+            rows = []
+            cols = [b.column(x).to_pylist() for x in [*masks, "settled", *ks, "n", *[f"a{w}" for w in range(k)]]]
+            for row in zip(*cols, strict=True):
+                node = tuple(int.from_bytes(x, "little") for x in row[:4])
+                need, size, both = bits.from_words(row[5 : 5 + k]), row[5 + k], bits.from_words(row[6 + k :])
+                for done, (hs, rs, ht, rt), settled, wants in search.go(node, row[4], need, both):
+                    head = (members(hs), members(rs), size, None, None, None, None) if done else (None, None, None, *[x.to_bytes(-(-max(l, n) // 8), "little") for x in (hs, rs, ht, rt)])
+                    rows.append((*head, settled, *bits.to_words(wants, width)))
+            yield pa.RecordBatch.from_pylist([dict(zip(arrow.names, r, strict=True)) for r in rows], arrow)
+
+    whole = [x.to_bytes(-(-max(l, n) // 8), "little") for x in ((1 << l) - 1, (1 << n) - 1, 0, 0)]
+    waiting = spark.createDataFrame([(*whole, True, *[0] * k)], ", ".join([*[f"{x} binary" for x in masks], "settled boolean", *[f"{x} bigint" for x in ks]]))
+    boxes = raw_frame(spark, [])
+    while True:
+        told = waiting.join(probe(ctx, base, waiting.select(*ks).distinct()), ks).where(F.col("n") >= t[2])
+        level = written(told.repartition(spark.sparkContext.defaultParallelism).mapInArrow(run, schema), "level")
+        boxes = boxes.union(level.where("h_ids is not null").select("h_ids", "r_ids", "n_c"))
+        waiting = level.where("h_ids is null").select(*masks, "settled", *ks)
+        if waiting.isEmpty():
+            return boxes
+
+
+class _Dataless:
+    """What can be searched below a node without looking at columns: all that needs is known of them is the bits that they share."""
+
+    def __init__(self, l: int, n: int, t: tuple[int, int, int], heights: list[int], checks: frozenset[str]):
+        self.l, self.n, self.t, self.heights, self.checks = l, n, t, heights, checks
+
+    def open_height(self, hs: int, rs: int, both: int) -> bool:
+        return any(not hs >> h & 1 and rs & ~(both >> h * self.n) == 0 for h in range(self.l))
+
+    def open_row(self, hs: int, rs: int, both: int) -> bool:
+        out = [r for r in range(self.n) if not rs >> r & 1]
         hh = members(hs)
-        return any(not rs >> r & 1 and all(both & row_bits[h][r] for h in hh) for r in range(n))
-
-    front = [((1 << l) - 1, (1 << n) - 1, 0, 0, 0)]
-    while front:
-        waiting = []
-        stack = front
-        while stack:  # without data: sons that keep their columns
-            hs, rs, need, ht, rt = stack.pop()
-            both = known[need][1]
-            cut = next(((h, r) for h in heights if hs >> h & 1 for r in members(rs) if not both & row_bits[h][r]), None)
+        return any(all(both >> (h * self.n + r) & 1 for h in hh) for r in out)
+
+    def go(self, node: tuple[int, int, int, int], settled: bool, need: int, both: int) -> Iterator[tuple[bool, tuple[int, int, int, int], bool, int]]:
+        """(is it a box, (heights, rows, and those settled), need columns not be looked into, bits needed). A node that is not settled has just lost columns: its closedness is still to be checked."""
+        hs, rs, *_ = node
+        if not settled and (("h_open" in self.checks and self.open_height(hs, rs, both)) or ("r_open" in self.checks and self.open_row(hs, rs, both))):
+            return
+        stack, steps = [node], 0
+        while stack:
+            if steps == STEPS:  # the rest goes on as nodes of their own
+                yield from ((False, x, True, need) for x in stack)
+                return
+            steps += 1
+            hs, rs, ht, rt = stack.pop()
+            cut = next(((h, x & -x) for h in self.heights if hs >> h & 1 and (x := rs & ~(both >> h * self.n))), None)
             if cut is None:
-                found.append((members(hs), members(rs), known[need][0]))
+                yield True, (hs, rs, ht, rt), True, need
                 continue
-            h, r = cut
-            left = hs & ~(1 << h)
-            if left.bit_count() >= t[0] and not ("h_track" in checks and ht >> h & 1) and not ("r_open" in checks and open_row(left, rs, both)):
-                stack.append((left, rs, need, ht, rt))
-            middle = rs & ~(1 << r)
-            if middle.bit_count() >= t[1] and not ("r_track" in checks and rt >> r & 1) and not ("h_open" in checks and open_height(hs, middle, both)):
-                stack.append((hs, middle, need, ht | 1 << h, rt))
-            waiting.append((hs, rs, need | row_bits[h][r], ht | 1 << h, rt | 1 << r))
-        known |= probe(ctx, base, sorted({x[2] for x in waiting} - known.keys()))
-        front = [x for x in waiting if known[x[2]][0] >= t[2] and not ("h_open" in checks and open_height(x[0], x[1], known[x[2]][1])) and not ("r_open" in checks and open_row(x[0], x[1], known[x[2]][1]))]
-        # only needs of nodes that go on can come again
-        alive = {x[2] for x in front}
-        known = {k: v for k, v in known.items() if k in alive}
-    return raw_frame(ctx.spark, found)
+            h, low = cut
+            left, middle = hs & ~(1 << h), rs & ~low
+            if left.bit_count() >= self.t[0] and not ("h_track" in self.checks and ht >> h & 1) and not ("r_open" in self.checks and self.open_row(left, rs, both)):
+                stack.append((left, rs, ht, rt))
+            if middle.bit_count() >= self.t[1] and not ("r_track" in self.checks and rt & low) and not ("h_open" in self.checks and self.open_height(hs, middle, both)):
+                stack.append((hs, middle, ht | 1 << h, rt))
+            yield False, (hs, rs, ht | 1 << h, rt | low), False, need | low << h * self.n

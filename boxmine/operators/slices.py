@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from boxmine.context import LOCAL_BITS, BoxContext
+from boxmine.context import LOCAL_BYTES, BoxContext
 from boxmine.functions import bits
 from boxmine.operators.rectangles import RECT_MINERS, rect_split
 from boxmine.results import RAW, decode, with_need
@@ -26,7 +26,7 @@ MAX_SUBSETS = 1 << 20
 
 def base_subsets(spark, size: int, least: int) -> DataFrame:
     """(hmask): all subsets with `least` members or more, as bits."""
-    if size > 62 or 2**size > MAX_SUBSETS * 4:
+    if size > 62 or 2**size > MAX_SUBSETS:
         raise ValueError(f"2^{size} sets of slices are too many; take a shorter base axis or the splitting method")
     return spark.range(1, 2**size).select(F.col("id").alias("hmask")).where(F.bit_count("hmask") >= least)
 
@@ -80,7 +80,7 @@ def rectangles_local(ctx: BoxContext, t: tuple[int, int, int], rect: str = "spli
         for r in range(n):
             on = np.unpackbits(np.frombuffer(local.ones[h][r].to_bytes(-(-local.m // 8), "little"), np.uint8), bitorder="little", count=local.m)
             rows[h] |= on.astype(np.int64) << r
-    shared = ctx.spark.sparkContext.broadcast(rows)  # l x m words, by LOCAL_BITS bounded
+    shared = ctx.spark.sparkContext.broadcast(rows)  # l x m words, by LOCAL_BYTES bounded
 
     def run(batches):
         data = shared.value
@@ -210,7 +210,7 @@ def mine_by_slices(
     if turned.l < t2[0] or turned.n < t2[1] or turned.m < t2[2]:
         return ctx.spark.createDataFrame([], RAW)
     if exec == "auto":
-        exec = "local" if turned.bits * turned.m <= LOCAL_BITS and turned.n <= bits.WORD else "distributed"
+        exec = "local" if turned.local_bytes <= LOCAL_BYTES and turned.n <= bits.WORD else "distributed"
     if prune == "auto":
         prune = "early_stop" if exec == "local" else "bit_and"
     out = drop_height_open(turned, candidates(turned, t2, rect, parallel, prune_subsets, exec), prune)

@@ -157,23 +157,24 @@ def mine_by_splitting(
 ) -> DataFrame:
     """All frequent closed boxes as (h_ids, r_ids, n_c), at thresholds (heights, rows, columns).
 
-    order: of the heights, `given`, `zero_desc` or `zero_asc`. transpose: short axes first. exec: `local` (one worker or, with parallel, many, each with
-    the whole context), `distributed` (columns stay where they are) or `auto`. budget: nodes of a task before it hands back the rest for another round.
+    order: of the heights, `given`, `zero_desc` or `zero_asc`. transpose: short axes first. exec: `auto` takes many tasks with the whole context at each worker if it
+    fits, else `distributed` (neither columns nor nodes leave the workers); `local` is one search on the driver, unless there is `parallel`. parallel: number of
+    tasks. budget: nodes of a task before it hands back the rest for another round.
     """
     if min(t) < 1:
         raise ValueError("thresholds are 1 at least")
-    from boxmine.context import LOCAL_BITS
+    from boxmine.context import LOCAL_BYTES
     from boxmine.operators.frontier import mine_distributed, mine_parallel
 
-    if exec == "distributed" or (exec == "auto" and ctx.bits * ctx.m > LOCAL_BITS):
+    if exec == "distributed" or (exec == "auto" and ctx.local_bytes > LOCAL_BYTES):
         return mine_distributed(ctx, t, order, checks)
     local, axes = ctx.local(), ctx.auto_axes() if transpose else "hrc"
     if axes != "hrc":
         local = local.transposed(axes)
     turned = tuple({"h": t[0], "r": t[1], "c": t[2]}[a] for a in axes)
     splitter = Splitter(local, turned, order, checks)
-    if parallel or budget:
-        return mine_parallel(ctx.spark, splitter, axes, parallel or 4, budget)
+    if parallel or budget or exec == "auto":
+        return mine_parallel(ctx.spark, splitter, axes, parallel or ctx.spark.sparkContext.defaultParallelism, budget)
     rows = []
     for node, _ in splitter.search([(n, 0) for n in splitter.root()]):
         h, r, c = turn_back((members(node.heights), members(node.rows), members(node.columns)), axes)
@@ -192,5 +193,3 @@ def split_trace(ctx: BoxContext, t: tuple[int, int, int], order: str = "given")
     name = lambda mask, xs: ",".join(xs[i] for i in members(mask))
     rows = [(level, branch, name(x.heights, ctx.h_labels), name(x.rows, ctx.r_labels), name(x.columns, cs), fate) for level, _, branch, x, fate in s.trace()]
     return ctx.spark.createDataFrame(rows, "level int, branch string, h_set string, r_set string, c_set string, fate string")
-
-

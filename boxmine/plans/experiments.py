@@ -1,4 +1,5 @@
-"""The experiments: how methods and their settings compare, on the given tables and the generator. Counters beside seconds, for seconds depend on the machine.
+"""The experiments: how methods and their settings compare, on the given tables and the generator. Each yields rows with the same columns; counters stand beside seconds, for
+seconds depend on the machine. As queries they run whenever they are called: a plan can't time itself.
 
     python -m boxmine.plans.experiments [folder of tables] [names]
 """
@@ -7,21 +8,30 @@ from __future__ import annotations
 
 import sys
 import time
+from collections.abc import Callable, Iterator
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 from boxmine.context import BoxContext
-from boxmine.operators.frontier import mine_parallel
-from boxmine.operators.slices import base_subsets, mine_by_slices
+from boxmine.operators.slices import MAX_SUBSETS, mine_by_slices
 from boxmine.operators.splitting import Splitter, mine_by_splitting
 from boxmine.shipping import ship
 from boxmine.sources import generator, tables
 
+#: Axis length up to which slice combination is run over generated heights; beyond, its sets of slices are counted.
+HEIGHTS_RUN = 10
 
-def timed(f) -> tuple[float, int]:
+
+def timed(f: Callable[[], DataFrame]) -> tuple[float, int]:
     began = time.perf_counter()
     n = f().count()
-    return round(time.perf_counter() - began, 2), n
+    return round(time.perf_counter() - began, 3), n
+
+
+def loaded(ctx: BoxContext) -> BoxContext:
+    """With what is kept of a context in place, so that the first run isn't charged for it."""
+    ctx.local()
+    return ctx
 
 
 def nodes(ctx: BoxContext, t: tuple[int, int, int], order: str) -> tuple[float, int, int]:
@@ -30,88 +40,96 @@ def nodes(ctx: BoxContext, t: tuple[int, int, int], order: str) -> tuple[float,
     s = Splitter(ctx.local().transposed(axes), tuple({"h": t[0], "r": t[1], "c": t[2]}[a] for a in axes), order)
     began = time.perf_counter()
     found = sum(1 for _ in s.search([(x, 0) for x in s.root()]))
-    return round(time.perf_counter() - began, 2), s.counters["nodes"], found
+    return round(time.perf_counter() - began, 3), s.counters["nodes"], found
 
 
-def slice_order(spark, d):
+def slice_order(spark: SparkSession, d: str) -> Iterator[tuple]:
     """Orders of the slices while each threshold rises."""
-    ctx = tables.context(spark, d, "w4")
-    for t in ((2, 2, ctx.m // 5), (4, 2, ctx.m // 5), (2, 4, ctx.m // 5), (2, 2, ctx.m // 4)):
+    ctx = loaded(tables.context(spark, d, "w4"))
+    for t in ((2, 2, ctx.m // 5), (3, 2, ctx.m // 5), (4, 2, ctx.m // 5), (2, 3, ctx.m // 5), (2, 4, ctx.m // 5), (2, 2, ctx.m * 9 // 40), (2, 2, ctx.m // 4)):
         for order in ("zero_desc", "given", "zero_asc"):
-            s, n, k = nodes(ctx, t, order)
-            yield {"thresholds": t, "order": order, "seconds": s, "nodes": n, "boxes": k}
+            yield *t, order, *nodes(ctx, t, order)
 
 
-def vary_min_c(spark, d):
-    """Slice combination on either short axis against splitting while the columns' threshold rises."""
-    for w in ("w4", "w5"):
-        ctx = tables.context(spark, d, w)
-        ctx.local()
-        for share in (0.14, 0.16, 0.18, 0.20, 0.25):
-            t = (2, 2, int(ctx.m * share))
-            row = {"data": w, "thresholds": t}
-            for name, f in {"slices_r": lambda: mine_by_slices(ctx, t, base="r"), "slices_h": lambda: mine_by_slices(ctx, t, base="h"), "splitting": lambda: mine_by_splitting(ctx, t, parallel=8)}.items():  # noqa: B023
-                if name == "slices_h" and ctx.l > 14:
-                    continue
-                row[name], row["boxes"] = timed(f)
-            yield row
+def both(ctx: BoxContext, t: tuple[int, int, int], with_h: bool, parallel: int = 8) -> tuple:
+    """Seconds of slices over rows, over heights (none if left out) and of splitting; boxes, and whether all agree."""
+    a, n = timed(lambda: mine_by_slices(ctx, t, base="r", parallel=parallel))
+    h, k = timed(lambda: mine_by_slices(ctx, t, base="h", parallel=parallel)) if with_h else (None, n)
+    b, m = timed(lambda: mine_by_splitting(ctx, t, parallel=parallel))
+    return a, h, b, n, n == k == m
 
 
-def vary_min_h_r(spark, d):
-    ctx = tables.context(spark, d, "w4")
-    ctx.local()
-    for i in (0, 1):
-        for x in (2, 3, 4):
-            t = [2, 2, int(ctx.m * 0.16)]
-            t[i] = x
-            t = tuple(t)
-            a, n = timed(lambda: mine_by_slices(ctx, t, base="r"))  # noqa: B023
-            b, k = timed(lambda: mine_by_splitting(ctx, t, parallel=8))  # noqa: B023
-            yield {"thresholds": t, "slices_r": a, "splitting": b, "boxes": n, "same": n == k}
-
-
-def processors(spark, d):
-    """Both methods in p tasks. Beyond the machine's cores more tasks are no more processors."""
-    ctx = tables.context(spark, d, "w5")
-    ctx.local()
-    t = (2, 2, int(ctx.m * 0.14))
-    first = {}
-    for p in (1, 2, 4, 8, 16, 32):
-        a, n = timed(lambda: mine_by_slices(ctx, t, base="r", parallel=p))  # noqa: B023
-        b, k = timed(lambda: mine_by_splitting(ctx, t, parallel=p))  # noqa: B023
-        first = first or {"a": a, "b": b}
-        yield {"p": p, "slices_r": a, "splitting": b, "speedup_slices": round(first["a"] / a, 2), "speedup_splitting": round(first["b"] / b, 2), "boxes": n, "same": n == k}
+def vary_min_c(spark: SparkSession, d: str) -> Iterator[tuple]:
+    """Slice combination on either short axis against splitting while the columns' threshold rises, on both sets (heights of the second are too many to combine in reasonable time)."""
+    for w in ("w4", "w5"):
+        ctx = loaded(tables.context(spark, d, w))
+        for share in (0.14, 0.16, 0.18, 0.20, 0.25):
+            t = (2, 2, max(1, int(ctx.m * share)))
+            yield w, *t, *both(ctx, t, w == "w4")
 
 
-def vary_heights(spark, d):
-    """More and more heights, 20 rows, 1000 columns, some 30% ones."""
+def vary_min_h_r(spark: SparkSession, d: str) -> Iterator[tuple]:
+    """The same while the threshold of heights or of rows rises, that of columns fixed."""
+    for w in ("w4", "w5"):
+        ctx = loaded(tables.context(spark, d, w))
+        for i in (0, 1):
+            for x in (2, 3, 4):
+                t = [2, 2, max(1, int(ctx.m * 0.16))]
+                t[i] = x
+                yield w, *t, *both(ctx, tuple(t), False)
+
+
+def processors(spark: SparkSession, d: str) -> Iterator[tuple]:
+    """Both methods in p tasks, on the second set. Beyond the machine's cores more tasks are no more processors."""
+    ctx = loaded(tables.context(spark, d, "w5"))
+    t = (2, 2, max(1, int(ctx.m * 0.14)))
+    mine_by_splitting(ctx, t, parallel=8).count()  # workers are up
+    for method, f in {"slices": lambda p: mine_by_slices(ctx, t, base="r", parallel=p), "splitting": lambda p: mine_by_splitting(ctx, t, parallel=p)}.items():
+        first = None
+        for p in (1, 2, 4, 8, 16, 32):
+            s, n = timed(lambda: f(p))  # noqa: B023
+            first = first or s
+            yield method, p, s, round(first / s, 3), round(first / s / p, 3), n
+
+
+def vary_heights(spark: SparkSession, d: str, run: int = HEIGHTS_RUN) -> Iterator[tuple]:
+    """More and more heights, 20 rows, 1000 columns, some 30% ones: seven sets."""
     for l in (8, 10, 12, 14, 16, 18, 20):
-        ctx, t = generator.generated(spark, l, 20, 1000), (3, 3, 30)
-        ctx.local()
+        ctx, t = loaded(generator.generated(spark, l, 20, 1000)), (3, 3, 30)
         b, n = timed(lambda: mine_by_splitting(ctx, t, parallel=8))  # noqa: B023
-        row = {"heights": l, "splitting": b, "boxes": n, "sets_of_slices": base_subsets(spark, l, 3).count()}
-        if l <= 12:
-            row["slices_h"], k = timed(lambda: mine_by_slices(ctx, t, base="h"))  # noqa: B023
-            row["same"] = n == k
-        yield row
+        a, k = timed(lambda: mine_by_slices(ctx, t, base="h", parallel=8)) if l <= run else (None, n)  # noqa: B023
+        yield l, b, a, sum(_choose(l, i) for i in range(3, l + 1)), n, n == k
 
 
-def large(spark, d):
-    """100 x 100 x 10000 with some 10% ones: splitting in 1 and in 8 tasks; slice combination refuses a base axis of 100."""
-    ctx = generator.generated(spark, 100, 100, 10000, 95, generator.scaled_boxes(5, 5, 10))
-    ctx.local()
-    for t in ((79, 39, 345), (75, 75, 200), (80, 80, 200), (85, 70, 200)):
-        s = Splitter(ctx.local(), t)
-        one, n = timed(lambda: mine_parallel(spark, s, "hrc", 1))  # noqa: B023
-        eight, k = timed(lambda: mine_parallel(spark, s, "hrc", 8))  # noqa: B023
-        yield {"thresholds": t, "p1": one, "p8": eight, "boxes": n, "same": n == k}
-    try:
-        mine_by_slices(ctx, (79, 39, 345), base="h").count()
-    except ValueError as e:
-        yield {"slices": str(e)}
+def _choose(n: int, k: int) -> int:
+    from math import comb
+
+    return comb(n, k)
+
+
+def large(spark: SparkSession, d: str) -> Iterator[tuple]:
+    """100 x 100 x 10000 with some 10% ones and planted boxes: splitting in 1 and in 8 tasks while each threshold rises. A base axis of 100 has over MAX_SUBSETS sets: slice combination refuses."""
+    ctx = loaded(generator.generated(spark, 100, 100, 10000, 95, generator.scaled_boxes(5, 5, 10)))
+    for t in ((79, 39, 345), (80, 39, 345), (79, 40, 345), (79, 39, 350)):
+        one, n = timed(lambda: mine_by_splitting(ctx, t, parallel=1))  # noqa: B023
+        eight, k = timed(lambda: mine_by_splitting(ctx, t, parallel=8))  # noqa: B023
+        yield *t, one, eight, n, n == k, 2**100 <= MAX_SUBSETS
+
+
+_T = "min_h int, min_r int, min_c int"
+EXPERIMENTS: dict[str, tuple[Callable[[SparkSession, str], Iterator[tuple]], str]] = {
+    "slice_order": (slice_order, f"{_T}, height_order string, seconds double, nodes bigint, boxes bigint"),
+    "vary_min_c": (vary_min_c, f"data string, {_T}, slices_r double, slices_h double, splitting double, boxes bigint, same boolean"),
+    "vary_min_h_r": (vary_min_h_r, f"data string, {_T}, slices_r double, slices_h double, splitting double, boxes bigint, same boolean"),
+    "processors": (processors, "method string, p int, seconds double, speedup double, efficiency double, boxes bigint"),
+    "vary_heights": (vary_heights, "heights int, splitting double, slices_h double, sets_of_slices bigint, boxes bigint, same boolean"),
+    "large": (large, f"{_T}, tasks_1 double, tasks_8 double, boxes bigint, same boolean, slices_start boolean"),
+}
 
 
-EXPERIMENTS = {"slice_order": slice_order, "vary_min_c": vary_min_c, "vary_min_h_r": vary_min_h_r, "processors": processors, "vary_heights": vary_heights, "large": large}
+def result(spark: SparkSession, d: str, name: str) -> DataFrame:
+    run, schema = EXPERIMENTS[name]
+    return spark.createDataFrame(list(run(spark, d)), schema)  # a row a setting
 
 
 def main(args: list[str]) -> None:
@@ -120,9 +138,10 @@ def main(args: list[str]) -> None:
     spark.sparkContext.setLogLevel("ERROR")
     ship(spark)
     for name in args[1:] or EXPERIMENTS:
-        print(f"# {name}")
-        for row in EXPERIMENTS[name](spark, d):
-            print(row, flush=True)
+        run, schema = EXPERIMENTS[name]
+        print(f"# {name}: {schema}")
+        for row in run(spark, d):
+            print(*row, sep="\t", flush=True)
 
 
 if __name__ == "__main__":

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from boxmine.context import BoxContext
@@ -29,13 +29,65 @@ def slice_counts(ctx: BoxContext, t: tuple[int, int, int]) -> DataFrame:
     return ctx.spark.createDataFrame(list(rows.items()), "metric string, value bigint")
 
 
+def tree_depth(splitter: Splitter) -> int:
+    """Splits on the longest path of the search tree."""
+    stack, deepest = [(x, 0, 0) for x in splitter.root()], 0
+    while stack:
+        node, i, depth = stack.pop()
+        while i < len(splitter.blockers) and not splitter.hits(node, i):
+            i += 1
+        deepest = max(deepest, depth)
+        if i < len(splitter.blockers):
+            stack += [(son, i + 1, depth + 1) for _, son, fate in splitter.sons(node, i) if fate == "kept"]
+    return deepest
+
+
 def split_counts(ctx: BoxContext, t: tuple[int, int, int], order: str = "zero_desc") -> DataFrame:
-    """(metric, value): blockers, nodes, boxes and the sons that each rule dropped."""
+    """(metric, value): blockers, depth of the tree, nodes, boxes and the sons that each rule dropped."""
     s = Splitter(ctx.local(), t, order)
     for _ in s.search([(n, 0) for n in s.root()]):
         pass
     names = ("nodes", "boxes", "support", "h_track", "r_track", "h_open", "r_open")
-    return ctx.spark.createDataFrame([("blockers", len(s.blockers)), *[(k, s.counters[k]) for k in names]], "metric string, value bigint")
+    return ctx.spark.createDataFrame([("blockers", len(s.blockers)), ("depth", tree_depth(s)), *[(k, s.counters[k]) for k in names]], "metric string, value bigint")
+
+
+def shuffled_bytes(spark: SparkSession) -> int:
+    """Bytes that all stages of the session so far have written for shuffles."""
+    sc = spark.sparkContext
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    stages = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), sc._jvm.java.util.ArrayList())
+    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
+
+
+def traffic(ctx: BoxContext, t: tuple[int, int, int]) -> DataFrame:
+    """(form, broadcast, shuffled, passes): bytes that each form sends to every worker and shuffles, and how often it reads the signatures. Runs all of them."""
+    import pickle
+
+    from boxmine.operators import frontier
+    from boxmine.operators.slices import mine_by_slices
+    from boxmine.operators.splitting import mine_by_splitting
+
+    local = len(pickle.dumps(ctx.local()))
+    passes, probe = [0], frontier.probe
+
+    def counted(*a):
+        passes[0] += 1
+        return probe(*a)
+
+    forms = {
+        "splitting, context at workers": (local, 1, lambda: mine_by_splitting(ctx, t, parallel=4)), "splitting, distributed": (0, None, lambda: mine_by_splitting(ctx, t, exec="distributed")),
+        "slices, context at workers": (8 * ctx.l * ctx.m + local, 1, lambda: mine_by_slices(ctx, t, base="h", exec="local")), "slices, distributed": (0, 2, lambda: mine_by_slices(ctx, t, base="h", exec="distributed")),
+    }
+    rows = []
+    frontier.probe = counted
+    try:
+        for name, (sent, reads, run) in forms.items():
+            before = shuffled_bytes(ctx.spark)
+            n = run().count()
+            rows.append((name, sent, shuffled_bytes(ctx.spark) - before, passes[0] if reads is None else reads, n))
+    finally:
+        frontier.probe = probe
+    return ctx.spark.createDataFrame(rows, "form string, broadcast bigint, shuffled bigint, passes bigint, boxes bigint")
 
 
 def exactness(found: DataFrame, truth: DataFrame) -> DataFrame:

@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 from boxmine.context import BoxContext, ContextSpec
 from boxmine.functions import bits, support
 from boxmine.operators import baselines, slices, splitting
-from boxmine.plans import measures, oracle, planner
-from boxmine.results import decode
+from boxmine.plans import experiments, measures, oracle, planner
+from boxmine.results import decode, with_columns
 from boxmine.shipping import ship
 from boxmine.sources import generator, tables
 from boxmine.storage import written
@@ -69,6 +69,7 @@ _SUMMED = f"WITH facts AS ({oracle.FACTS['w2']}), s AS (SELECT h, r, c, cast(sum
 for name, spec, where in (
     ("ctx_threshold", {"binarizer": "threshold", "least": 60}, "v >= 60"),
     ("ctx_global_mean", {"binarizer": "global_mean"}, "v * (SELECT count(*) FROM s) >= (SELECT sum(v) FROM s)"),
+    ("ctx_quantile", {"binarizer": "quantile", "quantile": 0.75}, "v >= (SELECT quantile_disc(v, 0.75) FROM s)"),
     ("ctx_column_mean", {"binarizer": "column_mean"}, "v * (SELECT count(*) FROM s x WHERE x.c = s.c) >= (SELECT sum(v) FROM s x WHERE x.c = s.c)"),
 ):
     add(name, lambda spark, d, spec=spec: tables.context(spark, d, "w2", **spec).cells.select("h", "r", "c"), _SUMMED + f"SELECT h, r, c FROM s WHERE {where}")
@@ -83,8 +84,18 @@ def _names(spark: SparkSession, xs: list[str], name: str) -> DataFrame:
     return spark.createDataFrame([(x,) for x in xs], f"{name} string")
 
 
-add("support_rows", lambda s, d: _names(s, support.support_rows((c := tables.context(s, d, "w2")), _H[:1], _names(s, c.signatures.agg(F.min("c")).first()[:1], "c")), "r"), with_(oracle.cells, "w2") + f"SELECT r FROM cells WHERE h = '{_H[0]}' AND c = (SELECT min(c) FROM axc)")
-add("support_heights", lambda s, d: _names(s, support.support_heights((c := tables.context(s, d, "w2")), _R[:1], _names(s, c.signatures.agg(F.min("c")).first()[:1], "c")), "h"), with_(oracle.cells, "w2") + f"SELECT h FROM cells WHERE r = '{_R[0]}' AND c = (SELECT min(c) FROM axc)")
+_FULLEST = lambda where: f"(SELECT c FROM cells WHERE {where} GROUP BY c ORDER BY count(*) DESC, c LIMIT 1)"
+
+
+def _fullest(c: BoxContext, where: str) -> list[str]:
+    """The column with most ones there."""
+    return [c.cells.where(where).groupBy("c").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "c").first()["c"]]
+
+
+add("support_rows", on("w2", lambda c: _names(c.spark, support.support_rows(c, _H[:1], _names(c.spark, _fullest(c, f"h = '{_H[0]}'"), "c")), "r")), with_(oracle.cells, "w2") + f"SELECT r FROM cells WHERE h = '{_H[0]}' AND c = " + _FULLEST(f"h = '{_H[0]}'"))
+add("support_heights", on("w2", lambda c: _names(c.spark, support.support_heights(c, _R[:1], _names(c.spark, _fullest(c, f"r = '{_R[0]}'"), "c")), "h")), with_(oracle.cells, "w2") + f"SELECT h FROM cells WHERE r = '{_R[0]}' AND c = " + _FULLEST(f"r = '{_R[0]}'"))
+add("join_anti_zeros", on("w2", lambda c: _names(c.spark, c.h_labels, "h").join(_names(c.spark, c.r_labels, "r")).join(c.signatures.select("c")).join(c.cells, ["h", "r", "c"], "left_anti")), with_(oracle.cells, "w2") + "SELECT h, r, c FROM axh CROSS JOIN axr CROSS JOIN axc ANTI JOIN cells USING (h, r, c)")
+add("box_is_frequent", on("w2", lambda c: decode(c, planner.mine(c, T)).select("h_set", "r_set", "c_set", support.frequent(F.col("n_h"), F.col("n_r"), F.col("n_c"), (3, 3, 4)).alias("frequent"))), boxes("w2", T, "SELECT h_set, r_set, c_set, n_h >= 3 AND n_r >= 3 AND n_c >= 4 AS frequent FROM decoded"))
 add("support_counts", on("w1", lambda c: c.spark.createDataFrame([("h", len(support.support_heights(c, ["r1", "r2"], ["c1", "c2", "c3"]))), ("r", len(support.support_rows(c, ["h2"], ["c5"]))), ("c", support.support_columns(c, ["h1"], ["r4"]).count())], "axis string, n bigint")), "SELECT * FROM (VALUES ('h', 2::BIGINT), ('r', 2), ('c', 2)) AS t(axis, n)")
 add(
     "box_is_closed",
@@ -99,7 +110,7 @@ def _label(c: BoxContext, axis: str):
     return labels(f"{axis}_ids", c.h_labels if axis == "h" else c.r_labels)
 
 
-add("box_closure", on("w1", lambda c: c.spark.createDataFrame([(order, *map(",".join, support.close(c, ["h1"], ["r1"], ["c1"], order))) for order in ("chr", "rhc")], "axes string, h_set string, r_set string, c_set string")))
+add("box_closure", on("w1", lambda c: c.spark.createDataFrame([(order, *map(",".join, support.close(c, ["h1"], ["r1"], ["c1"], order))) for order in ("chr", "rhc")], "axes string, h_set string, r_set string, c_set string")), "SELECT * FROM (VALUES ('chr', 'h1,h2', 'r1', 'c1,c2,c3,c5'), ('rhc', 'h1,h3', 'r1,r2,r3', 'c1,c2,c3')) AS t(axes, h_set, r_set, c_set)")
 
 # --- slice combination
 _MERGED = ",\nhms AS (SELECT hm FROM (SELECT unnest(range(1, cast(1 << (SELECT l FROM size) AS BIGINT))) AS hm) WHERE bit_count(hm) >= 2),\nmasks AS (SELECT hm, c, bit_and(cast((s >> cast(hi * (SELECT n FROM size) AS HUGEINT)) & ((1 << (SELECT n FROM size)) - 1) AS BIGINT)) AS rowmask FROM hms JOIN axh ON (hm >> hi) & 1 = 1 CROSS JOIN sig GROUP BY hm, c)"
@@ -131,6 +142,7 @@ add("slices_trace_w1", on("w1", lambda c: slices.slices_trace(c, T).select("h_se
 for name, w, how in (
     ("split_default", "w2", {}), ("split_order_given", "w2", {"order": "given"}), ("split_order_asc", "w2", {"order": "zero_asc"}), ("split_not_transposed", "w12", {"transpose": False}), ("split_parallel", "w12", {"parallel": 4}),
     ("split_budget", "w2", {"parallel": 4, "budget": 200}), ("split_distributed", "w14", {"exec": "distributed"}),
+    ("split_distributed_w2", "w2", {"exec": "distributed"}), ("split_distributed_w12", "w12", {"exec": "distributed"}), ("split_serial", "w2", {"exec": "local"}),
 ):
     add(name, on(w, lambda c, how=how: splitting.split_boxes(c, T, **how)), boxes(w))
 add("split_trace_w1", on("w1", lambda c: splitting.split_trace(c, T).groupBy(F.col("level").cast("long").alias("level")).agg(F.sum(F.when(F.col("fate") == "kept", 1).otherwise(0)).alias("alive"))), "SELECT * FROM (VALUES (1::BIGINT, 3::BIGINT), (2, 4), (3, 5), (4, 7), (5, 10), (6, 12), (7, 8), (8, 7), (9, 6), (10, 5)) AS t(level, alive)")
@@ -151,7 +163,7 @@ add("fcb_w5", on("w5", lambda c: slices.slice_boxes(c, (2, 2, max(1, c.m // 5)),
 add("fcb_w11", on("w11", lambda c: splitting.split_boxes(c, (4, 6, max(4, c.m // 12)), parallel=8)))
 add("fcb_w10_all", lambda s, d: splitting.split_boxes(BoxContext.from_facts(tables.days_events_users(s, d, 366), ContextSpec("h", "r", "c", "v", binarizer="presence")), (2, 2, 6), parallel=8))
 add("fcb_w13", on("w13", lambda c: splitting.split_boxes(c, (2, 2, max(2, c.m // 25)), parallel=8)))
-add("fcb_w16", on("w16", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m * 3 // 50)))))
+add("fcb_w16", on("w16", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m * 3 // 50)))), boxes("w16", (2, 2, 1), "SELECT * FROM decoded").replace("HAVING count(*) >= 1", "HAVING count(*) >= greatest(1, (SELECT count(*) FROM axc) * 3 // 50)"))
 add("fcb_w17", on("w17", lambda c: _sets(c, slices.mine_by_slices(c, (2, 4, 20), base="h"))))
 add("fcb_w21", on("w21", lambda c: _sets(c, slices.mine_by_slices(c, (2, 2, 10), base="h"))))
 add("fcb_generated", lambda s, d: splitting.split_boxes(generator.generated(s, 8, 20, 1000), (3, 3, 30), parallel=8))
@@ -168,7 +180,7 @@ for name, i in (("sweep_minh", 0), ("sweep_minr", 1), ("sweep_minc", 2)):
 
     add(name, on("w2", _sweep), boxes("w2", T, f"SELECT cast(x AS BIGINT) AS threshold, (SELECT count(*) FROM decoded WHERE {('n_h', 'n_r', 'n_c')[i]} >= x) AS n_boxes FROM (VALUES (2), (3), (4)) AS t(x)"))
 add("measure_slice_counts", on("w2", lambda c: measures.slice_counts(c, T).where("metric in ('merged_slices', 'candidates', 'boxes', 'dropped')")), f"{_CAND}, kept AS ({_KEPT}), n AS (SELECT (SELECT count(*) FROM hms) AS s, (SELECT count(*) FROM cand) AS c, (SELECT count(*) FROM kept) AS b) SELECT 'merged_slices' AS metric, s AS value FROM n UNION ALL SELECT 'candidates', c FROM n UNION ALL SELECT 'boxes', b FROM n UNION ALL SELECT 'dropped', c - b FROM n")
-add("measure_split_counts", on("w1", lambda c: measures.split_counts(c, T, "given")), "SELECT * FROM (VALUES ('blockers', 10::BIGINT), ('nodes', 30), ('boxes', 5), ('support', 31), ('h_track', 5), ('r_track', 4), ('h_open', 4), ('r_open', 2)) AS t(metric, value)")
+add("measure_split_counts", on("w1", lambda c: measures.split_counts(c, T, "given")), "SELECT * FROM (VALUES ('blockers', 10::BIGINT), ('depth', 5), ('nodes', 30), ('boxes', 5), ('support', 31), ('h_track', 5), ('r_track', 4), ('h_open', 4), ('r_open', 2)) AS t(metric, value)")
 add("measure_order_nodes", on("w2", lambda c: c.spark.createDataFrame([(o, r["value"]) for o in ("given", "zero_desc", "zero_asc") for r in measures.split_counts(c, T, o).where("metric = 'nodes'").collect()], "height_order string, nodes bigint")))
 add("measure_post_filter_cells", on("w2", lambda c: measures.slice_counts(c, T).where("metric like 'cells%'")))
 add("measure_exactness", on("w15", lambda c: measures.exactness(splitting.split_boxes(c, T), baselines.brute_boxes(c, T))), "SELECT 0::BIGINT AS missing, 0::BIGINT AS spurious, 0::BIGINT AS duplicates")
@@ -256,10 +268,24 @@ add(
     + "\nSELECT cast(p AS BIGINT) AS part, (SELECT count(*) FROM boxes WHERE n_c >= (SELECT count(*) FROM axc) // p) AS by_splitting, (SELECT count(*) FROM boxes WHERE n_c >= (SELECT count(*) FROM axc) // p) AS by_slices FROM (VALUES (7), (6), (5), (4)) AS t(p)",
 )
 add("experiment_base_axis", on("w15", lambda c: c.spark.createDataFrame([(b, slices.mine_by_slices(c, T, base=b).count()) for b in ("h", "r")], "base string, n_boxes bigint")), boxes("w15", T, "SELECT b AS base, (SELECT count(*) FROM decoded) AS n_boxes FROM (VALUES ('h'), ('r')) AS t(b)"))
-add("experiment_heights", lambda s, d: s.createDataFrame([(l, splitting.mine_by_splitting(generator.generated(s, l, 20, 1000), (3, 3, 30), parallel=8).count(), slices.base_subsets(s, l, 3).count()) for l in (8, 12, 16)], "heights bigint, n_boxes bigint, sets_of_slices bigint"))
+add("long_form", on("w2", lambda c: with_columns(c, splitting.mine_by_splitting(c, T)).select(_label(c, "h").alias("h_set"), _label(c, "r").alias("r_set"), "n_c", "c")), boxes("w2", T, "SELECT h_set, r_set, n_c, unnest(string_split(c_set, ',')) AS c FROM decoded"))
+for name in experiments.EXPERIMENTS:
+    add(f"experiment_{name}", lambda s, d, name=name: experiments.result(s, d, name))
+add("measure_wall_seconds", on("w2", lambda c: c.spark.createDataFrame([(name, measures.wall_seconds(f(c, T))) for name, f in (("splitting", splitting.split_boxes), ("slices", slices.slice_boxes))], "method string, seconds double")))
+add("measure_traffic", on("w2", lambda c: measures.traffic(c, T)))
 add("maximal_filter", on("w1", lambda c: support.keep_maximal(splitting.split_boxes(c, (1, 1, 1)).select("h_set", "r_set", "c_set"))), boxes("w1", (1, 1, 1), "SELECT h_set, r_set, c_set FROM decoded"))
 add("planner_choice", on("w2", lambda c: c.spark.createDataFrame([(planner.pick_base(c), c.auto_axes(), planner.choose(c, T))], "base string, axes string, method string")))
-add("speedup_table", lambda s, d: measures.speedup_table(s, {1: 8.0, 2: 4.0, 4: 2.5, 8: 1.6}).select(F.col("p").cast("long").alias("p"), "seconds", "speedup", "efficiency"), "SELECT cast(p AS BIGINT) AS p, cast(s AS DOUBLE) AS seconds, 8.0::DOUBLE / s AS speedup, 8.0::DOUBLE / s / p AS efficiency FROM (VALUES (1, 8.0::DOUBLE), (2, 4.0), (4, 2.5), (8, 1.6)) AS t(p, s)")
+
+
+def _speedup(s: SparkSession, d: str) -> DataFrame:
+    """Speed-up and efficiency of splitting in tasks, measured."""
+    c = experiments.loaded(tables.context(s, d, "w4"))
+    run = lambda p: experiments.timed(lambda: splitting.mine_by_splitting(c, (2, 2, max(1, c.m // 6)), parallel=p))[0]
+    run(8)
+    return measures.speedup_table(s, {p: run(p) for p in (1, 2, 4, 8)}).select(F.col("p").cast("long").alias("p"), "seconds", "speedup", "efficiency")
+
+
+add("speedup_table", _speedup)
 add("generated_cells", lambda s, d: generator.cells(s, 8, 20, 200, 280).groupBy("h").agg(F.count("*").alias("ones")), """WITH g AS (SELECT h, r, c, (48271 * ((73856093 * h + 19349663 * r + 83492791 * c) % 2147483647)) % 2147483647 AS x FROM range(8) AS a(h), range(20) AS b(r), range(200) AS d(c))
 SELECT h, count(*) AS ones FROM g WHERE (x // 7 + (x % 65536) * 16807) % 2147483647 % 1000 < 280 OR (h < 5 AND r < 6 AND c >= 100 AND c < 180) OR (h >= 2 AND h < 8 AND r >= 4 AND r < 10 AND c >= 300 AND c < 360) OR (h < 4 AND r >= 15 AND r < 20 AND c >= 150 AND c < 200) GROUP BY h""")
 add("fcb_large_generated", lambda s, d: decode(c := generator.generated(s, 30, 30, 1000, 95, generator.scaled_boxes(1.5, 1.5, 1)), splitting.mine_by_splitting(c, (12, 10, 30), parallel=8)))

@@ -6,7 +6,7 @@ import random
 
 from pyspark.sql import DataFrame
 
-from boxmine.context import LOCAL_BITS, BoxContext
+from boxmine.context import LOCAL_BYTES, BoxContext
 from boxmine.functions.bits import WORD
 from boxmine.operators.slices import MAX_SUBSETS, mine_by_slices
 from boxmine.operators.splitting import Splitter, mine_by_splitting
@@ -41,7 +41,7 @@ def choose(ctx: BoxContext, t: tuple[int, int, int]) -> str:
     other = sorted((ctx.l, ctx.n, ctx.m))[1]
     if base > 30 or 2**base > MAX_SUBSETS or other > WORD:
         return "splitting"
-    if ctx.bits * ctx.m > LOCAL_BITS:
+    if ctx.local_bytes > LOCAL_BYTES:
         return "slices" if 2**base <= 4096 else "splitting"
     groups = min(ctx.m, 2**other)
     return "slices" if 2**base * groups <= 8 * estimate_nodes(Splitter(ctx.local(), t)) * max(1, ctx.m // 64) else "splitting"

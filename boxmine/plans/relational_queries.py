@@ -141,11 +141,6 @@ def join_semi(spark, d):
     return read(spark, d, "customer").join(urgent, F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey")
 
 
-@query("SELECT c_custkey FROM customer ANTI JOIN orders ON c_custkey = o_custkey")
-def join_anti_zeros(spark, d):
-    return read(spark, d, "customer").join(read(spark, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
-
-
 @query("SELECT p_partkey, b.lo FROM part JOIN (SELECT i * 10 AS lo, i * 10 + 15 AS hi FROM range(6) AS t(i)) b ON p_size >= b.lo AND p_size < b.hi")
 def join_range_bucket(spark, d):
     """Ranges cut into buckets of ten, so that the join is on equal buckets and the range is tested after."""

@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from boxmine.context import BoxContext
 from boxmine.functions import bits
 
+#: Columns of a box that become one value.
+LARGEST = 5_000_000
 RAW = "h_ids array<int>, r_ids array<int>, n_c bigint"
 
 
@@ -27,14 +29,17 @@ def labels(ids: str, names: list[str]):
 
 
 def with_columns(ctx: BoxContext, raw: DataFrame) -> DataFrame:
-    """Long form: a row for each box and each of its columns (c). The raw boxes are the small side; Spark sends them only if they are."""
-    need = with_need(ctx, raw)
-    return need.join(ctx.signatures, bits.contains(ctx.words, [f"k{w}" for w in range(len(ctx.words))])).select("h_ids", "r_ids", "n_c", "c")
+    """Long form, for boxes of any size: a row for each box and each of its columns (c). Boxes meet the different signatures, and these their columns by equality."""
+    need, ks = with_need(ctx, raw), [f"k{w}" for w in range(len(ctx.words))]
+    some = ctx.signatures.where(" or ".join(f"{w} != 0" for w in ctx.words))  # a box has a cell
+    held = need.join(some.select(*ctx.words).distinct(), bits.contains(ctx.words, ks))
+    return held.join(some, ctx.words).select("h_ids", "r_ids", "n_c", "c")
 
 
 def decode(ctx: BoxContext, raw: DataFrame) -> DataFrame:
-    """h_set, r_set, c_set (labels, sorted, joined by commas) and n_h, n_r, n_c."""
-    whole = with_columns(ctx, raw).groupBy("h_ids", "r_ids").agg(F.array_join(F.array_sort(F.collect_list("c")), ",").alias("c_set"), F.count("*").alias("n_c"))
+    """h_set, r_set, c_set (labels, sorted, joined by commas) and n_h, n_r, n_c. A box's columns become one value: for answers of up to LARGEST columns a box; with_columns has others."""
+    fit = raw.withColumn("n_c", F.when(F.col("n_c") <= LARGEST, F.col("n_c")).otherwise(F.raise_error(F.lit("a box of too many columns for one value; take with_columns")).cast("bigint")))
+    whole = with_columns(ctx, fit).groupBy("h_ids", "r_ids").agg(F.array_join(F.array_sort(F.collect_list("c")), ",").alias("c_set"), F.count("*").alias("n_c"))
     return whole.select(
         labels("h_ids", ctx.h_labels).alias("h_set"), labels("r_ids", ctx.r_labels).alias("r_set"), "c_set",
         F.size("h_ids").cast("long").alias("n_h"), F.size("r_ids").cast("long").alias("n_r"), "n_c",

@@ -52,10 +52,10 @@ def region_segment_brand(spark, d):
 MEASURES = {"1_lines": ("sum", None), "2_quantity": ("sum", "l_quantity"), "3_price": ("sum", "l_extendedprice"), "4_discount": ("sum", "l_discount"), "5_tax": ("sum", "l_tax"), "6_max_quantity": ("max", "l_quantity"), "7_max_price": ("max", "l_extendedprice"), "8_max_discount": ("max", "l_discount"), "9_max_tax": ("max", "l_tax")}
 
 
-def part_measures(spark, d, period: Column, where: str = "true") -> DataFrame:
+def part_measures(spark, d, period: Column) -> DataFrame:
     """Nine measures of each part in each period, one row each."""
     scaled = lambda c: F.lit(1) if c is None else F.col(c).cast("long") if c == "l_quantity" else cents(c)
-    rows = read(spark, d, "lineitem").select(period.cast("string").alias("h"), F.col("l_partkey").alias("c"), *[x for x in ("l_quantity", "l_extendedprice", "l_discount", "l_tax")]).where(where)
+    rows = read(spark, d, "lineitem").select(period.cast("string").alias("h"), F.col("l_partkey").alias("c"), *[x for x in ("l_quantity", "l_extendedprice", "l_discount", "l_tax")])
     wide = rows.groupBy("h", "c").agg(*[(F.sum if how == "sum" else F.max)(scaled(c)).cast("long").alias(name) for name, (how, c) in MEASURES.items()])
     return facts(wide.unpivot(["h", "c"], list(MEASURES), "r", "v"), "h", "r", "c", "v")
 
@@ -68,8 +68,9 @@ def year_measures(spark, d):
     return part_measures(spark, d, F.year("l_shipdate"))
 
 
-def quarter_measures(spark, d):
-    return part_measures(spark, d, F.concat(F.year("l_shipdate"), F.lit("-"), F.quarter("l_shipdate")), "h <= '1999-3'")
+def window_measures(spark, d):
+    """19 windows of 135 days, which together hold all shipping dates."""
+    return part_measures(spark, d, F.lpad(F.floor(F.datediff("l_shipdate", F.lit("1992-01-01")) / 135).cast("string"), 2, "0"))
 
 
 def event_hours_users(spark, d):
@@ -135,7 +136,7 @@ def supplier_flag_brand(spark, d):
 
 #: name: (facts, binarizer). Thresholds are the experiments' business.
 WORKLOADS: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str]] = {
-    "w2": (region_year_brand, "row_mean"), "w3": (region_year_item, "row_mean"), "w4": (half_year_measures, "row_mean"), "w4y": (year_measures, "row_mean"), "w5": (quarter_measures, "row_mean"),
+    "w2": (region_year_brand, "row_mean"), "w3": (region_year_item, "row_mean"), "w4": (half_year_measures, "row_mean"), "w4y": (year_measures, "row_mean"), "w5": (window_measures, "row_mean"),
     "w10": (days_events_users, "presence"), "w11": (size_month_supplier, "presence"), "w12": (event_hours_users, "row_mean"), "w13": (events_days_users, "presence"), "w14": (priority_year_nation, "row_mean"),
     "w15": (region_segment_brand, "row_mean"), "w16": (vector_grid, "row_mean"), "w17": (lang_source_token, "presence"), "w18": (label_lang_token, "presence"), "w19": (turn_role_token, "presence"),
     "w20": (domain_path_tag, "row_mean"), "w21": (lang_source_benchmark_token, "presence"), "w22": (supplier_flag_brand, "row_mean"),

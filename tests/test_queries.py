@@ -6,7 +6,12 @@ import pytest
 from boxmine.plans import mining_queries, relational_queries, stream_queries
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-MINING = ["ctx_cells_region_year_brand", "ctx_blockers", "ctx_stats", "box_is_closed", "rectangles_sql", "post_filter_dropped", "slices_pruned_subsets", "split_default", "split_budget", "brute_force", "fcb_w4y", "fcb_w19", "sweep_minr", "result_rules", "method_diff", "maximal_filter", "speedup_table", "generated_cells", "experiment_base_axis"]
+MINING = ["ctx_cells_region_year_brand", "ctx_blockers", "ctx_stats", "box_is_closed", "rectangles_sql", "post_filter_dropped", "slices_pruned_subsets", "split_default", "split_budget", "brute_force", "fcb_w4y", "fcb_w19", "sweep_minr", "result_rules", "method_diff", "maximal_filter", "generated_cells", "experiment_base_axis",
+    "support_rows", "support_heights", "join_anti_zeros", "box_closure", "box_is_frequent", "split_distributed_w2", "split_distributed_w12", "split_serial", "ctx_quantile", "ctx_transposed", "long_form", "measure_split_counts", "fcb_w16", "slices_base_r"]
+
+
+#: Queries that find nothing in tables this small.
+EMPTY = {"fcb_w19"}
 
 
 @pytest.fixture(scope="module")
@@ -24,6 +29,7 @@ def same(spark, duck, small, module, name):
     cols = sorted(names)
     assert sorted(ours.columns) == cols
     theirs = sorted(str(tuple(r[names.index(c)] for c in cols)) for r in cur.fetchall())
+    assert theirs or name in EMPTY
     assert sorted(str(tuple(r)) for r in ours.select(*cols).collect()) == theirs
 
 
