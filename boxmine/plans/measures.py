@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -51,12 +52,18 @@ def split_counts(ctx: BoxContext, t: tuple[int, int, int], order: str = "zero_de
     return ctx.spark.createDataFrame([("blockers", len(s.blockers)), ("depth", tree_depth(s)), *[(k, s.counters[k]) for k in names]], "metric string, value bigint")
 
 
-def shuffled_bytes(spark: SparkSession) -> int:
-    """Bytes that all stages of the session so far have written for shuffles."""
+def shuffled_bytes(spark: SparkSession, run: Callable[[], object]) -> int:
+    """Bytes that the stages of what run does write for shuffles."""
     sc = spark.sparkContext
-    sc._jsc.sc().listenerBus().waitUntilEmpty()
-    stages = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), sc._jvm.java.util.ArrayList())
-    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
+
+    def stages() -> dict[int, int]:
+        sc._jsc.sc().listenerBus().waitUntilEmpty()
+        held = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), sc._jvm.java.util.ArrayList())
+        return {(x := held.apply(i)).stageId(): x.shuffleWriteBytes() for i in range(held.size())}
+
+    last = max(stages(), default=-1)
+    run()
+    return sum(n for i, n in stages().items() if i > last)
 
 
 def traffic(ctx: BoxContext, t: tuple[int, int, int]) -> DataFrame:
@@ -82,9 +89,9 @@ def traffic(ctx: BoxContext, t: tuple[int, int, int]) -> DataFrame:
     frontier.probe = counted
     try:
         for name, (sent, reads, run) in forms.items():
-            before = shuffled_bytes(ctx.spark)
-            n = run().count()
-            rows.append((name, sent, shuffled_bytes(ctx.spark) - before, passes[0] if reads is None else reads, n))
+            n: list[int] = []
+            moved = shuffled_bytes(ctx.spark, lambda: n.append(run().count()))  # noqa: B023
+            rows.append((name, sent, moved, passes[0] if reads is None else reads, n[0]))
     finally:
         frontier.probe = probe
     return ctx.spark.createDataFrame(rows, "form string, broadcast bigint, shuffled bigint, passes bigint, boxes bigint")

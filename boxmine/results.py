@@ -38,7 +38,7 @@ def with_columns(ctx: BoxContext, raw: DataFrame) -> DataFrame:
 
 def decode(ctx: BoxContext, raw: DataFrame) -> DataFrame:
     """h_set, r_set, c_set (labels, sorted, joined by commas) and n_h, n_r, n_c. A box's columns become one value: for answers of up to LARGEST columns a box; with_columns has others."""
-    fit = raw.withColumn("n_c", F.when(F.col("n_c") <= LARGEST, F.col("n_c")).otherwise(F.raise_error(F.lit("a box of too many columns for one value; take with_columns")).cast("bigint")))
+    fit = raw.where(F.when(F.col("n_c") <= LARGEST, F.lit(True)).otherwise(F.raise_error(F.lit("a box of too many columns for one value; take with_columns")).cast("boolean")))
     whole = with_columns(ctx, fit).groupBy("h_ids", "r_ids").agg(F.array_join(F.array_sort(F.collect_list("c")), ",").alias("c_set"), F.count("*").alias("n_c"))
     return whole.select(
         labels("h_ids", ctx.h_labels).alias("h_set"), labels("r_ids", ctx.r_labels).alias("r_set"), "c_set",
