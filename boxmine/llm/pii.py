@@ -36,6 +36,8 @@ ROUNDS, SUPPORT, PURE, KNOWN, GOOD_INSTANCE = 3, 5, 0.95, 0.5, 0.9
 SPECIFIC = 0.05
 #: Sums along an array are taken block by block.
 BLOCK = 64
+#: Tasks that the rows of one text may be dealt to.
+SALTS = 16
 
 
 def digits(c: Column) -> Column:
@@ -239,7 +241,9 @@ def find_pii(df: DataFrame, key: str, text: str) -> DataFrame:
     """
     rows = written(scan(df, key, text), "pii-scan")
     more = bootstrap(rows, df.select(F.col(text).alias("text"))).groupBy("text_key").agg(F.array_sort(F.collect_list(F.struct("kind", "start", "end"))).alias("more"))  # of one text each
-    out = rows.drop("tokens").join(more, "text_key", "left")
+    # copies of a text are dealt to several tasks
+    more = more.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    out = rows.drop("tokens").withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int")).join(more, ["text_key", "salt"], "left")
     empty = F.expr("cast(array() as array<struct<kind:string,start:int,end:int>>)")
     return out.select(F.col("doc_id").alias(key), *KINDS, F.array_sort(F.concat(*[tagged(k) for k in MORE], F.coalesce("more", empty))).alias("more"))
 
