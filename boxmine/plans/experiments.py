@@ -108,9 +108,9 @@ def _choose(n: int, k: int) -> int:
 
 
 def large(spark: SparkSession, d: str) -> Iterator[tuple]:
-    """100 x 100 x 10000 with some 10% ones and planted boxes: splitting in 1 and in 8 tasks while each threshold rises. A base axis of 100 has over MAX_SUBSETS sets: slice combination refuses."""
+    """100 x 100 x 10000 with some 10% ones and planted boxes: splitting in 1 and in 8 tasks while the thresholds rise. A base axis of 100 has over MAX_SUBSETS sets: slice combination refuses."""
     ctx = loaded(generator.generated(spark, 100, 100, 10000, 95, generator.scaled_boxes(5, 5, 10)))
-    for t in ((79, 39, 345), (80, 39, 345), (79, 40, 345), (79, 39, 350)):
+    for t in ((79, 39, 345), (80, 40, 350)):
         one, n = timed(lambda: mine_by_splitting(ctx, t, parallel=1))  # noqa: B023
         eight, k = timed(lambda: mine_by_splitting(ctx, t, parallel=8))  # noqa: B023
         yield *t, one, eight, n, n == k, 2**100 <= MAX_SUBSETS

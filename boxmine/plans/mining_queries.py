@@ -160,7 +160,8 @@ for w, t in (("w2", T), ("w3", (2, 2, 10)), ("w12", T), ("w14", T), ("w15", T),
 add("fcb_w4y", on("w4y", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m // 5)))), boxes("w4y", (2, 2, 1), "SELECT * FROM decoded").replace("HAVING count(*) >= 1", "HAVING count(*) >= greatest(1, (SELECT count(*) FROM axc) // 5)"))
 add("fcb_w4", on("w4", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m // 5)), parallel=8)))
 add("fcb_w5", on("w5", lambda c: slices.slice_boxes(c, (2, 2, max(1, c.m // 5)), base="r")))
-add("fcb_w11", on("w11", lambda c: splitting.split_boxes(c, (4, 6, max(4, c.m // 12)), parallel=8)))
+# two heights, a row and well more columns than chance gives at this density (some 1 in 55 of all)
+add("fcb_w11", on("w11", lambda c: splitting.split_boxes(c, (2, 1, max(2, int(c.m / 55 + 4.6 * (c.m / 55) ** 0.5))), parallel=8)))
 add("fcb_w10_all", lambda s, d: splitting.split_boxes(BoxContext.from_facts(tables.days_events_users(s, d, 366), ContextSpec("h", "r", "c", "v", binarizer="presence")), (2, 2, 6), parallel=8))
 add("fcb_w13", on("w13", lambda c: splitting.split_boxes(c, (2, 2, max(2, c.m // 25)), parallel=8)))
 add("fcb_w16", on("w16", lambda c: splitting.split_boxes(c, (2, 2, max(1, c.m * 3 // 50)))), boxes("w16", (2, 2, 1), "SELECT * FROM decoded").replace("HAVING count(*) >= 1", "HAVING count(*) >= greatest(1, (SELECT count(*) FROM axc) * 3 // 50)"))
