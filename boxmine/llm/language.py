@@ -206,7 +206,7 @@ def reference_samples(df: DataFrame, lang: str, text: str, key: str, docs: int =
     return [(r["lang"], r["text"]) for r in sorted(ranked.collect(), key=lambda r: (r["lang"], r["r"])) if not r["long"] or r["r"] == 1]
 
 
-def predict(df: DataFrame, text: str, model: LanguageModel, batch_chars: int = 2_000_000) -> DataFrame:
+def predict(df: DataFrame, text: str, model: LanguageModel, batch_chars: int = 1_000_000) -> DataFrame:
     """df with lang_pred and score for every whole text.
 
     Null texts and texts without a letter are `und` with score 0, as is everything if the model knows no language. Of languages that need equally many normalised

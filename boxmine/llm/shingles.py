@@ -10,7 +10,7 @@ import numpy as np
 #: Bytes of a word that are hashed by table; longer words are hashed whole by blake2b.
 _LONGEST = 64
 #: Texts are hashed together in pieces of so many bytes (some 30 bytes of memory each); a longer text is a piece of its own.
-PIECE_BYTES = 2_000_000
+PIECE_BYTES = 1_000_000
 _RANDOM = np.random.default_rng(5)
 _BITS = _RANDOM.integers(0, 2**64, (_LONGEST, 256), np.uint64).ravel()
 _PLACE = _RANDOM.integers(0, 2**64, 16, np.uint64) | np.uint64(1)
