@@ -80,11 +80,11 @@ def mine_parallel(spark: SparkSession, splitter: Splitter, axes: str, p: int, bu
     return out
 
 
-def probe(ctx: BoxContext, base: DataFrame, needs: DataFrame) -> DataFrame:
-    """needs (k0, k1, ...: bits that columns must have) with n, how many columns have them, and a0, a1, ..., the bits that all of those share; without those that
+def probe(ctx: BoxContext, base: DataFrame, needs: DataFrame, most: int) -> DataFrame:
+    """needs (k0, k1, ...: bits that columns must have; `most` rows at most) with n, how many columns have them, and a0, a1, ..., the bits that all of those share; without those that
     no column has. A pass over the signatures serves as many needs as fit PROBE_BYTES, which go to all workers."""
     ks = [f"k{w}" for w in range(len(ctx.words))]
-    parts = max(1, -(-needs.count() * (8 * len(ks) + 16) // PROBE_BYTES))
+    parts = max(1, -(-most * (8 * len(ks) + 16) // PROBE_BYTES))
     out = None
     for i in range(parts):
         part = needs.where(F.pmod(F.xxhash64(*ks), F.lit(parts)) == i)
@@ -133,14 +133,14 @@ def mine_distributed(ctx: BoxContext, t: tuple[int, int, int], order: str = "zer
 
     whole = [x.to_bytes(-(-max(l, n) // 8), "little") for x in ((1 << l) - 1, (1 << n) - 1, 0, 0)]
     waiting = spark.createDataFrame([(*whole, True, *[0] * k)], ", ".join([*[f"{x} binary" for x in masks], "settled boolean", *[f"{x} bigint" for x in ks]]))
-    boxes = raw_frame(spark, [])
-    while True:
-        told = waiting.join(probe(ctx, base, waiting.select(*ks).distinct()), ks).where(F.col("n") >= t[2])
+    boxes, n_waiting = raw_frame(spark, []), 1
+    while n_waiting:
+        told = waiting.join(probe(ctx, base, waiting.select(*ks).distinct(), n_waiting), ks).where(F.col("n") >= t[2])
         level = written(told.repartition(spark.sparkContext.defaultParallelism).mapInArrow(run, schema), "level")
         boxes = boxes.union(level.where("h_ids is not null").select("h_ids", "r_ids", "n_c"))
         waiting = level.where("h_ids is null").select(*masks, "settled", *ks)
-        if waiting.isEmpty():
-            return boxes
+        n_waiting = waiting.count()
+    return boxes
 
 
 class _Dataless:
