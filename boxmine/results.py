@@ -10,6 +10,8 @@ from boxmine.functions import bits
 
 #: Columns of a box that become one value.
 LARGEST = 5_000_000
+#: Words of signatures up to which boxes meet the different ones first.
+WIDE = 8
 RAW = "h_ids array<int>, r_ids array<int>, n_c bigint"
 
 
@@ -31,6 +33,8 @@ def labels(ids: str, names: list[str]):
 def with_columns(ctx: BoxContext, raw: DataFrame) -> DataFrame:
     """Long form, for boxes of any size: a row for each box and each of its columns (c). Boxes meet the different signatures, and these their columns by equality."""
     need, ks = with_need(ctx, raw), [f"k{w}" for w in range(len(ctx.words))]
+    if len(ctx.words) > WIDE:  # few columns share so long a signature
+        return need.join(ctx.signatures, bits.contains(ctx.words, ks)).select("h_ids", "r_ids", "n_c", "c")
     some = ctx.signatures.where(" or ".join(f"{w} != 0" for w in ctx.words))  # a box has a cell
     held = need.join(some.select(*ctx.words).distinct(), bits.contains(ctx.words, ks))
     return held.join(some, ctx.words).select("h_ids", "r_ids", "n_c", "c")
