@@ -2,9 +2,11 @@
 
 import random
 
+import numpy as np
+
 from boxmine import results
-from boxmine.context import BoxContext, LocalContext
-from boxmine.operators import splitting
+from boxmine.context import BoxContext, ContextSpec, LocalContext
+from boxmine.operators import slices, splitting
 from boxmine.operators.compact import Search, compacted
 from boxmine.sources import tables
 from test_methods import raw
@@ -49,3 +51,28 @@ def test_labels_joined_at_the_workers(spark, small, monkeypatch):
         assert far._local is None
         got = sorted(map(tuple, results.decode(near, found).collect()))
         assert got and got == sorted(map(tuple, results.decode(far, found).collect()))
+
+
+def test_wide_facts_make_the_same_context(spark, small):
+    """Measures in one row: as from a row a cell, also with missing cells and sums that are not positive."""
+    odd = spark.createDataFrame([("a", "1", 4, -1), ("a", "2", 1, None), ("b", "1", 0, -5), ("b", "3", 0, 9), (None, "9", 1, 1), ("c", "4", 2, 0)], "h string, c string, x bigint, y bigint")
+    wide, facts, spec = [odd], [odd.unpivot(["h", "c"], ["x", "y"], "r", "v")], ContextSpec("h", "r", "c", "v")
+    for make in (tables.half_year_measures, tables.window_measures):
+        wide.append(make(spark, small, wide=True))
+        facts.append(make(spark, small))
+    for x, y in zip(wide, facts, strict=True):
+        a, b = BoxContext.from_wide(x, [n for n in x.columns if n not in "hc"]), BoxContext.from_facts(y, spec)
+        assert (a.h_labels, a.r_labels, a.m) == (b.h_labels, b.r_labels, b.m)
+        assert sorted(map(tuple, a.signatures.select("c", *a.words).collect())) == sorted(map(tuple, b.signatures.select("c", *b.words).collect()))
+        assert sorted(map(tuple, a.cells.select("h", "r", "c").collect())) == sorted(map(tuple, b.cells.select("h", "r", "c").collect()))
+
+
+def test_slices_over_different_columns(spark, small):
+    """The post-filter at the workers, and masks grouped either way."""
+    c = tables.context(spark, small, "w2")
+    for base in ("h", "r"):
+        want = raw(slices.mine_by_slices(c, (2, 2, 2), base=base, prune="early_stop"))
+        assert want and raw(slices.mine_by_slices(c, (2, 2, 2), base=base)) == want
+    masks, weights = np.array([3, 1, 3, 0]), np.array([2, 5, 4, 1])
+    for n in (2, 40):
+        assert [x.tolist() for x in slices.grouped(masks, weights, n)] == [[0, 1, 3], [1, 5, 6]]
