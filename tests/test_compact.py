@@ -76,3 +76,11 @@ def test_slices_over_different_columns(spark, small):
     masks, weights = np.array([3, 1, 3, 0]), np.array([2, 5, 4, 1])
     for n in (2, 40):
         assert [x.tolist() for x in slices.grouped(masks, weights, n)] == [[0, 1, 3], [1, 5, 6]]
+
+
+def test_rectangles_that_a_height_extends(spark):
+    """Neither columns nor Python are needed once all rectangles are there."""
+    found = spark.createDataFrame([(3, 5, 7), (7, 5, 7), (6, 5, 8), (5, 5, 7), (3, 1, 7), (8, 5, 7)], "hmask bigint, rmask bigint, n_c bigint")
+    left = slices.unextended(found, 4)
+    assert sorted(map(tuple, left.collect())) == [(3, 1, 7), (6, 5, 8), (7, 5, 7), (8, 5, 7)]
+    assert "Python" not in left._jdf.queryExecution().executedPlan().toString()
