@@ -110,7 +110,7 @@ def test_experiments(spark, small, name):
         assert len({r.boxes for r in rows}) == 1 and {r.p for r in rows} == {1, 2, 4, 8, 16, 32}
 
 
-def test_generated_heights(spark):
-    rows = list(experiments.vary_heights(spark, "", run=8))
+def test_generated_heights(spark, small):
+    rows = list(experiments.vary_heights(spark, small, run=8))
     assert [r[0] for r in rows] == [8, 10, 12, 14, 16, 18, 20] and all(r[-1] for r in rows) and rows[0][2] and rows[-1][3] > 10**6
     assert generator.generated(spark, 8, 20, 100).m == 100
