@@ -3,8 +3,9 @@
 import random
 
 import numpy as np
+from pyspark.sql import functions as F
 
-from boxmine import results
+from boxmine import context, results, storage
 from boxmine.context import BoxContext, ContextSpec, LocalContext
 from boxmine.operators import slices, splitting
 from boxmine.operators.compact import Search, compacted
@@ -84,3 +85,31 @@ def test_rectangles_that_a_height_extends(spark):
     left = slices.unextended(found, 4)
     assert sorted(map(tuple, left.collect())) == [(3, 1, 7), (6, 5, 8), (7, 5, 7), (8, 5, 7)]
     assert "Python" not in left._jdf.queryExecution().executedPlan().toString()
+
+
+def test_parts_are_shuffled_once(spark, small, monkeypatch):
+    """All periods of a part come in one partition, and the words of signatures are of methods that the JVM compiles (8000 bytes at most)."""
+    made_of = {}
+    monkeypatch.setattr(context, "written", lambda df, name: made_of.setdefault(name, storage.written(df, name)) if name == "cells" else made_of.setdefault(name, df))
+    monkeypatch.setattr(tables, "SPREAD", 4)
+    c = tables.context(spark, small, "w5")
+    files = made_of["cells"].withColumn("file", F.input_file_name())
+    assert files.select("file").distinct().count() > 1
+    assert files.groupBy("c").agg(F.count_distinct("file").alias("n")).where("n > 1").count() == 0
+    adaptive = spark.conf.get("spark.sql.adaptive.enabled")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        plan = c.signatures.select("*")._jdf.queryExecution().executedPlan()
+        codes = spark._jvm.org.apache.spark.sql.execution.debug.__getattr__("package$").__getattr__("MODULE$").codegenStringSeq(plan)
+        sizes = [codes.apply(i)._3().maxMethodCodeSize() for i in range(codes.size())]
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", adaptive)
+    assert sizes and 0 < max(sizes) <= 8000
+
+
+def test_wide_facts_of_more_measures_than_a_word_has_bits(spark):
+    rng = random.Random(13)
+    names = [f"x{i:02d}" for i in range(70)]
+    wide = spark.createDataFrame([(h, str(c), *[rng.randint(-3, 9) for _ in names]) for h in "abc" for c in range(6) if rng.random() < 0.8], ", ".join(["h string, c string", *[f"{x} bigint" for x in names]]))
+    a, b = BoxContext.from_wide(wide, names), BoxContext.from_facts(wide.unpivot(["h", "c"], names, "r", "v"), ContextSpec("h", "r", "c", "v"))
+    assert sorted(map(tuple, a.signatures.select("c", *a.words).collect())) == sorted(map(tuple, b.signatures.select("c", *b.words).collect()))
