@@ -113,3 +113,21 @@ def test_wide_facts_of_more_measures_than_a_word_has_bits(spark):
     wide = spark.createDataFrame([(h, str(c), *[rng.randint(-3, 9) for _ in names]) for h in "abc" for c in range(6) if rng.random() < 0.8], ", ".join(["h string, c string", *[f"{x} bigint" for x in names]]))
     a, b = BoxContext.from_wide(wide, names), BoxContext.from_facts(wide.unpivot(["h", "c"], names, "r", "v"), ContextSpec("h", "r", "c", "v"))
     assert sorted(map(tuple, a.signatures.select("c", *a.words).collect())) == sorted(map(tuple, b.signatures.select("c", *b.words).collect()))
+
+
+def test_rows_are_held_in_narrow_words():
+    rng = random.Random(14)
+    for n, size in ((3, 1), (8, 1), (9, 2), (16, 2), (17, 4), (32, 4), (33, 8), (62, 8)):
+        ones = [[rng.getrandbits(40) for _ in range(n)] for _ in range(3)]
+        data = compacted(LocalContext(3, n, 40, ones))
+        assert data.rows.itemsize == size
+        back = data.rows[:, data.place].tolist()
+        assert back == [[sum((row[r] >> c & 1) << r for r in range(n)) for c in range(40)] for row in ones]
+
+
+def test_a_run_starts_python_once(spark, small):
+    """Nodes go to the tasks with the function: no second stage of Python before it."""
+    c = tables.context(spark, small, "w2")
+    plan = splitting.mine_by_splitting(c, (2, 2, 2), parallel=2)._jdf.queryExecution().executedPlan().toString()
+    mined = plan[plan.index("MapInArrow") :]
+    assert "Range" in mined and "Scan ExistingRDD" not in mined
