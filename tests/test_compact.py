@@ -131,3 +131,17 @@ def test_a_run_starts_python_once(spark, small):
     plan = splitting.mine_by_splitting(c, (2, 2, 2), parallel=2)._jdf.queryExecution().executedPlan().toString()
     mined = plan[plan.index("MapInArrow") :]
     assert "Range" in mined and "Scan ExistingRDD" not in mined
+
+
+def test_counts_are_products_of_doubles():
+    """Columns that count 2^40 times, and more heights than a byte counts: sums stay exact, without a pass over the columns for each row."""
+    rng = random.Random(15)
+    ones = [[rng.getrandbits(6) | 1 for _ in range(3)] for _ in range(6)]
+    data = compacted(LocalContext(6, 3, 6, ones))
+    s = Search(data, (2, 2, 1), list(range(6)))
+    assert s.weights.dtype == np.float64
+    want = {(p, n * 2**40) for p, n in s.search(s.root())}
+    big = Search(data._replace(weights=data.weights * 2**40), (2, 2, 2**40), list(range(6)))
+    assert want and {(p, n) for p, n in big.search(big.root())} == want
+    tall = Search(compacted(LocalContext(300, 2, 3, [[7, 7] for _ in range(299)] + [[0, 0]])), (257, 2, 2), list(range(300)))
+    assert [(p.heights.bit_count(), p.rows, n) for p, n in tall.search(tall.root())] == [(299, 3, 3)]
