@@ -1,13 +1,14 @@
 """The search over different columns, with what is settled looked ahead, and what else works on a context at the workers."""
 
 import random
+import tracemalloc
 
 import numpy as np
 from pyspark.sql import functions as F
 
 from boxmine import context, results, storage
 from boxmine.context import BoxContext, ContextSpec, LocalContext
-from boxmine.operators import slices, splitting
+from boxmine.operators import compact, slices, splitting
 from boxmine.operators.compact import Search, compacted
 from boxmine.sources import tables
 from test_methods import raw
@@ -145,3 +146,39 @@ def test_counts_are_products_of_doubles():
     assert want and {(p, n) for p, n in big.search(big.root())} == want
     tall = Search(compacted(LocalContext(300, 2, 3, [[7, 7] for _ in range(299)] + [[0, 0]])), (257, 2, 2), list(range(300)))
     assert [(p.heights.bit_count(), p.rows, n) for p, n in tall.search(tall.root())] == [(299, 3, 3)]
+
+
+def test_what_waits_holds_no_columns():
+    """Growing until there are 256 nodes takes a few times the context, not once for each node."""
+    rng = random.Random(16)
+    ones = [[rng.getrandbits(300_000) | rng.getrandbits(300_000) for _ in range(9)] for _ in range(14)]
+    data = compacted(LocalContext(14, 9, 300_000, ones), distinct=False)
+    s = Search(data, (2, 2, 60_000), list(range(14)))
+    tracemalloc.start()
+    front, _ = s.grow(256)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert len(front) >= 256 and peak < 8 * data.rows.nbytes
+
+
+def test_columns_in_blocks(monkeypatch):
+    """Counts are added up over blocks of columns."""
+    rng = random.Random(17)
+    ctx = LocalContext(5, 6, 90, [[rng.getrandbits(90) for _ in range(6)] for _ in range(5)])
+    search = lambda: Search(compacted(ctx), (2, 2, 6), list(range(5)))
+    want = sorted(search().search(search().root()))
+    monkeypatch.setattr(compact, "BLOCK", 7)
+    front, done = (s := search()).grow(10)
+    assert want and sorted([*done, *s.search(front)]) == want
+
+
+def test_a_context_is_sent_once(spark, small, monkeypatch):
+    """However many runs and methods there are: once for each way that it is turned."""
+    c, sent = tables.context(spark, small, "w4"), []
+    c.local()
+    send = spark.sparkContext.broadcast
+    monkeypatch.setattr(spark.sparkContext, "broadcast", lambda x: sent.append(0) or send(x))
+    t, found = (2, 2, c.m // 6), []
+    for p in (2, 3):
+        found += [raw(slices.mine_by_slices(c, t, base="r", parallel=p)), raw(slices.mine_by_slices(c, t, base="h", parallel=p)), raw(splitting.mine_by_splitting(c, t, parallel=p))]
+    assert found[0] and all(x == found[0] for x in found) and len(sent) == 2
