@@ -1,5 +1,6 @@
 """Queries that made their data up read given tables now."""
 
+import weakref
 from datetime import datetime, timedelta
 from math import nextafter
 
@@ -7,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from boxmine.operators import slices, splitting
-from boxmine.plans import mining_queries
+from boxmine.plans import experiments, mining_queries
 from boxmine.sources import tables
 from test_methods import raw
 
@@ -63,3 +64,25 @@ def test_turning_a_context_takes_few_calls(spark, small, monkeypatch):
     assert 0 < len(calls) < 300
     turned._local = None
     assert turned.local().ones == c.local().transposed("rhc").ones
+
+
+@pytest.mark.parametrize("run", [experiments.vary_min_c, experiments.vary_min_h_r])
+def test_one_context_at_a_time(run, monkeypatch):
+    """What is kept of a set is gone before the next is made."""
+
+    class Context:
+        m = 100
+
+        def local(self):
+            pass
+
+    made = []
+
+    def context(*_):
+        assert all(x() is None for x in made)
+        made.append(weakref.ref(c := Context()))
+        return c
+
+    monkeypatch.setattr(experiments.tables, "context", context)
+    monkeypatch.setattr(experiments, "both", lambda *_: ())
+    assert len(list(run(None, ""))) in (10, 12) and len(made) == 2
