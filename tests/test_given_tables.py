@@ -86,3 +86,11 @@ def test_one_context_at_a_time(run, monkeypatch):
     monkeypatch.setattr(experiments.tables, "context", context)
     monkeypatch.setattr(experiments, "both", lambda *_: ())
     assert len(list(run(None, ""))) in (10, 12) and len(made) == 2
+
+
+def test_slices_at_all_heights(spark, small, monkeypatch):
+    """No set is left to splitting alone."""
+    ran, slow = [], experiments.mine_by_slices
+    monkeypatch.setattr(experiments, "mine_by_slices", lambda c, t, **how: ran.append(c.l) or (slow if c.l < 11 else lambda c, t, **_: splitting.mine_by_splitting(c, t))(c, t, **how))
+    rows = list(experiments.vary_heights(spark, small))
+    assert ran == [8, 10, 12, 14, 16, 18, 20] and all(r[2] is not None and r[-1] for r in rows)
