@@ -168,8 +168,10 @@ def test_columns_in_blocks(monkeypatch):
     search = lambda: Search(compacted(ctx), (2, 2, 6), list(range(5)))
     want = sorted(search().search(search().root()))
     monkeypatch.setattr(compact, "BLOCK", 7)
-    front, done = (s := search()).grow(10)
-    assert want and sorted([*done, *s.search(front)]) == want
+    for held in (0, 800, 1 << 24):
+        monkeypatch.setattr(compact, "HELD", held)
+        front, done = (s := search()).grow(10)
+        assert want and sorted([*done, *s.search(front)]) == want
 
 
 def test_a_context_is_sent_once(spark, small, monkeypatch):
